@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
-from fragjoin.llm import exactdedup, linededup, mixing
+from fragjoin.llm import bpe, exactdedup, linededup, mixing, sharding, tokencount
 
 QUERIES = {
     "op1_mixing": mixing.op1_mixing,
+    "op2_sharding": sharding.op2_sharding,
     "op4_line_dedup": linededup.op4_line_dedup,
     "op5_exact_dedup": exactdedup.op5_exact_dedup,
+    "op6_bpe": bpe.op6_bpe,
+    "op10_token_counts": tokencount.op10_token_counts,
 }
 
 SQL = {
