@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
-from fragjoin.llm import bpe, exactdedup, linededup, mixing, sharding, tokencount
+from fragjoin.llm import ann, bpe, exactdedup, linededup, mixing, neardup, sharding, tokencount
 
 QUERIES = {
     "op1_mixing": mixing.op1_mixing,
     "op2_sharding": sharding.op2_sharding,
+    "op3_near_dedup": neardup.op3_near_dedup,
     "op4_line_dedup": linededup.op4_line_dedup,
     "op5_exact_dedup": exactdedup.op5_exact_dedup,
     "op6_bpe": bpe.op6_bpe,
+    "op8_ann": ann.op8_ann,
     "op10_token_counts": tokencount.op10_token_counts,
 }
 
