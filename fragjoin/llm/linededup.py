@@ -19,7 +19,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from fragjoin.llm.common import SPACES, ascii_lower, hot_keys, shuffle_width, table, whole
+from fragjoin.llm.common import SPACES, ascii_lower, cut, hot_keys, shuffle_width, table, whole
 
 SPREAD = 64
 LEAST_CODE_POINTS = 10
@@ -39,6 +39,8 @@ def dropped_lines(docs: DataFrame, text: str = "text", id_col: str = "doc_id", l
         .where(F.length("_fj_key") >= least)
         .select("_fj_doc", "_fj_row", "_fj_pos", F.unhex(F.md5("_fj_key")).alias("_fj_hash"))
     )
+    # Written once: the splitters' sample and the stream read the narrow table, not the texts again.
+    lines = cut(lines, "line-keys")
     hot = hot_keys(lines, "_fj_hash", "_fj_doc")
     part = F.when(F.col("_fj_hash").isin([bytes(h) for h in hot]), F.pmod(F.xxhash64("_fj_doc"), F.lit(SPREAD))).otherwise(F.lit(0)) if hot else F.lit(0).cast("long")
     dealt = lines.withColumn("_fj_part", part).repartitionByRange(shuffle_width(spark), "_fj_hash", "_fj_part")
