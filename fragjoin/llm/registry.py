@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from fragjoin.llm import ann, bpe, exactdedup, linededup, mixing, neardup, sharding, tokencount
+from fragjoin.llm import ann, bpe, exactdedup, linededup, mixing, neardup, sharding, tokencount, toxicity
 
 QUERIES = {
     "op1_mixing": mixing.op1_mixing,
@@ -11,6 +11,7 @@ QUERIES = {
     "op4_line_dedup": linededup.op4_line_dedup,
     "op5_exact_dedup": exactdedup.op5_exact_dedup,
     "op6_bpe": bpe.op6_bpe,
+    "op7_toxicity": toxicity.op7_toxicity,
     "op8_ann": ann.op8_ann,
     "op10_token_counts": tokencount.op10_token_counts,
 }
