@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from fragjoin.llm import ann, bpe, exactdedup, linededup, mixing, neardup, sharding, tokencount, toxicity
+from fragjoin.llm import ann, bpe, exactdedup, linededup, mixing, neardup, pii, sharding, tokencount, toxicity
 
 QUERIES = {
     "op1_mixing": mixing.op1_mixing,
@@ -13,6 +13,7 @@ QUERIES = {
     "op6_bpe": bpe.op6_bpe,
     "op7_toxicity": toxicity.op7_toxicity,
     "op8_ann": ann.op8_ann,
+    "op9_pii": pii.op9_pii,
     "op10_token_counts": tokencount.op10_token_counts,
 }
 
