@@ -14,6 +14,7 @@ import base64
 import functools
 import hashlib
 from collections.abc import Iterator
+from itertools import accumulate
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
@@ -101,24 +102,33 @@ def decode_column(rows: DataFrame, ids: str = "_fj_ids", path: str | None = None
     return rows.withColumn("_fj_bytes", raw(F.col(ids)))
 
 
-def round_trip(docs: DataFrame, text: str = "text", id_col: str = "doc_id", path: str | None = None) -> DataFrame:
-    """(id, n_tokens, ids_sha256, decoded_sha256) of every row: encodes, decodes the ids, returns digests and no lists."""
+def round_trip(docs: DataFrame, text: str = "text", id_col: str = "doc_id", path: str | None = None, with_ids: bool = False) -> DataFrame:
+    """(id, n_tokens, ids_sha256, decoded_sha256, and ids if asked for) of every row: encodes, then decodes the ids."""
     ship(docs.sparkSession)
     path = path or default_path(RANKS)
 
+    schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids
+    names_out = [c.split(" ")[0] for c in schema.split(", ")]
+
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoding(path)
         names = [str(i) for i in range(enc.n_vocab)]
         for b in batches:
-            n, a, d = [], [], []
+            n, a, d, lists = [], [], [], []
             for t in b.column(1):
                 ids = encode(enc, t.as_py() or "")
                 n.append(len(ids))
+                if with_ids:
+                    lists.append(pa.array(ids, pa.int32()))
                 a.append(hashlib.sha256(",".join([names[i] for i in ids]).encode()).hexdigest())
                 d.append(hashlib.sha256(enc.decode_bytes(ids)).hexdigest())
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(a, pa.string()), pa.array(d, pa.string())], names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+            cols = [b.column(0), pa.array(n, pa.int64()), pa.array(a, pa.string()), pa.array(d, pa.string())]
+            if with_ids:
+                ends = pa.array([0, *accumulate(n)], pa.int32())
+                cols.append(pa.ListArray.from_arrays(ends, pa.concat_arrays(lists) if lists else pa.array([], pa.int32())))
+            yield pa.RecordBatch.from_arrays(cols, names=names_out)
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text")).mapInArrow(work, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text).cast("string").alias("text")).mapInArrow(work, schema)
 
 
 def op6_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,7 +1,7 @@
 """MinHash near-dedup with sequential Bayesian verification.
 
 1. One pass over the texts gives each document its number of distinct shingles, a 128-bit
-   fingerprint of the whole set, ``BANDS`` band keys of ``ROWS`` minima and a sketch of
+   fingerprint of the whole set, band keys of ``ROWS`` minima each and a sketch of
    two bits of each of 128 minima, in four batches of 32. Documents with one fingerprint share a
    representative, the smallest id: exact copies cost nothing further.
 2. Documents that share a band key are candidates. In every bucket all compare with one leader (chosen by hash, another one
@@ -15,7 +15,8 @@
    pair is made inside a component and no bucket is capped.
 5. Components by alternating large-star and small-star steps on written edge tables.
 
-A pair at the threshold shares no band with probability ``(1 - t**ROWS) ** BANDS`` (3e-5 at 0.85).
+There are as many bands as make a pair at the threshold share none with probability ``BAND_MISS`` at most
+(22 at 0.85, 35 at 0.8).
 
 Defined results: null and empty texts have an empty set and link with nothing; rows of one id are one document;
 null ids take no part (component null, kept); empty tables give empty results; other columns are ignored.
@@ -36,7 +37,7 @@ from pyspark.sql import functions as F
 from fragjoin.llm.common import cut, ship, table
 
 WIDTH, THRESHOLD = 5, 0.85
-ROWS, BANDS, MISS, SEED = 6, 22, 1e-4, 77
+ROWS, MISS, BAND_MISS, SEED = 6, 1e-4, 3e-5, 77
 BATCHES, LANES = 4, 32
 CHUNK = 250_000
 STAR_ROUNDS = 2
@@ -61,10 +62,14 @@ def min_agreements(threshold: float, miss: float = MISS) -> list[int]:
     return out
 
 
-@functools.lru_cache(maxsize=1)
-def _multipliers() -> tuple[np.ndarray, np.ndarray]:
+def bands_for(threshold: float) -> int:
+    return max(1, math.ceil(math.log(BAND_MISS) / math.log(1 - threshold**ROWS) - 1e-3))
+
+
+@functools.lru_cache(maxsize=4)
+def _multipliers(bands: int) -> tuple[np.ndarray, np.ndarray]:
     g = np.random.Generator(np.random.PCG64(SEED))
-    n = max(ROWS * BANDS, BATCHES * LANES)
+    n = max(ROWS * bands, BATCHES * LANES)
     return g.integers(0, 1 << 63, n, dtype=np.uint64) * np.uint64(2) + np.uint64(1), g.integers(0, 1 << 63, n, dtype=np.uint64)
 
 
@@ -109,9 +114,9 @@ def shingle_set(text: str | None, width: int = WIDTH) -> np.ndarray:
     return np.unique(_finish(s))
 
 
-def _signatures(sets: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
-    """Band keys (sets x BANDS) and sketch words (sets x BATCHES) of non-empty sets."""
-    a, b = _multipliers()
+def _signatures(sets: list[np.ndarray], bands: int) -> tuple[np.ndarray, np.ndarray]:
+    """Band keys (sets x bands) and sketch words (sets x BATCHES) of non-empty sets."""
+    a, b = _multipliers(bands)
     every = np.concatenate(sets)
     starts = np.cumsum([0] + [len(s) for s in sets[:-1]])
     minima = np.empty((len(a), len(sets)), dtype=np.uint64)
@@ -120,8 +125,8 @@ def _signatures(sets: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
         np.multiply(every, a[i], out=held)
         held += b[i]
         minima[i] = np.minimum.reduceat(held, starts)
-    keys = np.empty((len(sets), BANDS), dtype=np.uint64)
-    for j in range(BANDS):
+    keys = np.empty((len(sets), bands), dtype=np.uint64)
+    for j in range(bands):
         k = np.full(len(sets), j + 1, dtype=np.uint64)
         for i in range(j * ROWS, j * ROWS + ROWS):
             k = _finish(k * np.uint64(0x9E3779B97F4A7C15) + minima[i])
@@ -136,12 +141,12 @@ def _signatures(sets: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
 SIGNED = "_fj_id long, _fj_n long, _fj_f1 long, _fj_f2 long, _fj_s array<long>, _fj_bands array<long>"
 
 
-def signatures(docs: DataFrame, text: str, id_col: str, width: int) -> DataFrame:
+def signatures(docs: DataFrame, text: str, id_col: str, width: int, n_bands: int) -> DataFrame:
     ship(docs.sparkSession)
 
     def flush(ids: list, sets: list) -> pa.RecordBatch:
         full = [s for s in sets if len(s)]
-        keys, sketch = _signatures(full) if full else (np.empty((0, BANDS), np.int64), np.empty((0, BATCHES), np.int64))
+        keys, sketch = _signatures(full, n_bands) if full else (np.empty((0, n_bands), np.int64), np.empty((0, BATCHES), np.int64))
         k, f1, f2, lanes, bands = 0, [], [], [], []
         for s in sets:
             d = hashlib.blake2b(s.tobytes(), digest_size=16).digest()
@@ -243,7 +248,7 @@ def components(links: DataFrame, most: int = 60) -> DataFrame:
 def near_duplicates(docs: DataFrame, text: str = "text", id_col: str = "doc_id", width: int = WIDTH, threshold: float = THRESHOLD) -> DataFrame:
     """(_fj_id, _fj_n, _fj_component) of every row with an id."""
     named = docs.where(F.col(id_col).isNotNull()).select(id_col, text)
-    signed = cut(signatures(named, text, id_col, width), "near-signed")
+    signed = cut(signatures(named, text, id_col, width, bands_for(threshold)), "near-signed")
     full = signed.where("_fj_n > 0")
     print_of = ["_fj_f1", "_fj_f2", "_fj_n"]
     reps = full.groupBy(*print_of).agg(F.min("_fj_id").alias("_fj_rep"), F.first("_fj_s").alias("_fj_s"), F.first("_fj_bands").alias("_fj_bands"))
@@ -279,9 +284,9 @@ def near_duplicates(docs: DataFrame, text: str = "text", id_col: str = "doc_id",
     return placed.select("_fj_id", "_fj_n", F.coalesce("_fj_root", "_fj_id").alias("_fj_component"))
 
 
-def miss_probability(similarity: float) -> float:
+def miss_probability(similarity: float, bands: int) -> float:
     """Chance that a pair of this similarity shares no band."""
-    return math.pow(1 - similarity**ROWS, BANDS)
+    return math.pow(1 - similarity**ROWS, bands)
 
 
 def op3_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
