@@ -8,11 +8,12 @@
    in each bucket): pairs grow with documents, not with the square of a bucket.
 3. A candidate pair compares its sketches batch by batch. After n of 128 minima with k agreements, the
    posterior probability that the similarity reaches the threshold (uniform prior) is known; a pair below ``MISS`` is dropped at
-   that batch. The test is a table of four numbers inside the join, in generated code. Survivors are
-   verified on the full sets of 64-bit shingle hashes.
+   that batch. The test is a short table of numbers inside the join, in generated code. Of a document's surviving leaders the one
+   that agrees most is verified on the full sets of 64-bit shingle hashes: one pair a document and round.
 4. Links merge into components. Buckets that still hold several components are joined with
-   themselves across components only, under the same test, so a link that no leader saw is found; no
-   pair is made inside a component and no bucket is capped.
+   themselves across components only, so a link that no leader saw is found; no pair is made inside a component and
+   no bucket is capped. These documents get ``DEEP`` further batches of 128 minima first, so that the same test goes on until
+   the posterior is narrow and few pairs below the threshold are left to verify.
 5. Components by alternating large-star and small-star steps on written edge tables.
 
 There are as many bands as make a pair at the threshold share none with probability ``BAND_MISS`` at most
@@ -27,6 +28,7 @@ from __future__ import annotations
 import functools
 import hashlib
 import math
+import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -41,10 +43,11 @@ ROWS, MISS, BAND_MISS, SEED = 6, 1e-4, 3e-5, 77
 BATCHES, LANES = 4, 32
 CHUNK = 250_000
 STAR_ROUNDS = 2
+DEEP = 8
 LANE_LOW = 0x5555555555555555
 
 
-def min_agreements(threshold: float, miss: float = MISS) -> list[int]:
+def min_agreements(threshold: float, lanes: int = LANES, batches: int = BATCHES, miss: float = MISS) -> list[int]:
     """Fewest agreeing lanes after each batch for which the similarity may still reach ``threshold``.
 
     Two bits of a minimum agree with probability ``(1 + 3 s) / 4`` at similarity ``s``.
@@ -52,13 +55,14 @@ def min_agreements(threshold: float, miss: float = MISS) -> list[int]:
     s = (np.arange(4000) + 0.5) / 4000
     p = (1 + 3 * s) / 4
     out = []
-    for n in range(LANES, LANES * BATCHES + 1, LANES):
-        for k in range(n + 1):
+    for n in range(lanes, lanes * batches + 1, lanes):
+        low, high = 0, n  # the posterior grows with agreements: bisect
+        while low < high:
+            k = (low + high) // 2
             logs = k * np.log(p) + (n - k) * np.log1p(-p)
             mass = np.exp(logs - logs.max())
-            if mass[s >= threshold].sum() >= miss * mass.sum():
-                out.append(k)
-                break
+            low, high = (low, k) if mass[s >= threshold].sum() >= miss * mass.sum() else (k + 1, high)
+        out.append(low)
     return out
 
 
@@ -138,6 +142,21 @@ def _signatures(sets: list[np.ndarray], bands: int) -> tuple[np.ndarray, np.ndar
     return keys.view(np.int64), sketch.view(np.int64)
 
 
+def _deep_sketch(s: np.ndarray) -> list[int]:
+    """``DEEP`` x 128 further minima of one set, two bits of each, in 64-bit words of 32 lanes."""
+    g = _deep_multipliers()
+    low = np.empty(len(g), dtype=np.uint64)
+    for i in range(0, len(g), 128):
+        low[i : i + 128] = (s[None, :] * g[i : i + 128, None]).min(axis=1)
+    low = (_finish(low) & np.uint64(3)).reshape(-1, LANES)
+    return (low << (np.arange(LANES, dtype=np.uint64) * np.uint64(2))).sum(axis=1, dtype=np.uint64).view(np.int64).tolist()
+
+
+@functools.lru_cache(maxsize=1)
+def _deep_multipliers() -> np.ndarray:
+    return np.random.Generator(np.random.PCG64(SEED + 1)).integers(0, 1 << 63, DEEP * 128, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
+
+
 SIGNED = "_fj_id long, _fj_n long, _fj_f1 long, _fj_f2 long, _fj_s array<long>, _fj_bands array<long>"
 
 
@@ -177,47 +196,89 @@ def signatures(docs: DataFrame, text: str, id_col: str, width: int, n_bands: int
     return docs.select(F.col(id_col).cast("long"), F.col(text).cast("string")).mapInArrow(work, SIGNED)
 
 
-def _may_link(a: str, b: str, threshold: float) -> Column:
-    """Set sizes and the four batches of the sketches, in order; false at the first that rules the pair out."""
+def _differ(a: Column, b: Column) -> Column:
+    """Lanes of two sketch words that differ."""
+    x = a.bitwiseXOR(b)
+    return F.bit_count(x.bitwiseOR(F.shiftrightunsigned(x, 1)).bitwiseAND(F.lit(LANE_LOW)))
+
+
+def _wrong(a: str, b: str) -> Column:
+    return sum((_differ(F.element_at(f"{a}._fj_s", i), F.element_at(f"{b}._fj_s", i)) for i in range(2, BATCHES + 1)), _differ(F.element_at(f"{a}._fj_s", 1), F.element_at(f"{b}._fj_s", 1)))
+
+
+def _may_link(a: str, b: str, threshold: float, deep: bool = False) -> Column:
+    """Set sizes, then the batches of the sketches in order; false at the first that rules the pair out."""
     top = round(threshold * 100)
     n1, n2 = F.col(f"{a}._fj_n"), F.col(f"{b}._fj_n")
     ok = (n1 * 100 >= n2 * top) & (n2 * 100 >= n1 * top)
     wrong: Column | None = None
     for i, least in enumerate(min_agreements(threshold)):
-        x = F.element_at(f"{a}._fj_s", i + 1).bitwiseXOR(F.element_at(f"{b}._fj_s", i + 1))
-        here = F.bit_count(x.bitwiseOR(F.shiftrightunsigned(x, 1)).bitwiseAND(F.lit(LANE_LOW)))
+        here = _differ(F.element_at(f"{a}._fj_s", i + 1), F.element_at(f"{b}._fj_s", i + 1))
         wrong = here if wrong is None else wrong + here
         ok = ok & (wrong <= LANES * (i + 1) - least)
+    if deep:
+        # Two looks at the further batches, half and whole: plain columns, so that the test stays in generated code.
+        half = DEEP * 128 // LANES // 2
+        for look, least in enumerate(min_agreements(threshold, DEEP * 64, 2)):
+            first = _differ(F.col(f"{a}._fj_x0"), F.col(f"{b}._fj_x0"))
+            ok = ok & (sum((_differ(F.col(f"{a}._fj_x{i}"), F.col(f"{b}._fj_x{i}")) for i in range(1, half * (look + 1))), first) <= DEEP * 64 * (look + 1) - least)
     return ok
 
 
-def verify(pairs: DataFrame, docs: DataFrame, text: str, id_col: str, width: int, threshold: float) -> DataFrame:
-    """Of distinct pairs (_fj_a, _fj_b), those whose full sets reach the threshold."""
-    top = round(threshold * 100)
-    wanted = pairs.select(F.col("_fj_a").alias("_fj_id")).union(pairs.select("_fj_b")).distinct()
-    texts = docs.select(F.col(id_col).cast("long").alias("_fj_id"), F.col(text).cast("string").alias("_fj_text")).join(wanted, "_fj_id", "left_semi")
+def packed_texts(docs: DataFrame, ids: DataFrame, text: str, id_col: str) -> DataFrame:
+    """(_fj_id, _fj_z): compressed whole texts of the documents that share a bucket: smaller to move than their sets."""
 
-    def make(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            sets = [shingle_set(t.as_py(), width).tobytes() for t in b.column(1)]
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(sets, pa.binary())], names=["_fj_id", "_fj_set"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([zlib.compress(t.as_py().encode(), 1) for t in b.column(1)], pa.binary())], names=["_fj_id", "_fj_z"])
+
+    own = docs.where(F.col(text).isNotNull()).select(F.col(id_col).cast("long").alias("_fj_id"), F.col(text).cast("string").alias("_fj_text")).join(ids, "_fj_id", "left_semi")
+    return cut(own.select("_fj_id", "_fj_text").mapInArrow(pack, "_fj_id long, _fj_z binary"), "near-texts")
+
+
+class _Sets(dict):
+    """Sets of the last few documents: neighbouring pairs share one."""
+
+    def of(self, i: int, z: bytes, width: int) -> np.ndarray:
+        got = self.get((i, hash(z)))
+        if got is None:
+            if len(self) >= 64:
+                self.clear()
+            got = self[i, hash(z)] = shingle_set(zlib.decompress(z).decode(), width)
+        return got
+
+
+def verify(pairs: DataFrame, texts: DataFrame, width: int, threshold: float) -> DataFrame:
+    """Of distinct pairs (_fj_a, _fj_b), those whose full sets reach the threshold."""
+    top = round(threshold * 100)
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = _Sets()
         for b in batches:
             good = []
-            for x, y in zip(b.column(2), b.column(3), strict=True):
-                u, v = np.frombuffer(x.as_py(), np.uint64), np.frombuffer(y.as_py(), np.uint64)
+            for i, j, x, y in zip(*(b.column(c) for c in range(4)), strict=True):
+                u, v = held.of(i.as_py(), x.as_py(), width), held.of(j.as_py(), y.as_py(), width)
                 both = len(u) + len(v) - len(np.unique(np.concatenate([u, v])))
                 good.append(100 * both >= top * (len(u) + len(v) - both) and both > 0)
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1)], names=["_fj_a", "_fj_b"]).filter(pa.array(good, pa.bool_()))
 
-    sets = cut(texts.select("_fj_id", "_fj_text").mapInArrow(make, "_fj_id long, _fj_set binary"), "near-sets")
-    one = sets.select(F.col("_fj_id").alias("_fj_a"), F.col("_fj_set").alias("_fj_set_a"))
-    two = sets.select(F.col("_fj_id").alias("_fj_b"), F.col("_fj_set").alias("_fj_set_b"))
-    both = pairs.join(one, "_fj_a").join(two, "_fj_b").select("_fj_a", "_fj_b", "_fj_set_a", "_fj_set_b")
+    one = texts.select(F.col("_fj_id").alias("_fj_a"), F.col("_fj_z").alias("_fj_za"))
+    two = texts.select(F.col("_fj_id").alias("_fj_b"), F.col("_fj_z").alias("_fj_zb"))
+    both = pairs.join(one, "_fj_a").join(two, "_fj_b").select("_fj_a", "_fj_b", "_fj_za", "_fj_zb")
     return both.mapInArrow(compare, "_fj_a long, _fj_b long").distinct()
 
 
+def deep_sketches(texts: DataFrame, ids: DataFrame, width: int) -> DataFrame:
+    """(_fj_rep, _fj_x) of the named documents."""
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            got = [_deep_sketch(s) if len(s := shingle_set(zlib.decompress(z.as_py()).decode(), width)) else [0] * (DEEP * 128 // LANES) for z in b.column(1)]
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(got, pa.list_(pa.int64()))], names=["_fj_rep", "_fj_x"])
+
+    return texts.join(ids, "_fj_id", "left_semi").select("_fj_id", "_fj_z").mapInArrow(work, "_fj_rep long, _fj_x array<long>")
+
+
 def components(links: DataFrame, most: int = 60) -> DataFrame:
     """(_fj_node, _fj_root) of every linked node; the root is the smallest node reachable.
 
@@ -257,6 +318,7 @@ def near_duplicates(docs: DataFrame, text: str = "text", id_col: str = "doc_id",
     banded = reps.select("_fj_rep", F.explode("_fj_bands").alias("_fj_key"))
     shared = banded.groupBy("_fj_key").agg(F.min("_fj_rep").alias("_fj_lo"), F.max("_fj_rep").alias("_fj_hi")).where("_fj_lo < _fj_hi").select("_fj_key")
     members = cut(banded.join(shared, "_fj_key", "left_semi"), "near-members")
+    texts = packed_texts(named, members.select(F.col("_fj_rep").alias("_fj_id")).distinct(), text, id_col)
     roots = reps.select(F.col("_fj_rep").alias("_fj_node"), F.col("_fj_rep").alias("_fj_root"))
     links: DataFrame | None = None
     for turn in range(STAR_ROUNDS + 1):
@@ -266,16 +328,21 @@ def near_duplicates(docs: DataFrame, text: str = "text", id_col: str = "doc_id",
         open_ = open_.where("_fj_lo < _fj_hi")
         if turn < STAR_ROUNDS:
             lead = open_.select("_fj_key", F.col("_fj_first._fj_rep").alias("_fj_l"), F.col("_fj_first._fj_root").alias("_fj_lr"))
-            star = placed.join(lead, "_fj_key").where("_fj_root <> _fj_lr").select(F.least("_fj_rep", "_fj_l").alias("_fj_a"), F.greatest("_fj_rep", "_fj_l").alias("_fj_b")).distinct()
-            x = star.join(sketch.alias("x"), F.col("_fj_a") == F.col("x._fj_rep"))
-            pairs = x.join(sketch.alias("y"), (F.col("_fj_b") == F.col("y._fj_rep")) & _may_link("x", "y", threshold)).select("_fj_a", "_fj_b")
+            star = placed.join(lead, "_fj_key").where("_fj_root <> _fj_lr").select("_fj_l", F.col("_fj_rep").alias("_fj_m")).distinct()
+            x = star.join(sketch.alias("x"), F.col("_fj_m") == F.col("x._fj_rep"))
+            kept = x.join(sketch.alias("y"), (F.col("_fj_l") == F.col("y._fj_rep")) & _may_link("x", "y", threshold))
+            best = kept.select("_fj_m", F.struct(_wrong("x", "y").alias("w"), F.col("_fj_l").alias("l")).alias("c")).groupBy("_fj_m").agg(F.min("c").alias("c"))
+            pairs = best.select(F.least("_fj_m", "c.l").alias("_fj_a"), F.greatest("_fj_m", "c.l").alias("_fj_b"))
         else:
-            rows = cut(placed.join(open_.select("_fj_key"), "_fj_key", "left_semi").join(sketch, "_fj_rep"), "near-open")
+            rows = placed.join(open_.select("_fj_key"), "_fj_key", "left_semi").join(sketch, "_fj_rep")
+            deep = deep_sketches(texts, open_.join(members, "_fj_key").select(F.col("_fj_rep").alias("_fj_id")).distinct(), width)
+            words = [F.col("_fj_x")[i].alias(f"_fj_x{i}") for i in range(DEEP * 128 // LANES)]
+            rows = cut(rows.join(deep.select("_fj_rep", *words), "_fj_rep"), "near-open")
             a, b = rows.alias("a"), rows.alias("b")
             across = (F.col("a._fj_key") == F.col("b._fj_key")) & (F.col("a._fj_root") < F.col("b._fj_root"))
-            pairs = a.join(b, across & _may_link("a", "b", threshold)).select(F.least("a._fj_rep", "b._fj_rep").alias("_fj_a"), F.greatest("a._fj_rep", "b._fj_rep").alias("_fj_b"))
+            pairs = a.join(b, across & _may_link("a", "b", threshold, deep=True)).select(F.least("a._fj_rep", "b._fj_rep").alias("_fj_a"), F.greatest("a._fj_rep", "b._fj_rep").alias("_fj_b"))
         pairs = cut(pairs.distinct(), "near-pairs")
-        found = cut(verify(pairs, named, text, id_col, width, threshold), "near-links")
+        found = cut(verify(pairs, texts, width, threshold), "near-links")
         links = found if links is None else links.union(found)
         linked = components(links)
         roots = cut(reps.select("_fj_rep").distinct().join(linked, F.col("_fj_rep") == F.col("_fj_node"), "left").select(F.col("_fj_rep").alias("_fj_node"), F.coalesce("_fj_root", "_fj_rep").alias("_fj_root")), "near-roots")
