@@ -33,9 +33,10 @@ def slowdown_udf():
     """Slow-down of a load as an Arrow function, for models that SQL cannot express."""
     import pandas as pd
 
-    def slow(load: pd.Series) -> pd.Series:
+    def slow(load):
         return (1.0 / (1.0 - load.where(load < 1))).fillna(float("inf")).where(load.notna())
 
+    slow.__annotations__ = {"load": pd.Series, "return": pd.Series}
     return F.pandas_udf(slow, "double")
 
 
@@ -43,7 +44,7 @@ def slope_udaf():
     """Through-origin slope as a grouped Arrow aggregate; ``calibrate`` has the built-in twin."""
     import pandas as pd
 
-    def slope(x: pd.Series, y: pd.Series) -> float:
+    def slope(x, y):
         return float((x * y).sum() / (x * x).sum())
 
     slope.__annotations__ = {"x": pd.Series, "y": pd.Series, "return": float}

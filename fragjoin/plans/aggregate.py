@@ -21,8 +21,9 @@ class NotDecomposable(ValueError):
 
 
 def _moment(n: Column, s: Column, q: Column, sample: bool) -> Column:
-    gap = F.greatest(q - s * s / n, F.lit(0.0))
-    return F.when(n > 1, gap / (n - 1)) if sample else F.when(n > 0, gap / n)
+    n = F.nullif(n, F.lit(0))
+    gap = F.when(n.isNotNull(), F.greatest(q - s * s / n, F.lit(0.0)))
+    return gap / F.nullif(n - 1, F.lit(0)) if sample else gap / n
 
 
 def _sum(c: str) -> Column:
@@ -55,11 +56,13 @@ def rule(a: Agg) -> tuple[dict[str, Column], dict[str, Column], Column]:
         both = lambda v: F.sum(F.when(y.isNotNull() & z.isNotNull(), v))
         made = {f"{p}_n": F.count(F.when(y.isNotNull() & z.isNotNull(), 1)), f"{p}_x": both(y), f"{p}_y": both(z), f"{p}_xy": both(y * z), f"{p}_xx": both(y * y), f"{p}_yy": both(z * z)}
         n, sx, sy, sxy, sxx, syy = (col(k) for k in made)
+        n = F.nullif(n, F.lit(0))
+        some = lambda v: F.nullif(v, F.lit(0.0))
         cov, vx, vy = sxy - sx * sy / n, sxx - sx * sx / n, syy - sy * sy / n
-        final = {"corr": cov / F.sqrt(vx * vy), "covar_samp": F.when(n > 1, cov / (n - 1)), "covar_pop": F.when(n > 0, cov / n), "regr_slope": F.when(vy != 0, cov / vy)}[a.kind]
+        final = {"corr": cov / some(F.sqrt(vx * vy)), "covar_samp": cov / F.nullif(n - 1, F.lit(0)), "covar_pop": cov / n, "regr_slope": cov / some(vy)}[a.kind]
         return made, {k: _sum(k) for k in made}, final
     if a.kind == "approx_distinct":
-        return {p: F.hll_sketch_agg(x, F.lit(12))}, {p: F.hll_union_agg(p)}, F.hll_sketch_estimate(p)
+        return {p: F.hll_sketch_agg(x.cast("string"), F.lit(12))}, {p: F.hll_union_agg(p)}, F.hll_sketch_estimate(p)
     if a.kind == "count_distinct":
         return {p: F.collect_set(x)}, {p: F.array_distinct(F.flatten(F.collect_list(p)))}, F.size(p).cast("long")
     raise NotDecomposable(a.kind)
