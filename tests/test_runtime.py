@@ -142,15 +142,17 @@ def test_python_functions_and_their_built_in_twins(spark):
 
 def test_stream_equals_batch_and_drops_late_rows(spark, sf, tmp_path):
     events = catalog.load(spark, sf, "events").where("event_id < 200")
-    first, late = events.where("event_id >= 100"), events.where("event_id < 5")
+    first, more, late = events.where("event_id BETWEEN 100 AND 149"), events.where("event_id >= 150"), events.where("event_id < 5")
     first.coalesce(1).write.parquet(str(tmp_path / "events0"))
+    time.sleep(1.1)
+    more.coalesce(1).write.parquet(str(tmp_path / "events1"))
     of = monitor.samples(spark.readStream.schema(monitor.EVENTS).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "events*")))
     got = monitor.drain(monitor.loads(of, "1 hour", late="1 hour"), "late", ["window", "worker"])
     assert got.agg(F.sum("n")).first()[0] == 100
     time.sleep(1.1)
-    late.coalesce(1).write.parquet(str(tmp_path / "events1"))
+    late.coalesce(1).write.parquet(str(tmp_path / "events2"))
     of = monitor.samples(spark.readStream.schema(monitor.EVENTS).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "events*")))
     got = monitor.drain(monitor.loads(of, "1 hour", late="1 hour"), "late", ["window", "worker"])
-    assert got.agg(F.sum("n")).first()[0] == 100  # rows before the watermark do not count
+    assert got.agg(F.sum("n")).first()[0] == 100  # rows before the watermark of the batch before do not count
     assert monitor.sessions(monitor.samples(events)).agg(F.sum("n")).first()[0] == 200
     assert monitor.once(monitor.samples(events.union(events))).count() == 200
