@@ -161,7 +161,7 @@ def shard(docs: DataFrame, shards: int = 8, text: str = "text", id_col: str = "d
     keys = [groups.first_key(b) for b in balanced_cuts(groups, shards, capacity)]
     number = F.lit(0)
     for k in keys:
-        number = number + (F.col("_fj_key") >= F.lit(k).cast("decimal(20,0)")).cast("int")
+        number = number + (F.col("_fj_key") >= F.lit(str(k)).cast("decimal(20,0)")).cast("int")
     placed = rows.withColumns({"_fj_shard": number, "_fj_unit": F.pmod(F.xxhash64(id_col), F.lit(UNITS)).cast("int")})
     counts = placed.groupBy("_fj_shard", "_fj_unit").agg(F.count(F.lit(1)).alias("_fj_n"))
     before = Window.partitionBy("_fj_shard").orderBy("_fj_unit").rowsBetween(Window.unboundedPreceding, -1)
