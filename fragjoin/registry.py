@@ -3,11 +3,13 @@
 from __future__ import annotations
 
 from fragjoin import models, workloads
+from fragjoin.operators import relational
 
 
 def _fill() -> None:
     if "alloc_symmetric" not in workloads.QUERIES:
         models.register()
+        relational.register()
 
 
 def queries() -> dict:
