@@ -7,7 +7,8 @@ continuation count (in how many contexts the unit follows, both classes pooled).
 discounted mass of each level to the next; a rare expression thus falls to counts that both classes share and adds
 nothing either way. A context counts once however often a copied passage repeats it.
 
-Counting runs where the texts are and sums with partial aggregation. Units seen in fewer than ``LEAST`` documents
+Counting runs where the texts are and sums with partial aggregation; a second pass counts the pairs of neighbours of which
+one is a strong word, since only there can context change the evidence much. Units seen in fewer than ``LEAST`` documents
 are left to their back-off; of the others at most ``UNITS`` words, leading letters and word
 pairs with the most evidence are broadcast (a bound no input changes).
 
@@ -58,9 +59,7 @@ class Counts:
         before = ""
         for w in words:
             context = 1 << (zlib.crc32(before.encode()) % CONTEXTS)
-            for key in ((WORD, w), (FRONT, w[:LEAD]), (PAIR, f"{before} {w}")):
-                if key[0] == PAIR and key in seen:
-                    continue  # a pair counts once a document
+            for key in ((WORD, w), (FRONT, w[:LEAD])):
                 row = of.get(key)
                 if row is None:
                     row = of[key] = [0, 0, 0, 0, 0, 0]
@@ -71,6 +70,16 @@ class Counts:
                     row[4] += 1
             before = w
 
+    def add_pairs(self, text: str, toxic: int, half: int, strong: frozenset[str]) -> None:
+        """Pairs of neighbours of which one is strong, each once a document."""
+        words = units(text)
+        at = 2 * half + toxic
+        for u, w in {(u, w) for u, w in zip(["", *words[:-1]], words, strict=True) if w in strong or u in strong} if words else ():
+            row = self.of.setdefault((PAIR, f"{u} {w}"), [0, 0, 0, 0, 0, 0])
+            row[at] += 1
+            row[4] += 1
+            row[5] |= 1 << (zlib.crc32(u.encode()) % CONTEXTS)
+
     def flush(self) -> Iterator[pa.RecordBatch]:
         rows = [(k[0], k[1], *v) for k, v in self.of.items()]
         self.of = {}
@@ -185,19 +194,29 @@ def train(docs: DataFrame, labels: DataFrame, use: Column | None = None, text: s
     if use is not None:
         own = docs.where(use).select(F.col(id_col).cast("long").alias("_fj_id"), F.col(text).cast("string").alias("_fj_text"))
     rows = own.where("_fj_id IS NOT NULL AND _fj_text IS NOT NULL").join(marks, "_fj_id").select("_fj_id", "_fj_text", "_fj_toxic")
-    rows = cut(rows, "toxic-train")
 
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts = Counts()
+    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            for i, t, y in zip(*(b.column(j).to_pylist() for j in range(3)), strict=True):
-                counts.add(t, y, half_of(i))
-                if len(counts.of) > 600_000:
-                    yield from counts.flush()
-        yield from counts.flush()
-
-    sums = rows.mapInArrow(work, COUNT_SCHEMA).groupBy("kind", "unit").agg(*[F.sum(c).alias(c) for c in COUNT_NAMES[2:7]], F.bit_or("contexts").alias("contexts"))
-    kept = cut(sums.where(F.col("docs") >= LEAST), "toxic-counts")
+            z = pa.array([zlib.compress(t.as_py().encode(), 1) for t in b.column(1)], pa.binary())
+            yield pa.RecordBatch.from_arrays([b.column(0), z, b.column(2)], names=["_fj_id", "_fj_z", "_fj_toxic"])
+
+    # The training texts once, compressed: every later pass reads this table.
+    rows = cut(rows.mapInArrow(pack, "_fj_id long, _fj_z binary, _fj_toxic int"), "toxic-train")
+
+    def counted(add) -> DataFrame:
+        def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            counts = Counts()
+            for b in batches:
+                for i, z, y in zip(*(b.column(j) for j in range(3)), strict=True):
+                    add(counts, zlib.decompress(z.as_py()).decode(), y.as_py(), half_of(i.as_py()))
+                    if len(counts.of) > 600_000:
+                        yield from counts.flush()
+            yield from counts.flush()
+
+        sums = rows.mapInArrow(work, COUNT_SCHEMA).groupBy("kind", "unit").agg(*[F.sum(c).alias(c) for c in COUNT_NAMES[2:7]], F.bit_or("contexts").alias("contexts"))
+        return cut(sums.where(F.col("docs") >= LEAST), "toxic-counts")
+
+    kept = counted(lambda c, t, y, h: c.add(t, y, h))
     totals = kept.agg(F.sum(F.when(F.col("kind") == WORD, F.col("o0") + F.col("o1"))), F.sum(F.when(F.col("kind") == WORD, F.col("t0") + F.col("t1")))).first()
     ordinary, toxic = (float(x or 0) for x in totals)
     if not ordinary or not toxic:
@@ -205,21 +224,28 @@ def train(docs: DataFrame, labels: DataFrame, use: Column | None = None, text: s
     # Evidence of a unit: how far its toxic count is from its share, in counts.
     lift = F.abs(F.log((F.col("t0") + F.col("t1") + 0.5) / ((F.col("o0") + F.col("o1") + 0.5) * F.lit(toxic / ordinary))))
     evidence = lift * F.sqrt(F.col("t0") + F.col("t1") + 1.0)
-    top = kept.orderBy(F.desc(evidence), "kind", "unit").limit(UNITS).drop("docs").collect()
-    held = [(r["kind"], r["unit"], r["o0"], r["t0"], r["o1"], r["t1"], r["contexts"]) for r in top]
-    both = Model([(k, u, a + c, b + d, x) for k, u, a, b, c, d, x in held])
-    apart = [Model([(k, u, c, d, x) for k, u, a, b, c, d, x in held]), Model([(k, u, a, b, x) for k, u, a, b, c, d, x in held])]
-    shared = spark.sparkContext.broadcast(apart)
+
+    def held(counts: DataFrame, most: int) -> list[tuple]:
+        top = counts.orderBy(F.desc(evidence), "kind", "unit").limit(most).drop("docs").collect()
+        return [(r["kind"], r["unit"], r["o0"], r["t0"], r["o1"], r["t1"], r["contexts"]) for r in top]
+
+    def model(of: list[tuple], *halves: int) -> Model:
+        return Model([(r[0], r[1], sum(r[2 + 2 * h] for h in halves), sum(r[3 + 2 * h] for h in halves), r[6]) for r in of])
+
+    single = held(kept, UNITS)
+    strong = frozenset(w for w, r in model(single, 0, 1).word.items() if r >= STRONG)
+    every = single + held(counted(lambda c, t, y, h: c.add_pairs(t, y, h, strong)), UNITS // 4)
+    both = model(every, 0, 1)
+    shared = spark.sparkContext.broadcast([model(every, 1), model(every, 0)])
 
     def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         models = shared.value
         for b in batches:
-            ids, y = b.column(0).to_pylist(), b.column(2)
-            found = [models[half_of(i)].evidence(t.as_py()) for i, t in zip(ids, b.column(1), strict=True)]
-            yield pa.RecordBatch.from_arrays([y, pa.array(found, pa.list_(pa.float64()))], names=["y", "e"])
+            found = [models[half_of(i.as_py())].evidence(zlib.decompress(z.as_py()).decode()) for i, z in zip(b.column(0), b.column(1), strict=True)]
+            yield pa.RecordBatch.from_arrays([b.column(2), pa.array(found, pa.list_(pa.float64()))], names=["y", "e"])
 
-    few = rows.orderBy(F.xxhash64("_fj_id"), "_fj_id").limit(FIT)
-    fit = few.mapInArrow(look, "y int, e array<double>").collect()
+    few = rows.select("_fj_id").orderBy(F.xxhash64("_fj_id"), "_fj_id").limit(FIT).distinct()
+    fit = rows.join(F.broadcast(few), "_fj_id", "left_semi").mapInArrow(look, "y int, e array<double>").collect()
     shared.unpersist()
     y = np.array([r["y"] for r in fit], dtype=float)
     if not 0 < y.sum() < len(y):
