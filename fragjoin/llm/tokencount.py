@@ -33,6 +33,7 @@ from fragjoin.llm.common import ship, table
 VOCAB = "byte_bpe_50k.json"
 LIMIT = 1024
 CACHE = 400_000
+HEAD = 6
 
 
 def default_path() -> str:
@@ -96,6 +97,7 @@ class PrefixCounter:
             ends[t[-1]].add(len(t))
         self._sizes = [[tuple(sorted((z for z in e if z <= n), reverse=True)) for n in range(longest + 1)] for e in ends]
         self._longest = longest
+        self._heads = _Memo(self._head)
         self.counts = _Memo(self._count_piece)  # piece -> counts at 1..n bytes
         self.total = _Memo(lambda piece: self.counts[piece][-1])
 
@@ -126,21 +128,31 @@ class PrefixCounter:
     def _pair_fits(self, pair: int) -> bool:
         return self._stable(pair >> 20, pair & 0xFFFFF, 1 << 30)
 
-    def _count_piece(self, piece: str):
-        data = piece.encode()
-        n, find, fits, sizes, longest = len(data), self._tokens.get, self._fits, self._sizes, self._longest
-        counts = [0] * (n + 1)
-        last = [0] * (n + 1)
-        for i in range(1, n + 1):
+    def _advance(self, data: bytes, last: list[int], counts: list[int]) -> None:
+        """Append the states of the prefixes that are still missing."""
+        find, fits, sizes, longest = self._tokens.get, self._fits, self._sizes, self._longest
+        for i in range(len(last), len(data) + 1):
             for size in sizes[data[i - 1]][i if i < longest else longest]:
                 t = find(data[i - size : i])
                 if t is not None:
                     j = i - size
                     if not j or fits[last[j] << 20 | t]:
-                        last[i] = t
-                        counts[i] = counts[j] + 1
+                        last.append(t)
+                        counts.append(counts[j] + 1)
                         break
-        return bytes(counts[1:]) if n < 256 else array("I", counts[1:])
+
+    def _head(self, data: bytes) -> tuple[list[int], list[int]]:
+        last, counts = [0], [0]
+        self._advance(data, last, counts)
+        return last, counts
+
+    def _count_piece(self, piece: str):
+        # A prefix's state depends on nothing after it: pieces with one beginning share its states.
+        data = piece.encode()
+        last, counts = self._heads[data[:HEAD]]
+        last, counts = last[:], counts[:]
+        self._advance(data, last, counts)
+        return bytes(counts[1:]) if len(data) < 256 else array("I", counts[1:])
 
     def sections(self, text: str) -> list[str]:
         """Text and special strings in turn (odd places are special)."""
