@@ -232,8 +232,9 @@ def packed_texts(docs: DataFrame, ids: DataFrame, text: str, id_col: str) -> Dat
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([zlib.compress(t.as_py().encode(), 1) for t in b.column(1)], pa.binary())], names=["_fj_id", "_fj_z"])
 
-    own = docs.where(F.col(text).isNotNull()).select(F.col(id_col).cast("long").alias("_fj_id"), F.col(text).cast("string").alias("_fj_text")).join(ids, "_fj_id", "left_semi")
-    return cut(own.select("_fj_id", "_fj_text").mapInArrow(pack, "_fj_id long, _fj_z binary"), "near-texts")
+    own = docs.where(F.col(text).isNotNull()).select(F.col(id_col).cast("long").alias("_fj_id"), F.col(text).cast("string").alias("_fj_text"))
+    # Packed before they move; merged at every size, as the ids grow with the input.
+    return cut(own.mapInArrow(pack, "_fj_id long, _fj_z binary").join(ids.hint("merge"), "_fj_id", "left_semi"), "near-texts")
 
 
 class _Sets(dict):
@@ -315,6 +316,7 @@ def near_duplicates(docs: DataFrame, text: str = "text", id_col: str = "doc_id",
     reps = full.groupBy(*print_of).agg(F.min("_fj_id").alias("_fj_rep"), F.first("_fj_s").alias("_fj_s"), F.first("_fj_bands").alias("_fj_bands"))
     reps = cut(reps, "near-reps")
     sketch = reps.select("_fj_rep", "_fj_n", "_fj_s")
+    sketch_and_bands = reps.select("_fj_rep", "_fj_n", "_fj_s", "_fj_bands")
     banded = reps.select("_fj_rep", F.explode("_fj_bands").alias("_fj_key"))
     shared = banded.groupBy("_fj_key").agg(F.min("_fj_rep").alias("_fj_lo"), F.max("_fj_rep").alias("_fj_hi")).where("_fj_lo < _fj_hi").select("_fj_key")
     members = cut(banded.join(shared, "_fj_key", "left_semi"), "near-members")
@@ -334,13 +336,16 @@ def near_duplicates(docs: DataFrame, text: str = "text", id_col: str = "doc_id",
             best = kept.select("_fj_m", F.struct(_wrong("x", "y").alias("w"), F.col("_fj_l").alias("l")).alias("c")).groupBy("_fj_m").agg(F.min("c").alias("c"))
             pairs = best.select(F.least("_fj_m", "c.l").alias("_fj_a"), F.greatest("_fj_m", "c.l").alias("_fj_b"))
         else:
-            rows = placed.join(open_.select("_fj_key"), "_fj_key", "left_semi").join(sketch, "_fj_rep")
+            rows = placed.join(open_.select("_fj_key"), "_fj_key", "left_semi").join(sketch_and_bands, "_fj_rep")
             deep = deep_sketches(texts, open_.join(members, "_fj_key").select(F.col("_fj_rep").alias("_fj_id")).distinct(), width)
             words = [F.col("_fj_x")[i].alias(f"_fj_x{i}") for i in range(DEEP * 128 // LANES)]
             rows = cut(rows.join(deep.select("_fj_rep", *words), "_fj_rep"), "near-open")
             a, b = rows.alias("a"), rows.alias("b")
             across = (F.col("a._fj_key") == F.col("b._fj_key")) & (F.col("a._fj_root") < F.col("b._fj_root"))
-            pairs = a.join(b, across & _may_link("a", "b", threshold, deep=True)).select(F.least("a._fj_rep", "b._fj_rep").alias("_fj_a"), F.greatest("a._fj_rep", "b._fj_rep").alias("_fj_b"))
+            # Of the buckets that two documents share the first one names the pair.
+            shared_keys = F.filter(F.zip_with("a._fj_bands", "b._fj_bands", lambda x, y: F.when(x == y, x)), lambda x: x.isNotNull())
+            once = F.element_at(shared_keys, 1) == F.col("a._fj_key")
+            pairs = a.join(b, across & _may_link("a", "b", threshold, deep=True) & once).select(F.least("a._fj_rep", "b._fj_rep").alias("_fj_a"), F.greatest("a._fj_rep", "b._fj_rep").alias("_fj_b"))
         pairs = cut(pairs.distinct(), "near-pairs")
         found = cut(verify(pairs, texts, width, threshold), "near-links")
         links = found if links is None else links.union(found)
