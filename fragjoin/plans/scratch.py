@@ -14,7 +14,13 @@ def folder(spark: SparkSession) -> str:
 
 
 def new_path(spark: SparkSession, name: str) -> str:
-    return f"{folder(spark)}/fragjoin-{name}-{uuid.uuid4().hex}"
+    """A path of its own, removed by the driver's file system when the driver ends."""
+    path = f"{folder(spark)}/fragjoin-{name}-{uuid.uuid4().hex}"
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    fs = p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    fs.mkdirs(p)
+    fs.deleteOnExit(p)
+    return f"{path}/t"
 
 
 def cut(df: DataFrame, name: str) -> DataFrame:
