@@ -37,9 +37,16 @@ def cut(df: DataFrame, name: str) -> DataFrame:
     """
     path = f"{scratch(df.sparkSession)}/fragjoin-{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _drop_at_exit(df.sparkSession, path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def _drop_at_exit(spark: SparkSession, path: str) -> None:
+    """The driver's file system removes the table when it ends."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(p)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 

@@ -43,13 +43,14 @@ def exact_dedup(docs: DataFrame, text: str = "text", id_col: str = "doc_id", nor
     found = dealt.withColumns({"_fj_best": F.first(id_col).over(every), "_fj_n": F.count(F.lit(1)).over(every), "_fj_at": F.row_number().over(group)})
     if not hot:
         return _named(found.withColumns({"_fj_keep_id": F.col("_fj_best"), "_fj_group_size": F.col("_fj_n"), "_fj_kept": F.col("_fj_at") == 1}), docs)
-    # One row for each sub-range of a frequent text. The text itself identifies it.
-    heads = found.where(F.col("_fj_hash").isin(hot) & (F.col("_fj_at") == 1)).select("_fj_hash", "_fj_norm", "_fj_best", "_fj_n", "_fj_part")
-    whole_group = heads.groupBy("_fj_hash", "_fj_norm").agg(
+    # One row for each sub-range of a frequent text, named by its SHA-256: texts of any length, rows of one size.
+    found = found.withColumn("_fj_sha", F.when(F.col("_fj_hash").isin(hot), F.sha2("_fj_norm", 256)))
+    heads = found.where(F.col("_fj_sha").isNotNull() & (F.col("_fj_at") == 1)).select("_fj_sha", "_fj_best", "_fj_n", "_fj_part")
+    whole_group = heads.groupBy("_fj_sha").agg(
         best("_fj_best").alias("_fj_all_best"), F.sum("_fj_n").alias("_fj_all_n"),
         F.min_by("_fj_part", F.struct(F.col("_fj_best").isNull(), -F.col("_fj_best") if keep == "max" else F.col("_fj_best"), F.col("_fj_part"))).alias("_fj_all_part"),
     )
-    joined = found.join(F.broadcast(whole_group.select(F.col("_fj_hash").alias("_fj_hh"), F.col("_fj_norm").alias("_fj_hn"), "_fj_all_best", "_fj_all_n", "_fj_all_part")), (F.col("_fj_hash") == F.col("_fj_hh")) & (F.col("_fj_norm") == F.col("_fj_hn")), "left")
+    joined = found.join(F.broadcast(whole_group.select(F.col("_fj_sha").alias("_fj_hh"), "_fj_all_best", "_fj_all_n", "_fj_all_part")), F.col("_fj_sha") == F.col("_fj_hh"), "left")
     here = F.col("_fj_all_part").isNull()
     return _named(
         joined.withColumns({
