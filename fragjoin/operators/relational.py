@@ -78,10 +78,10 @@ def register() -> None:
     q("agg_distinct", lambda s, d: _t(s, d, "lineitem").groupBy("l_returnflag").agg(F.countDistinct("l_suppkey").alias("suppliers")), "SELECT l_returnflag, count(DISTINCT l_suppkey) AS suppliers FROM lineitem GROUP BY 1")
     q("agg_rollup", lambda s, d: _t(s, d, "lineitem").rollup("l_returnflag", "l_linestatus").agg(F.count("*").alias("n"), F.grouping_id().cast("int").alias("g")), "SELECT l_returnflag, l_linestatus, count(*) AS n, grouping(l_returnflag, l_linestatus)::INT AS g FROM lineitem GROUP BY ROLLUP (l_returnflag, l_linestatus)")
     q("agg_cube", lambda s, d: _t(s, d, "lineitem").cube("l_returnflag", "l_linestatus").agg(F.count("*").alias("n")), "SELECT l_returnflag, l_linestatus, count(*) AS n FROM lineitem GROUP BY CUBE (l_returnflag, l_linestatus)")
-    by_nation = Window.partitionBy("s_nationkey").orderBy(F.desc("v"), "s_suppkey")
-    q("win_rank_supplier", lambda s, d: _suppliers(s, d).join(_t(s, d, "supplier"), F.col("l_suppkey") == F.col("s_suppkey")).select("s_suppkey", "s_nationkey", F.rank().over(by_nation).alias("r"), F.dense_rank().over(by_nation).alias("dr"), F.ntile(3).over(by_nation).alias("t"), F.lag("s_suppkey").over(by_nation).alias("prev")), "SELECT s_suppkey, s_nationkey, rank() OVER w AS r, dense_rank() OVER w AS dr, ntile(3) OVER w AS t, lag(s_suppkey) OVER w AS prev FROM (SELECT l_suppkey, sum(CAST(l_extendedprice AS DECIMAL(18,2))) AS v FROM lineitem GROUP BY 1) x JOIN supplier ON l_suppkey = s_suppkey WINDOW w AS (PARTITION BY s_nationkey ORDER BY v DESC, s_suppkey)")
-    per_user = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    q("win_running", lambda s, d: _t(s, d, "events").select("event_id", F.round(F.sum("value").over(per_user.rowsBetween(-2, 0)), 4).alias("last3"), F.count("*").over(per_user.rowsBetween(Window.unboundedPreceding, 0)).alias("k"), F.lead("event_id").over(per_user).alias("nxt")), "SELECT event_id, round(sum(value) OVER (w ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 4) AS last3, count(*) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS k, lead(event_id) OVER w AS nxt FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
+    by_nation = lambda: Window.partitionBy("s_nationkey").orderBy(F.desc("v"), "s_suppkey")
+    q("win_rank_supplier", lambda s, d: _suppliers(s, d).join(_t(s, d, "supplier"), F.col("l_suppkey") == F.col("s_suppkey")).select("s_suppkey", "s_nationkey", F.rank().over(by_nation()).alias("r"), F.dense_rank().over(by_nation()).alias("dr"), F.ntile(3).over(by_nation()).alias("t"), F.lag("s_suppkey").over(by_nation()).alias("prev")), "SELECT s_suppkey, s_nationkey, rank() OVER w AS r, dense_rank() OVER w AS dr, ntile(3) OVER w AS t, lag(s_suppkey) OVER w AS prev FROM (SELECT l_suppkey, sum(CAST(l_extendedprice AS DECIMAL(18,2))) AS v FROM lineitem GROUP BY 1) x JOIN supplier ON l_suppkey = s_suppkey WINDOW w AS (PARTITION BY s_nationkey ORDER BY v DESC, s_suppkey)")
+    per_user = lambda: Window.partitionBy("user_id").orderBy("ts", "event_id")
+    q("win_running", lambda s, d: _t(s, d, "events").select("event_id", F.round(F.sum("value").over(per_user().rowsBetween(-2, 0)), 4).alias("last3"), F.count("*").over(per_user().rowsBetween(Window.unboundedPreceding, 0)).alias("k"), F.lead("event_id").over(per_user()).alias("nxt")), "SELECT event_id, round(sum(value) OVER (w ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 4) AS last3, count(*) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS k, lead(event_id) OVER w AS nxt FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
     q("topk_supplier", lambda s, d: _suppliers(s, d).orderBy(F.desc("v"), "l_suppkey").limit(10).select("l_suppkey", F.col("v").cast("double").alias("v")), "SELECT l_suppkey, CAST(sum(CAST(l_extendedprice AS DECIMAL(18,2))) AS DOUBLE) AS v FROM lineitem GROUP BY 1 ORDER BY sum(CAST(l_extendedprice AS DECIMAL(18,2))) DESC, 1 LIMIT 10")
     q("topk_per_nation", lambda s, d: _t(s, d, "customer").withColumn("r", F.row_number().over(Window.partitionBy("c_nationkey").orderBy(F.desc("c_acctbal"), "c_custkey"))).where("r <= 3").select("c_nationkey", "r", "c_custkey"), "SELECT c_nationkey, r::INT AS r, c_custkey FROM (SELECT *, row_number() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) AS r FROM customer) x WHERE r <= 3")
     q("sort_offset", lambda s, d: _t(s, d, "orders").select("o_orderkey").orderBy(F.desc("o_orderkey")).offset(5).limit(7), "SELECT o_orderkey FROM orders ORDER BY 1 DESC LIMIT 7 OFFSET 5")
