@@ -6,7 +6,8 @@ from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from fragjoin.plans.engine import run
-from fragjoin.sources.catalog import load
+from fragjoin.plans.execute import BROADCAST_BYTES
+from fragjoin.sources.catalog import load, sizes
 from fragjoin.workloads import W1, add, shown
 
 
@@ -46,6 +47,14 @@ def _lo(spark, sf, hint):
 _LO_SQL = "SELECT o_orderstatus, count(*) AS n, CAST(sum(CAST(l_tax AS DECIMAL(18,2))) AS DOUBLE) AS tax FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1"
 
 
+def _checked(spark, sf):
+    """The small side travels whole only after its size is looked up; beyond the bound both sides are shuffled."""
+    small = _t(spark, sf, "supplier")
+    if sizes(spark, sf, ["supplier"])["supplier"] <= BROADCAST_BYTES:
+        small = F.broadcast(small)
+    return _t(spark, sf, "lineitem").join(small, F.col("l_suppkey") == F.col("s_suppkey")).groupBy("s_nationkey").agg(F.count("*").alias("n"))
+
+
 def _sized(spark, sf, how):
     o, li = _t(spark, sf, "orders"), _t(spark, sf, "lineitem").where("l_quantity > 45")
     j = o.join(li, F.col("o_orderkey") == F.col("l_orderkey"), how)
@@ -65,8 +74,9 @@ def register() -> None:
     q("sort_max", lambda s, d: _t(s, d, "lineitem").agg(F.max(13 - 7 * F.col("l_partkey")).alias("m")), "SELECT max(13 - 7 * l_partkey) AS m FROM lineitem")
     q("filter_shipdate", lambda s, d: _t(s, d, "lineitem").where("l_shipdate BETWEEN timestamp_ntz'1994-01-01 00:00:00' AND timestamp_ntz'1994-12-31 00:00:00' AND l_returnflag IN ('A', 'R') AND l_linestatus LIKE 'O%' AND l_tax IS NOT NULL").groupBy("l_returnflag").agg(F.count("*").alias("n")), "SELECT l_returnflag, count(*) AS n FROM lineitem WHERE l_shipdate BETWEEN TIMESTAMP '1994-01-01' AND TIMESTAMP '1994-12-31' AND l_returnflag IN ('A', 'R') AND l_linestatus LIKE 'O%' AND l_tax IS NOT NULL GROUP BY 1")
     q("project_rev", lambda s, d: _t(s, d, "lineitem").select("l_orderkey", "l_linenumber", (money("l_extendedprice") * (1 - money("l_discount"))).cast("double").alias("rev")), "SELECT l_orderkey, l_linenumber, CAST(CAST(l_extendedprice AS DECIMAL(18,2)) * (1 - CAST(l_discount AS DECIMAL(18,2))) AS DOUBLE) AS rev FROM lineitem")
-    for name, hint in (("join_hash", "shuffle_hash"), ("join_merge", "merge"), ("join_broadcast_checked", "rebalance")):
+    for name, hint in (("join_hash", "shuffle_hash"), ("join_merge", "merge")):
         q(name, lambda s, d, h=hint: _lo(s, d, h), _LO_SQL)
+    q("join_broadcast", _checked, "SELECT s_nationkey, count(*) AS n FROM lineitem JOIN supplier ON l_suppkey = s_suppkey GROUP BY 1")
     q("join_theta", lambda s, d: _t(s, d, "supplier").join(_t(s, d, "nation"), F.col("s_nationkey") < F.col("n_nationkey")).groupBy("n_name").agg(F.count("*").alias("n")), "SELECT n_name, count(*) AS n FROM supplier JOIN nation ON s_nationkey < n_nationkey GROUP BY 1")
     q("join_interval", lambda s, d: interval_join(_t(s, d, "orders").select("o_orderkey"), _t(s, d, "supplier").select("s_suppkey", (F.col("s_suppkey") * 20).alias("a"), (F.col("s_suppkey") * 20 + 50).alias("b")), "o_orderkey", "a", "b", 50).groupBy("s_suppkey").agg(F.count("*").alias("n")), "SELECT s_suppkey, count(*) AS n FROM orders JOIN supplier ON o_orderkey >= s_suppkey * 20 AND o_orderkey < s_suppkey * 20 + 50 GROUP BY 1")
     q("join_asof", lambda s, d: asof_join(_t(s, d, "events").where("event_type = 'purchase'").select("event_id", "user_id", "ts"), _t(s, d, "events").where("event_type = 'view'").select("user_id", "ts", F.col("event_id").alias("view_id")), ("user_id", "user_id"), ("ts", "ts"), "view_id").select("event_id", "view_id"), "SELECT p.event_id, (SELECT arg_max(v.event_id, v.ts) FROM events v WHERE v.event_type = 'view' AND v.user_id = p.user_id AND v.ts <= p.ts) AS view_id FROM events p WHERE p.event_type = 'purchase'")
