@@ -1,18 +1,18 @@
 """Toxicity by class-conditional Kneser-Ney models.
 
 Two models, toxic and ordinary, score each word; the document's evidence is the difference of the
-length-normalised log-likelihoods. Counts come from every labelled training document. The back-off
-chain of a word is: word after its predecessor, word, leading letters, shared
-continuation count (in how many contexts the unit follows, both classes pooled). Absolute discounting moves the
-discounted mass of each level to the next; a rare expression thus falls to counts that both classes share and adds
-nothing either way. A context counts once however often a copied passage repeats it.
-
-Counting runs where the texts are and sums with partial aggregation; a second pass counts the pairs of neighbours of which
-one is a strong word, since only there can context change the evidence much. Units seen in fewer than ``LEAST`` documents
-are left to their back-off; of the others at most ``UNITS`` words, leading letters and word
-pairs with the most evidence are broadcast (a bound no input changes).
-
-A logistic curve over the evidence (overall, of the strongest stretch of ``STRETCH`` words, of single strong words) gives scores from 0 to 1.
+length-normalised log-likelihoods. Counts come from every labelled training document, of every word, pair of neighbours and
+leading letters, however rare; nothing is capped. The back-off chain of a word is: word after its predecessor (out of
+that predecessor's count), word, leading letters, shared continuation count (how many distinct words it follows, both
+classes pooled, counted exactly). Absolute discounting moves the discounted mass of each level to the next, where a word takes
+the part of its leading letters that its continuation count has among theirs. A context counts once however often a copied
+passage repeats it.
+
+Pair counts are summed with partial aggregation and written as a table; words, predecessors and leading letters
+follow from it. Texts go through in blocks of about ``BLOCK`` characters: a block's distinct units are joined to these
+tables, and what is found meets the block's texts again.
+
+A logistic curve over the evidence of the whole chain and of the chain from the word down (each overall, of the strongest stretch of ``STRETCH`` words, of single strong words) gives scores from 0 to 1.
 It is fitted on at most ``FIT`` training documents, smallest hashes of id first (a documented bound), each scored by models
 that have not counted its own half of the training documents.
 
@@ -28,17 +28,25 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, BinaryType, DoubleType, LongType, StructField, StructType
 
 from fragjoin.llm.common import cut, ship, table
 
-LEAST, UNITS, FIT, STRETCH, LEAD, DISCOUNT, CUT = 4, 200_000, 12_000, 24, 6, 0.75, 0.7
+FIT, STRETCH, LEAD, DISCOUNT, CUT = 12_000, 24, 6, 0.75, 0.7
 #: Log ratio from which a word counts as strong evidence.
 STRONG = 1.2
-CONTEXTS = 63
+#: Characters of text in a block, and pairs a task holds before it hands them on; results do not depend on either.
+BLOCK, HELD = 4 << 20, 600_000
 STRIP = ".,;:!?\"'()[]{}<>#*|_-~`+=/\\"
 WORD, FRONT, PAIR = "w", "f", "p"
+COUNTS = ["o0", "t0", "o1", "t1"]
+#: Models: 0 and 1 have not counted that half of the training documents, 2 counts all; each ordinary and toxic.
+BOTH = 2
+SIDES = [f"{m}{c}" for m in range(3) for c in "ot"]
+X = {"0o": "o1", "0t": "t1", "1o": "o0", "1t": "t0", "2o": "o0 + o1", "2t": "t0 + t1"}
 
 
 def units(text: str) -> list[str]:
@@ -46,106 +54,188 @@ def units(text: str) -> list[str]:
     return [w for w in (x.strip(STRIP) for x in text.lower().split()) if w]
 
 
-class Counts:
-    """Counts of one task: (kind, unit) -> [ordinary, toxic] x [half 0, half 1], documents, contexts."""
-
-    def __init__(self) -> None:
-        self.of: dict[tuple[str, str], list[int]] = {}
-
-    def add(self, text: str, toxic: int, half: int) -> None:
-        words = units(text)
-        at = 2 * half + toxic
-        of, seen = self.of, set()
-        before = ""
-        for w in words:
-            context = 1 << (zlib.crc32(before.encode()) % CONTEXTS)
-            for key in ((WORD, w), (FRONT, w[:LEAD])):
-                row = of.get(key)
-                if row is None:
-                    row = of[key] = [0, 0, 0, 0, 0, 0]
-                row[at] += 1
-                row[5] |= context
-                if key not in seen:
-                    seen.add(key)
-                    row[4] += 1
-            before = w
-
-    def add_pairs(self, text: str, toxic: int, half: int, strong: frozenset[str]) -> None:
-        """Pairs of neighbours of which one is strong, each once a document."""
-        words = units(text)
-        at = 2 * half + toxic
-        for u, w in {(u, w) for u, w in zip(["", *words[:-1]], words, strict=True) if w in strong or u in strong} if words else ():
-            row = self.of.setdefault((PAIR, f"{u} {w}"), [0, 0, 0, 0, 0, 0])
-            row[at] += 1
-            row[4] += 1
-            row[5] |= 1 << (zlib.crc32(u.encode()) % CONTEXTS)
-
-    def flush(self) -> Iterator[pa.RecordBatch]:
-        rows = [(k[0], k[1], *v) for k, v in self.of.items()]
-        self.of = {}
-        for i in range(0, len(rows), 50_000):
-            cols = list(zip(*rows[i : i + 50_000], strict=True))
-            yield pa.RecordBatch.from_arrays([pa.array(c) if j > 1 else pa.array(c, pa.string()) for j, c in enumerate(cols)], names=COUNT_NAMES)
+def pair_counts(rows: DataFrame) -> DataFrame:
+    """(unit, o0, t0, o1, t1): how often a word follows another (empty at a text's start) in ordinary and toxic texts of each half."""
 
+    def flush(of: dict[tuple[str, str], list[int]]) -> Iterator[pa.RecordBatch]:
+        rows = sorted((f"{u} {w}", *v) for (u, w), v in of.items())
+        of.clear()
+        for i in range(0, len(rows), 50_000):
+            cols = zip(*rows[i : i + 50_000], strict=True)
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64() if j else pa.string()) for j, c in enumerate(cols)], names=["unit", *COUNTS])
 
-COUNT_NAMES = ["kind", "unit", "o0", "t0", "o1", "t1", "docs", "contexts"]
-COUNT_SCHEMA = "kind string, unit string, o0 long, t0 long, o1 long, t1 long, docs long, contexts long"
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        of: dict[tuple[str, str], list[int]] = {}
+        for b in batches:
+            for i, z, y in zip(*(b.column(j) for j in range(3)), strict=True):
+                at = 2 * half_of(i.as_py()) + y.as_py()
+                words = units(zlib.decompress(z.as_py()).decode())
+                for key in zip(["", *words[:-1]], words, strict=bool(words)):
+                    row = of.get(key)
+                    if row is None:
+                        row = of[key] = [0, 0, 0, 0]
+                    row[at] += 1
+                if len(of) > HELD:
+                    yield from flush(of)
+        yield from flush(of)
+
+    counted = rows.select("_fj_id", "_fj_z", "_fj_toxic").mapInArrow(work, "unit string, o0 long, t0 long, o1 long, t1 long")
+    return counted.groupBy("unit").agg(*[F.sum(c).alias(c) for c in COUNTS])
 
 
 class Model:
-    """Log ratios (toxic against ordinary) of the kept units, from summed counts.
-
-    ``rows``: (kind, unit, ordinary, toxic, contexts). Each level interpolates with the level below it.
-    """
-
-    def __init__(self, rows: list[tuple[str, str, int, int, int]]):
-        level = {k: [r for r in rows if r[0] == k] for k in (WORD, FRONT, PAIR)}
-        self.front = self._level(level[FRONT], lambda unit: 0.0)
-        fronts = self.front
-        self.word = self._level(level[WORD], lambda unit: fronts.get(unit[:LEAD], 0.0))
-        words = self.word
-        of_word = lambda unit: words.get(w := unit.rpartition(" ")[2], fronts.get(w[:LEAD], 0.0))
-        self.pair = self._level(level[PAIR], of_word)
-
-    @staticmethod
-    def _level(rows, below) -> dict[str, float]:
-        """Kneser-Ney ratio of each unit: ``below`` gives the log ratio one level down, contexts the shared lower-order mass."""
-        n = [max(1, sum(r[2] for r in rows)), max(1, sum(r[3] for r in rows))]
-        kinds = [sum(r[2] > 0 for r in rows), sum(r[3] > 0 for r in rows)]
-        spread = max(1, sum(bin(r[4]).count("1") for r in rows))
-        moved = [max(DISCOUNT, DISCOUNT * kinds[c]) / n[c] for c in (0, 1)]
-        out = {}
-        for _, unit, ordinary, toxic, contexts in rows:
-            shared = bin(contexts).count("1") / spread
-            up = below(unit)
-            # The ratio below tilts the shared mass, half to each side.
-            p = max(ordinary - DISCOUNT, 0) / n[0] + moved[0] * shared * math.exp(-up / 2)
-            q = max(toxic - DISCOUNT, 0) / n[1] + moved[1] * shared * math.exp(up / 2)
-            out[unit] = math.log(q / p)
-        return out
-
-    def ratios(self, text: str) -> np.ndarray:
-        words = units(text)
-        if not words:
-            return np.zeros(0)
-        word, front, pair = self.word.get, self.front.get, self.pair.get
-        base = [word(w) for w in words]
-        base = [front(w[:LEAD], 0.0) if r is None else r for w, r in zip(words, base, strict=True)]
-        both = [pair(p) for p in map(" ".join, zip(["", *words[:-1]], words, strict=True))] if self.pair else base
-        return np.array([b if p is None else p for b, p in zip(base, both, strict=True)])
-
-    def evidence(self, text: str) -> list[float]:
-        """Normalised log-likelihood difference of the whole text and of its strongest stretch, how much
-        lies in strong words, and the second and third largest ratio (one odd word alone proves little)."""
-        r = self.ratios(text)
-        if not len(r):
-            return [0.0] * 6
-        sums = np.concatenate([[0.0], np.cumsum(r)])
-        stretch = min(STRETCH, len(r))
-        best = (sums[stretch:] - sums[:-stretch]).max() / STRETCH
-        strong = np.clip(r - STRONG, 0, None).sum()
-        second, third = np.concatenate([np.sort(r)[::-1][1:3], np.zeros(2)])[:2]
-        return [float(r.mean()), float(best), math.log1p(strong), strong / len(r), float(second), float(third)]
+    """Tables of what is known of every unit: pairs their counts, words and leading letters their shares, predecessors what they leave."""
+
+    def __init__(self, pairs: DataFrame, words: DataFrame, fronts: DataFrame, left: dict[str, float]):
+        self.pairs, self.words, self.fronts, self.left = pairs, words, fronts, left
+
+    def unseen(self, m: int) -> tuple[float, ...]:
+        """What stands for a word of which not even the leading letters are known, and for an unknown predecessor."""
+        return (self.left[f"x{m}o"], self.left[f"x{m}t"], 0.0, 0.0, 1.0, 1.0)
+
+    def known(self, m: int) -> DataFrame:
+        """(kind, unit, o, t, no, nt, lo, lt) under model ``m``: shares o, t (counts for pairs); a predecessor's counts n and mass left l."""
+        none = [F.lit(None).cast("double").alias(c) for c in ("no", "nt", "lo", "lt")]
+        count = [F.expr(X[f"{m}{c}"]).cast("double").alias(c) for c in "ot"]
+        share = [F.col(f"p{m}{c}").alias(c) for c in "ot"]
+        after = [F.col(f"{a}{m}{c}").cast("double").alias(f"{a}{c}") for a in "nl" for c in "ot"]
+        found = self.pairs.select(F.lit(PAIR).alias("kind"), "unit", *count, *none)
+        found = found.unionByName(self.words.select(F.lit(WORD).alias("kind"), "unit", *share, *after))
+        # Leading letters stand for words not counted, to which the word level leaves its discounted mass.
+        share = [(F.col(f"p{m}{c}") * F.lit(self.left[f"w{m}{c}"])).alias(c) for c in "ot"]
+        return found.unionByName(self.fronts.select(F.lit(FRONT).alias("kind"), "unit", *share, *none))
+
+
+def interpolated(pairs: DataFrame) -> Model:
+    """Words, predecessors and leading letters from the pair counts; totals are taken over all counts."""
+    wide = pairs.select(F.substring_index("unit", " ", 1).alias("u"), F.substring_index("unit", " ", -1).alias("w"), *[F.expr(e).alias(f"x{k}") for k, e in X.items()])
+    sums = [F.sum(f"x{k}").alias(f"x{k}") for k in SIDES]
+    front = F.substring("w", 1, LEAD).alias("f")
+    words = cut(wide.groupBy("w").agg(*sums, F.count("*").alias("contexts")).select("*", front), "toxic-words")
+    follows = wide.select("u", front).distinct().groupBy("f").agg(F.count("*").alias("follows"))
+    fronts = cut(words.groupBy("f").agg(*sums, F.sum("contexts").alias("inside")).join(follows, "f"), "toxic-fronts")
+
+    def size(of: DataFrame) -> dict[str, int]:
+        return of.agg(*sums, *[F.sum((F.col(f"x{k}") > 0).cast("long")).alias(f"k{k}") for k in SIDES]).first().asDict()
+
+    def mass(n: dict[str, int], k: str) -> float:
+        return DISCOUNT * n[f"k{k}"] / n[f"x{k}"] if n[f"x{k}"] else 1.0
+
+    def level(n: dict[str, int], k: str, below: Column) -> Column:
+        """Share of a unit in all counts, interpolated with ``below`` by the discounted mass."""
+        return F.greatest(F.col(f"x{k}") - DISCOUNT, F.lit(0.0)) / F.lit(float(n[f"x{k}"] or 1)) + F.lit(mass(n, k)) * below
+
+    n, all_follows = size(fronts), fronts.agg(F.sum("follows")).first()[0]
+    fronts = fronts.select("f", "inside", *[level(n, k, F.col("follows") / F.lit(float(all_follows or 1))).alias(f"p{k}") for k in SIDES])
+    left = {f"x{k}": mass(n, k) for k in SIDES}
+    n = size(words)
+    left = {f"w{k}": mass(n, k) for k in SIDES} | {k: v * mass(n, k[1:]) for k, v in left.items()}
+    below = fronts.select("f", "inside", *[F.col(f"p{k}").alias(f"f{k}") for k in SIDES]).hint("merge")
+    words = words.join(below, "f").select(F.col("w").alias("unit"), *[level(n, k, F.col(f"f{k}") * F.col("contexts") / F.col("inside")).alias(f"p{k}") for k in SIDES])
+    before = wide.groupBy(F.col("u").alias("unit")).agg(*[F.sum(f"x{k}").alias(f"n{k}") for k in SIDES], *[F.sum((F.col(f"x{k}") > 0).cast("long")).alias(f"k{k}") for k in SIDES])
+    leaves = [F.when(F.col(f"n{k}") > 0, DISCOUNT * F.col(f"k{k}") / F.col(f"n{k}")).otherwise(1.0).alias(f"l{k}") for k in SIDES]
+    before = before.select("unit", *[f"n{k}" for k in SIDES], *leaves)
+    words = cut(words.join(before.hint("merge"), "unit", "full"), "toxic-shares")
+    return Model(pairs, words, fronts.withColumnRenamed("f", "unit"), left)
+
+
+Known = dict[tuple[str, str], tuple]
+
+
+def word_ratios(words: list[str], known: Known, unseen: tuple[float, ...], memo: dict[tuple[str, str], tuple[float, float]]) -> np.ndarray:
+    """Log ratios (toxic against ordinary) of each word after its predecessor and of the word alone; ``memo`` keeps those of the pairs met."""
+
+    def ratio(u: str, w: str) -> tuple[float, float]:
+        below = known.get((WORD, w))
+        if below is None or below[0] is None:
+            below = known.get((FRONT, w[:LEAD]), unseen)
+        count, before = known.get((PAIR, f"{u} {w}"), (0.0, 0.0)), known.get((WORD, u))
+        if before is None or before[4] is None:
+            before = unseen
+        o, t = (max(count[c] - DISCOUNT, 0.0) / max(before[2 + c], 1.0) + before[4 + c] * below[c] for c in (0, 1))
+        return math.log(t / o), math.log(below[1] / below[0])
+
+    out = []
+    for key in zip(["", *words[:-1]], words, strict=bool(words)):
+        r = memo.get(key)
+        if r is None:
+            r = memo[key] = ratio(*key)
+        out.append(r)
+    return np.array(out, dtype=float).reshape(-1, 2).T
+
+
+def evidence(r: np.ndarray) -> list[float]:
+    """Normalised log-likelihood difference of the whole text and of its strongest stretch, how much
+    lies in strong words, and the second and third largest ratio (one odd word alone proves little)."""
+    if not len(r):
+        return [0.0] * 6
+    sums = np.concatenate([[0.0], np.cumsum(r)])
+    stretch = min(STRETCH, len(r))
+    best = (sums[stretch:] - sums[:-stretch]).max() / STRETCH
+    strong = np.clip(r - STRONG, 0, None).sum()
+    second, third = np.concatenate([np.sort(r)[::-1][1:3], np.zeros(2)])[:2]
+    return [float(r.mean()), float(best), math.log1p(strong), strong / len(r), float(second), float(third)]
+
+
+def packed(text: pa.Array) -> pa.Array:
+    return pa.array([None if t is None else zlib.compress(t.encode(), 1) for t in text.to_pylist()], pa.binary())
+
+
+def with_evidence(docs: DataFrame, model: Model, which: int, text: str, give) -> DataFrame:
+    """``docs`` and ``_fj_value``: ``give`` of each text's evidence under model ``which``; any number of units, nothing is broadcast."""
+    cols, at = docs.columns, docs.columns.index(text)
+    held = StructType([StructField(f.name, BinaryType() if j == at else f.dataType) for j, f in enumerate(docs.schema.fields)] + [StructField("_fj_block", LongType())])
+
+    def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        block, chars = TaskContext.get().partitionId() << 33, 0
+        for b in batches:
+            blocks = []
+            for n in (len(t or "") for t in b.column(at).to_pylist()):
+                if chars and chars + n > BLOCK:
+                    block, chars = block + 1, 0
+                chars += n
+                blocks.append(block)
+            body = [packed(c) if j == at else c for j, c in enumerate(b.columns)]
+            yield pa.RecordBatch.from_arrays([*body, pa.array(blocks, pa.int64())], names=held.names)
+
+    blocks = cut(docs.mapInArrow(deal, held), "toxic-blocks")
+
+    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        block, of = None, set()
+
+        def flush():
+            rows = sorted(of)
+            of.clear()
+            for i in range(0, len(rows), 50_000):
+                kinds, names = zip(*rows[i : i + 50_000], strict=True)
+                yield pa.RecordBatch.from_arrays([pa.array([block] * len(kinds), pa.int64()), pa.array(kinds, pa.string()), pa.array(names, pa.string())], names=["_fj_block", "kind", "unit"])
+
+        for b in batches:
+            for z, k in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+                if k != block:
+                    yield from flush()
+                    block = k
+                words = units(zlib.decompress(z).decode()) if z else []
+                of.update((PAIR, f"{u} {w}") for u, w in zip(["", *words[:-1]], words, strict=bool(words)))
+                of.update((WORD, w) for w in {"", *words})
+                of.update((FRONT, w[:LEAD]) for w in set(words))
+        yield from flush()
+
+    asked = blocks.select(F.col(f"`{text}`"), "_fj_block").mapInArrow(ask, "_fj_block long, kind string, unit string")
+    answers = asked.join(model.known(which).hint("merge"), ["kind", "unit"])
+    unseen = model.unseen(which)
+    out = StructType([*docs.schema.fields, StructField("_fj_value", give("type"))])
+
+    def meet(left: pa.Table, right: pa.Table) -> pa.Table:
+        got = [right.column(c).to_pylist() for c in ("kind", "unit", "o", "t", "no", "nt", "lo", "lt")]
+        known = dict(zip(zip(*got[:2], strict=True), zip(*got[2:], strict=True), strict=True))
+        memo: dict[tuple[str, str], tuple[float, float]] = {}
+        texts = [None if z is None else zlib.decompress(z).decode() for z in left.column(at).to_pylist()]
+        values = [give([e for r in word_ratios(units(t or ""), known, unseen, memo) for e in evidence(r)]) for t in texts]
+        body = [pa.array(texts, pa.string()) if j == at else left.column(j) for j in range(len(cols))]
+        return pa.Table.from_arrays([*body, pa.array(values, pa.list_(pa.float64()) if values and isinstance(values[0], list) else pa.float64())], names=out.names)
+
+    return blocks.groupBy("_fj_block").cogroup(answers.groupBy("_fj_block")).applyInArrow(meet, out)
 
 
 class Curve:
@@ -176,94 +266,60 @@ def half_of(doc_id: int) -> int:
 
 
 class Judge:
-    """Everything that scoring needs: the full model and the curve."""
+    """Everything that scoring needs: the tables of the models and the curve."""
 
-    def __init__(self, model: Model, curve: Curve | None):
+    def __init__(self, model: Model | None, curve: Curve | None):
         self.model, self.curve = model, curve
 
-    def score(self, text: str | None) -> float:
-        return self.curve.score(self.model.evidence(text or "")) if self.curve else 0.0
-
 
 def train(docs: DataFrame, labels: DataFrame, use: Column | None = None, text: str = "text", id_col: str = "doc_id", label: str = "toxic") -> Judge:
     """Fit on the labelled documents for whose row ``use`` holds (default: all of them)."""
-    spark = docs.sparkSession
-    ship(spark)
+    ship(docs.sparkSession)
     marks = labels.where(F.col(id_col).isNotNull() & F.col(label).isNotNull()).groupBy(F.col(id_col).cast("long").alias("_fj_id")).agg(F.max((F.col(label) > 0).cast("int")).alias("_fj_toxic"))
-    own = docs.select(F.col(id_col).cast("long").alias("_fj_id"), F.col(text).cast("string").alias("_fj_text"))
-    if use is not None:
-        own = docs.where(use).select(F.col(id_col).cast("long").alias("_fj_id"), F.col(text).cast("string").alias("_fj_text"))
-    rows = own.where("_fj_id IS NOT NULL AND _fj_text IS NOT NULL").join(marks, "_fj_id").select("_fj_id", "_fj_text", "_fj_toxic")
+    own = (docs if use is None else docs.where(use)).select(F.col(id_col).cast("long").alias("_fj_id"), F.col(text).cast("string").alias("_fj_text"))
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            z = pa.array([zlib.compress(t.as_py().encode(), 1) for t in b.column(1)], pa.binary())
-            yield pa.RecordBatch.from_arrays([b.column(0), z, b.column(2)], names=["_fj_id", "_fj_z", "_fj_toxic"])
-
-    # The training texts once, compressed: every later pass reads this table.
-    rows = cut(rows.mapInArrow(pack, "_fj_id long, _fj_z binary, _fj_toxic int"), "toxic-train")
-
-    def counted(add) -> DataFrame:
-        def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            counts = Counts()
-            for b in batches:
-                for i, z, y in zip(*(b.column(j) for j in range(3)), strict=True):
-                    add(counts, zlib.decompress(z.as_py()).decode(), y.as_py(), half_of(i.as_py()))
-                    if len(counts.of) > 600_000:
-                        yield from counts.flush()
-            yield from counts.flush()
-
-        sums = rows.mapInArrow(work, COUNT_SCHEMA).groupBy("kind", "unit").agg(*[F.sum(c).alias(c) for c in COUNT_NAMES[2:7]], F.bit_or("contexts").alias("contexts"))
-        return cut(sums.where(F.col("docs") >= LEAST), "toxic-counts")
-
-    kept = counted(lambda c, t, y, h: c.add(t, y, h))
-    totals = kept.agg(F.sum(F.when(F.col("kind") == WORD, F.col("o0") + F.col("o1"))), F.sum(F.when(F.col("kind") == WORD, F.col("t0") + F.col("t1")))).first()
-    ordinary, toxic = (float(x or 0) for x in totals)
-    if not ordinary or not toxic:
-        return Judge(Model([]), None)
-    # Evidence of a unit: how far its toxic count is from its share, in counts.
-    lift = F.abs(F.log((F.col("t0") + F.col("t1") + 0.5) / ((F.col("o0") + F.col("o1") + 0.5) * F.lit(toxic / ordinary))))
-    evidence = lift * F.sqrt(F.col("t0") + F.col("t1") + 1.0)
-
-    def held(counts: DataFrame, most: int) -> list[tuple]:
-        top = counts.orderBy(F.desc(evidence), "kind", "unit").limit(most).drop("docs").collect()
-        return [(r["kind"], r["unit"], r["o0"], r["t0"], r["o1"], r["t1"], r["contexts"]) for r in top]
-
-    def model(of: list[tuple], *halves: int) -> Model:
-        return Model([(r[0], r[1], sum(r[2 + 2 * h] for h in halves), sum(r[3 + 2 * h] for h in halves), r[6]) for r in of])
-
-    single = held(kept, UNITS)
-    strong = frozenset(w for w, r in model(single, 0, 1).word.items() if r >= STRONG)
-    every = single + held(counted(lambda c, t, y, h: c.add_pairs(t, y, h, strong)), UNITS // 4)
-    both = model(every, 0, 1)
-    shared = spark.sparkContext.broadcast([model(every, 1), model(every, 0)])
-
-    def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        models = shared.value
+            yield pa.RecordBatch.from_arrays([b.column(0), packed(b.column(1))], names=["_fj_id", "_fj_z"])
+
+    # Packed before they move; the training texts are written once and every later pass reads that table.
+    own = own.where("_fj_id IS NOT NULL AND _fj_text IS NOT NULL").mapInArrow(pack, "_fj_id long, _fj_z binary")
+    rows = cut(own.join(marks.hint("merge"), "_fj_id").select("_fj_id", "_fj_z", "_fj_toxic"), "toxic-train")
+    pairs = cut(pair_counts(rows), "toxic-pairs")
+    seen = pairs.agg(F.sum(F.col("o0") + F.col("o1")), F.sum(F.col("t0") + F.col("t1"))).first()
+    if not seen[0] or not seen[1]:
+        return Judge(None, None)
+    model = interpolated(pairs)
+
+    def unpack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            found = [models[half_of(i.as_py())].evidence(zlib.decompress(z.as_py()).decode()) for i, z in zip(b.column(0), b.column(1), strict=True)]
-            yield pa.RecordBatch.from_arrays([b.column(2), pa.array(found, pa.list_(pa.float64()))], names=["y", "e"])
+            texts = pa.array([zlib.decompress(z).decode() for z in b.column(1).to_pylist()], pa.string())
+            yield pa.RecordBatch.from_arrays([b.column(2), texts, pa.array([half_of(i) for i in b.column(0).to_pylist()], pa.int32())], names=["y", "t", "h"])
 
     few = rows.select("_fj_id").orderBy(F.xxhash64("_fj_id"), "_fj_id").limit(FIT).distinct()
-    fit = rows.join(F.broadcast(few), "_fj_id", "left_semi").mapInArrow(look, "y int, e array<double>").collect()
-    shared.unpersist()
-    y = np.array([r["y"] for r in fit], dtype=float)
+    fit = cut(rows.join(F.broadcast(few), "_fj_id", "left_semi").select("_fj_id", "_fj_z", "_fj_toxic").mapInArrow(unpack, "y int, t string, h int"), "toxic-fit")
+    found = [r for h in (0, 1) for r in with_evidence(fit.where(F.col("h") == h), model, h, "t", as_list).select("y", "_fj_value").collect()]
+    y = np.array([r["y"] for r in found], dtype=float)
     if not 0 < y.sum() < len(y):
-        return Judge(both, None)
-    return Judge(both, Curve(np.array([r["e"] for r in fit]), y))
+        return Judge(model, None)
+    return Judge(model, Curve(np.array([r["_fj_value"] for r in found]), y))
+
+
+def as_list(e):
+    return ArrayType(DoubleType()) if e == "type" else e
 
 
 def score_column(docs: DataFrame, judge: Judge, text: str = "text") -> DataFrame:
-    """``docs`` and ``_fj_score``: one pass over the texts, nothing is shuffled."""
+    """``docs`` and ``_fj_score``."""
     ship(docs.sparkSession)
-    shared = docs.sparkSession.sparkContext.broadcast(judge)
+    curve = judge.curve
+    if curve is None:
+        return docs.withColumn("_fj_score", F.lit(0.0))
 
-    @F.pandas_udf("double")
-    def score(texts):
-        j = shared.value
-        return texts.map(j.score)
+    def score(e):
+        return DoubleType() if e == "type" else curve.score(e)
 
-    return docs.withColumn("_fj_score", score(F.col(text)))
+    return with_evidence(docs, judge.model, BOTH, text, score).withColumnRenamed("_fj_value", "_fj_score")
 
 
 def held_out(id_col: str = "doc_id") -> Column:

@@ -190,6 +190,29 @@ def test_toxicity_on_held_out_rows(spark, tmp_path):
     assert tally[True, 1] >= 0.95 * (tally[True, 0] + tally[True, 1]) and tally[False, 1] <= 0.01 * tally[False, 0]
 
 
+def _phrases(spark):
+    """Ordinary words everywhere; ``red fox`` side by side in toxic texts only, so no single word tells."""
+    random.seed(8)
+    rows, labels = [], []
+    for i in range(600):
+        w = [f"w{random.randrange(12)}" for _ in range(40)]
+        y = int(i % 4 == 0)
+        for _ in range(3):
+            k = random.randrange(len(w))
+            w[k:k] = ["red", "fox"] if y else ["fox", "w1", "red", "w2"]
+        rows.append((i, " ".join(w)))
+        labels.append((i, y))
+    return spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame(labels, "doc_id long, toxic int")
+
+
+def test_toxicity_of_a_pair_of_ordinary_words(spark):
+    docs, labels = _phrases(spark)
+    judge = toxicity.train(docs, labels, ~toxicity.held_out())
+    got = toxicity.score_column(docs.where(toxicity.held_out()), judge).collect()
+    tally = Counter((r["doc_id"] % 4 == 0, r["_fj_score"] >= 0.7) for r in got)
+    assert tally[True, True] >= 0.95 * (tally[True, True] + tally[True, False]) and not tally[False, True]
+
+
 def test_toxicity_without_labels(spark):
     labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     judge = toxicity.train(helpers.table(spark), labels)
