@@ -213,6 +213,24 @@ def test_toxicity_of_a_pair_of_ordinary_words(spark):
     assert tally[True, True] >= 0.95 * (tally[True, True] + tally[True, False]) and not tally[False, True]
 
 
+def _counted(spark, texts):
+    """Models of (text, toxic) rows."""
+    toxicity.ship(spark)
+    rows = [(i, bytearray(zlib.compress(t.encode())), y) for i, (t, y) in enumerate(texts)]
+    return toxicity.interpolated(toxicity.pair_counts(spark.createDataFrame(rows, "_fj_id long, _fj_z binary, _fj_toxic int")))
+
+
+def test_toxicity_tables_hold_every_unit(spark):
+    random.seed(9)
+    texts = [(" ".join(f"{random.choice('abc')}{random.randrange(10_000)}word{i % 3}" for _ in range(60)), i % 2) for i in range(40)]
+    words = [t.split() for t, _ in texts]
+    want = {("w", w) for t in words for w in ["", *t]} | {("f", w[:6]) for t in words for w in t}
+    want |= {("p", f"{u} {w}") for t in words for u, w in zip(["", *t[:-1]], t, strict=True)}
+    for m in (0, 1, 2):
+        got = [(r["kind"], r["unit"]) for r in _counted(spark, texts).known(m).select("kind", "unit").collect()]
+        assert len(got) == len(want) and set(got) == want
+
+
 def test_toxicity_without_labels(spark):
     labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     judge = toxicity.train(helpers.table(spark), labels)
