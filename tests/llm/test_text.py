@@ -231,6 +231,17 @@ def test_toxicity_tables_hold_every_unit(spark):
         assert len(got) == len(want) and set(got) == want
 
 
+def test_toxicity_of_a_word_in_one_training_text(spark):
+    texts = [("a b c d", 0)] * 30 + [("a b c d", 1)] * 5 + [("a zorgle b", 1)]
+    known = {(r["kind"], r["unit"]): r for r in _counted(spark, texts).known(2).collect()}
+    assert (known["p", "a zorgle"]["o"], known["p", "a zorgle"]["t"]) == (0, 1)
+    # All counts stay in the totals: 23 toxic words, 5 kinds; 120 ordinary words, 4 kinds.
+    front = [0.75 * 4 / 120 * 1 / 6, 0.25 / 23 + 0.75 * 5 / 23 * 1 / 6]
+    share = [0.75 * 4 / 120 * front[0], 0.25 / 23 + 0.75 * 5 / 23 * front[1]]
+    got = known["w", "zorgle"]
+    assert abs(got["o"] - share[0]) < 1e-12 and abs(got["t"] - share[1]) < 1e-12 and got["t"] > 10 * got["o"]
+
+
 def test_toxicity_without_labels(spark):
     labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     judge = toxicity.train(helpers.table(spark), labels)
