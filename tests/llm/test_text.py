@@ -242,6 +242,27 @@ def test_toxicity_of_a_word_in_one_training_text(spark):
     assert abs(got["o"] - share[0]) < 1e-12 and abs(got["t"] - share[1]) < 1e-12 and got["t"] > 10 * got["o"]
 
 
+def test_toxicity_continuation_counts_are_exact(spark):
+    texts = [(f"p{i} sharedone", i % 2) for i in range(300)] + [(f"p{i} sharedtwo", i % 2) for i in range(100)] + [("q sharedtwo", i % 2) for i in range(200)]
+    known = {(r["kind"], r["unit"]): r for r in _counted(spark, texts).known(2).collect()}
+    one, two = known["w", "sharedone"], known["w", "sharedtwo"]
+    # Equal counts: 150 of each class, so the shares differ by 300 against 101 distinct predecessors alone.
+    n = 600
+    follows, inside = {"shared": 301}, 401
+    every = 301 + 301  # (predecessor, leading letters): shared after 301 words, each of 301 words at a start
+    front = (300 - 0.75) / n + 0.75 * _kinds(texts, 6) / n * follows["shared"] / every
+    for got, contexts in ((one, 300), (two, 101)):
+        want = (150 - 0.75) / n + 0.75 * _kinds(texts, 99) / n * front * contexts / inside
+        assert abs(got["o"] - want) < 1e-12 and abs(got["t"] - want) < 1e-12
+    # A pair is taken out of its predecessor's count.
+    q = known["w", "q"]
+    assert (known["p", "q sharedtwo"]["o"], q["no"], q["nt"], q["lo"]) == (100, 100, 100, 0.75 / 100)
+
+
+def _kinds(texts, lead):
+    return len({w[:lead] for t, y in texts if not y for w in t.split()})
+
+
 def test_toxicity_without_labels(spark):
     labels = spark.createDataFrame([], "doc_id long, quality int, toxic int")
     judge = toxicity.train(helpers.table(spark), labels)
