@@ -20,7 +20,7 @@ There are as many bands as make a pair at the threshold share none with probabil
 (22 at 0.85, 35 at 0.8).
 
 Defined results: null and empty texts have an empty set and link with nothing; rows of one id are one document;
-null ids take no part (component null, kept); empty tables give empty results; other columns are ignored.
+rows with a null id get the size of their own text's set and link with nothing (component null, kept); empty tables give empty results; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -364,5 +364,5 @@ def miss_probability(similarity: float, bands: int) -> float:
 def op3_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     found = near_duplicates(docs).select(F.col("_fj_id").alias("doc_id"), F.col("_fj_n").alias("n_shingles"), F.col("_fj_component").alias("component_id"), (F.col("_fj_id") == F.col("_fj_component")).alias("kept"))
-    bare = docs.where("doc_id IS NULL").select(F.col("doc_id").cast("long"), F.lit(0).cast("long").alias("n_shingles"), F.lit(None).cast("long").alias("component_id"), F.lit(True).alias("kept"))
+    bare = signatures(docs.where("doc_id IS NULL"), "text", "doc_id", WIDTH, bands_for(THRESHOLD)).select(F.col("_fj_id").alias("doc_id"), F.col("_fj_n").alias("n_shingles"), F.lit(None).cast("long").alias("component_id"), F.lit(True).alias("kept"))
     return found.unionByName(bare)

@@ -67,6 +67,14 @@ def test_near_dedup_query_and_empty(spark, sf):
     assert neardup.near_duplicates(helpers.empty(spark)).count() == 0
 
 
+def test_near_dedup_counts_shingles_of_rows_without_id(spark, tmp_path):
+    rows = [(None, "a b c d e f g"), (None, "a b c d e f g"), (None, "short"), (None, None), (1, "a b c d e f g")]
+    sf = helpers.write(spark.createDataFrame(rows, "doc_id long, text string"), spark.createDataFrame([], "doc_id long, toxic int"), tmp_path)
+    got = registry.QUERIES["op3_near_dedup"](spark, sf).collect()
+    assert sorted(r["n_shingles"] for r in got if r["doc_id"] is None) == [0, 1, 3, 3]
+    assert all(r["component_id"] is None and r["kept"] for r in got if r["doc_id"] is None)
+
+
 def test_posterior_table():
     few = neardup.min_agreements(0.85)
     assert few == sorted(few) and few[-1] <= 128 * (1 + 3 * 0.85) / 4
