@@ -1,52 +1,59 @@
 """Toxicity by class-conditional Kneser-Ney models.
 
-Two models, toxic and ordinary, score each word; the document's evidence is the difference of the
-length-normalised log-likelihoods. Counts come from every labelled training document, of every word, pair of neighbours and
-leading letters, however rare; nothing is capped. The back-off chain of a word is: word after its predecessor (out of
-that predecessor's count), word, leading letters, shared continuation count (how many distinct words it follows, both
-classes pooled, counted exactly). Absolute discounting moves the discounted mass of each level to the next, where a word takes
-the part of its leading letters that its continuation count has among theirs. A context counts once however often a copied
-passage repeats it.
-
-Pair counts are summed with partial aggregation and written as a table; words, predecessors and leading letters
-follow from it. Texts go through in blocks of about ``BLOCK`` characters: a block's distinct units are joined to these
-tables, and what is found meets the block's texts again.
-
-A logistic curve over the evidence of the whole chain and of the chain from the word down (each overall, of the strongest stretch of ``STRETCH`` words, of single strong words) gives scores from 0 to 1.
-It is fitted on at most ``FIT`` training documents, smallest hashes of id first (a documented bound), each scored by models
-that have not counted its own half of the training documents.
+A toxic and an ordinary model score each text; its evidence are differences of their log-likelihoods. Both count the same
+labelled sample and share what they back off to:
+
+- word model: P(w | class) discounts in how many distinct contexts (predecessors) the class has the word, and gives the discounted
+  mass to the class's leading letters of ``w`` (their contexts, discounted again) and from there to the
+  shared continuation counts, both classes pooled;
+- pair model: P(w | predecessor u, class) discounts the class's count of the pair, over its count of ``u``, and gives
+  the rest to the shared pair distribution of ``u``, which backs off to the shared continuation counts. ``STRENGTH`` counts
+  as seen in each context, so a context seen once proves little.
+
+Counts of the larger class are scaled to the smaller one's total before they are discounted, so classes of unlike size
+leave alike mass to what they have not seen. Every unit of the sample is kept, however rare.
+
+A toxic text need not be toxic throughout. Beside the plain length-normalised difference of each model, the ratio of a
+mixture counts, in which each word comes from the toxic model with probability ``RATE`` and else from the ordinary one
+(normalised by length; for words also by its root). A logistic curve calibrates these differences, each text of
+the sample scored by models that have not counted its own half of the sample; weights restore the classes' shares of all labels.
+
+The sample: at most ``rows`` labelled rows of each class, and at most ``size`` bytes of their text, smallest hashes of the
+id first. These are the only bounds. Counting and the models' tables are DataFrame aggregations; the driver receives
+hashes and ratios (about 12 bytes a distinct pair of the sample) and broadcasts them, so both are bounded by ``size``.
+Texts are scored where they lie, in one pass, without a shuffle.
 
 Defined results: null and empty texts score the curve at no evidence; without labels of both classes all score 0;
-repeated rows score alike; empty tables give empty results; a document with several labels takes the largest; other columns pass.
+repeated rows score alike and count once in the sample; empty tables give empty results; a document with several
+labels takes the largest; other columns pass.
 """
 
 from __future__ import annotations
 
-import math
+import uuid
 import zlib
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
-from pyspark import TaskContext
+import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.types import ArrayType, BinaryType, DoubleType, LongType, StructField, StructType
 
 from fragjoin.llm.common import cut, ship, table
 
-FIT, STRETCH, LEAD, DISCOUNT, CUT = 12_000, 24, 6, 0.75, 0.7
-#: Log ratio from which a word counts as strong evidence.
-STRONG = 1.2
-#: Characters of text in a block, and pairs a task holds before it hands them on; results do not depend on either.
-BLOCK, HELD = 4 << 20, 600_000
-STRIP = ".,;:!?\"'()[]{}<>#*|_-~`+=/\\"
-WORD, FRONT, PAIR = "w", "f", "p"
-COUNTS = ["o0", "t0", "o1", "t1"]
-#: Models: 0 and 1 have not counted that half of the training documents, 2 counts all; each ordinary and toxic.
+#: The sample's bounds: labelled rows of a class, bytes of their text.
+ROWS, SIZE = 6_000, 48 << 20
+LEAD, DISCOUNT, STRENGTH, RATE, CUT = 6, 0.75, 20.0, 0.005, 0.7
+STRIP = ".,;:!?\"'()[]{}<>#*|_-~`+=/\\$%&@^"
+#: Words a worker scores at once (and the rest of one text); results do not depend on it.
+CHUNK = 1_000_000
+#: Models: 0 and 1 have not counted that half of the sample, 2 counts all.
 BOTH = 2
-SIDES = [f"{m}{c}" for m in range(3) for c in "ot"]
-X = {"0o": "o1", "0t": "t1", "1o": "o0", "1t": "t0", "2o": "o0 + o1", "2t": "t0 + t1"}
+COUNTED = {0: ("o1", "t1"), 1: ("o0", "t0"), BOTH: ("(o0 + o1)", "(t0 + t1)")}
+EVIDENCE = ("word_mean", "word_mixture", "word_mixture_root", "pair_mean", "pair_mixture")
+START = np.uint64(0x9E3779B97F4A7C15)
 
 
 def units(text: str) -> list[str]:
@@ -54,272 +61,301 @@ def units(text: str) -> list[str]:
     return [w for w in (x.strip(STRIP) for x in text.lower().split()) if w]
 
 
+def hashed(word: str) -> int:
+    return xxhash.xxh64_intdigest(word) or 1
+
+
+def pair_hash(u: np.ndarray, w: np.ndarray) -> np.ndarray:
+    """One 64-bit hash of each pair of hashes."""
+    x = (u * np.uint64(0xD6E8FEB86659FD93)) ^ w
+    x ^= x >> np.uint64(32)
+    x *= np.uint64(0xC2B2AE3D27D4EB4F)
+    return x ^ (x >> np.uint64(29))
+
+
+def half_of(doc_id: int) -> int:
+    return zlib.crc32(f"h{doc_id}".encode()) & 1
+
+
+PAIRS = "p long, u long, w long, f long, o0 long, t0 long, o1 long, t1 long"
+
+
 def pair_counts(rows: DataFrame) -> DataFrame:
-    """(unit, o0, t0, o1, t1): how often a word follows another (empty at a text's start) in ordinary and toxic texts of each half."""
+    """Hashes (pair, predecessor, word, leading letters) and how often each half's ordinary and toxic texts have the pair.
 
-    def flush(of: dict[tuple[str, str], list[int]]) -> Iterator[pa.RecordBatch]:
-        rows = sorted((f"{u} {w}", *v) for (u, w), v in of.items())
-        of.clear()
-        for i in range(0, len(rows), 50_000):
-            cols = zip(*rows[i : i + 50_000], strict=True)
-            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64() if j else pa.string()) for j, c in enumerate(cols)], names=["unit", *COUNTS])
+    ``rows``: (half, toxic, text). A text's start is a predecessor of its own.
+    """
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        of: dict[tuple[str, str], list[int]] = {}
         for b in batches:
-            for i, z, y in zip(*(b.column(j) for j in range(3)), strict=True):
-                at = 2 * half_of(i.as_py()) + y.as_py()
-                words = units(zlib.decompress(z.as_py()).decode())
-                for key in zip(["", *words[:-1]], words, strict=bool(words)):
-                    row = of.get(key)
-                    if row is None:
-                        row = of[key] = [0, 0, 0, 0]
-                    row[at] += 1
-                if len(of) > HELD:
-                    yield from flush(of)
-        yield from flush(of)
-
-    counted = rows.select("_fj_id", "_fj_z", "_fj_toxic").mapInArrow(work, "unit string, o0 long, t0 long, o1 long, t1 long")
-    return counted.groupBy("unit").agg(*[F.sum(c).alias(c) for c in COUNTS])
-
-
-class Model:
-    """Tables of what is known of every unit: pairs their counts, words and leading letters their shares, predecessors what they leave."""
-
-    def __init__(self, pairs: DataFrame, words: DataFrame, fronts: DataFrame, left: dict[str, float]):
-        self.pairs, self.words, self.fronts, self.left = pairs, words, fronts, left
-
-    def unseen(self, m: int) -> tuple[float, ...]:
-        """What stands for a word of which not even the leading letters are known, and for an unknown predecessor."""
-        return (self.left[f"x{m}o"], self.left[f"x{m}t"], 0.0, 0.0, 1.0, 1.0)
-
-    def known(self, m: int) -> DataFrame:
-        """(kind, unit, o, t, no, nt, lo, lt) under model ``m``: shares o, t (counts for pairs); a predecessor's counts n and mass left l."""
-        none = [F.lit(None).cast("double").alias(c) for c in ("no", "nt", "lo", "lt")]
-        count = [F.expr(X[f"{m}{c}"]).cast("double").alias(c) for c in "ot"]
-        share = [F.col(f"p{m}{c}").alias(c) for c in "ot"]
-        after = [F.col(f"{a}{m}{c}").cast("double").alias(f"{a}{c}") for a in "nl" for c in "ot"]
-        found = self.pairs.select(F.lit(PAIR).alias("kind"), "unit", *count, *none)
-        found = found.unionByName(self.words.select(F.lit(WORD).alias("kind"), "unit", *share, *after))
-        # Leading letters stand for words not counted, to which the word level leaves its discounted mass.
-        share = [(F.col(f"p{m}{c}") * F.lit(self.left[f"w{m}{c}"])).alias(c) for c in "ot"]
-        return found.unionByName(self.fronts.select(F.lit(FRONT).alias("kind"), "unit", *share, *none))
-
-
-def interpolated(pairs: DataFrame) -> Model:
-    """Words, predecessors and leading letters from the pair counts; totals are taken over all counts."""
-    wide = pairs.select(F.substring_index("unit", " ", 1).alias("u"), F.substring_index("unit", " ", -1).alias("w"), *[F.expr(e).alias(f"x{k}") for k, e in X.items()])
-    sums = [F.sum(f"x{k}").alias(f"x{k}") for k in SIDES]
-    front = F.substring("w", 1, LEAD).alias("f")
-    words = cut(wide.groupBy("w").agg(*sums, F.count("*").alias("contexts")).select("*", front), "toxic-words")
-    follows = wide.select("u", front).distinct().groupBy("f").agg(F.count("*").alias("follows"))
-    fronts = cut(words.groupBy("f").agg(*sums, F.sum("contexts").alias("inside")).join(follows, "f"), "toxic-fronts")
-
-    def size(of: DataFrame) -> dict[str, int]:
-        return of.agg(*sums, *[F.sum((F.col(f"x{k}") > 0).cast("long")).alias(f"k{k}") for k in SIDES]).first().asDict()
-
-    def mass(n: dict[str, int], k: str) -> float:
-        return DISCOUNT * n[f"k{k}"] / n[f"x{k}"] if n[f"x{k}"] else 1.0
-
-    def level(n: dict[str, int], k: str, below: Column) -> Column:
-        """Share of a unit in all counts, interpolated with ``below`` by the discounted mass."""
-        return F.greatest(F.col(f"x{k}") - DISCOUNT, F.lit(0.0)) / F.lit(float(n[f"x{k}"] or 1)) + F.lit(mass(n, k)) * below
-
-    n, all_follows = size(fronts), fronts.agg(F.sum("follows")).first()[0]
-    fronts = fronts.select("f", "inside", *[level(n, k, F.col("follows") / F.lit(float(all_follows or 1))).alias(f"p{k}") for k in SIDES])
-    left = {f"x{k}": mass(n, k) for k in SIDES}
-    n = size(words)
-    left = {f"w{k}": mass(n, k) for k in SIDES} | {k: v * mass(n, k[1:]) for k, v in left.items()}
-    below = fronts.select("f", "inside", *[F.col(f"p{k}").alias(f"f{k}") for k in SIDES]).hint("merge")
-    words = words.join(below, "f").select(F.col("w").alias("unit"), *[level(n, k, F.col(f"f{k}") * F.col("contexts") / F.col("inside")).alias(f"p{k}") for k in SIDES])
-    before = wide.groupBy(F.col("u").alias("unit")).agg(*[F.sum(f"x{k}").alias(f"n{k}") for k in SIDES], *[F.sum((F.col(f"x{k}") > 0).cast("long")).alias(f"k{k}") for k in SIDES])
-    leaves = [F.when(F.col(f"n{k}") > 0, DISCOUNT * F.col(f"k{k}") / F.col(f"n{k}")).otherwise(1.0).alias(f"l{k}") for k in SIDES]
-    before = before.select("unit", *[f"n{k}" for k in SIDES], *leaves)
-    words = cut(words.join(before.hint("merge"), "unit", "full"), "toxic-shares")
-    return Model(pairs, words, fronts.withColumnRenamed("f", "unit"), left)
-
-
-Known = dict[tuple[str, str], tuple]
-
-
-def word_ratios(words: list[str], known: Known, unseen: tuple[float, ...], memo: dict[tuple[str, str], tuple[float, float]]) -> np.ndarray:
-    """Log ratios (toxic against ordinary) of each word after its predecessor and of the word alone; ``memo`` keeps those of the pairs met."""
-
-    def ratio(u: str, w: str) -> tuple[float, float]:
-        below = known.get((WORD, w))
-        if below is None or below[0] is None:
-            below = known.get((FRONT, w[:LEAD]), unseen)
-        count, before = known.get((PAIR, f"{u} {w}"), (0.0, 0.0)), known.get((WORD, u))
-        if before is None or before[4] is None:
-            before = unseen
-        o, t = (max(count[c] - DISCOUNT, 0.0) / max(before[2 + c], 1.0) + before[4 + c] * below[c] for c in (0, 1))
-        return math.log(t / o), math.log(below[1] / below[0])
-
-    out = []
-    for key in zip(["", *words[:-1]], words, strict=bool(words)):
-        r = memo.get(key)
-        if r is None:
-            r = memo[key] = ratio(*key)
-        out.append(r)
-    return np.array(out, dtype=float).reshape(-1, 2).T
-
-
-def evidence(r: np.ndarray) -> list[float]:
-    """Normalised log-likelihood difference of the whole text and of its strongest stretch, how much
-    lies in strong words, and the second and third largest ratio (one odd word alone proves little)."""
-    if not len(r):
-        return [0.0] * 6
-    sums = np.concatenate([[0.0], np.cumsum(r)])
-    stretch = min(STRETCH, len(r))
-    best = (sums[stretch:] - sums[:-stretch]).max() / STRETCH
-    strong = np.clip(r - STRONG, 0, None).sum()
-    second, third = np.concatenate([np.sort(r)[::-1][1:3], np.zeros(2)])[:2]
-    return [float(r.mean()), float(best), math.log1p(strong), strong / len(r), float(second), float(third)]
-
-
-def packed(text: pa.Array) -> pa.Array:
-    return pa.array([None if t is None else zlib.compress(t.encode(), 1) for t in text.to_pylist()], pa.binary())
-
-
-def with_evidence(docs: DataFrame, model: Model, which: int, text: str, give) -> DataFrame:
-    """``docs`` and ``_fj_value``: ``give`` of each text's evidence under model ``which``; any number of units, nothing is broadcast."""
-    cols, at = docs.columns, docs.columns.index(text)
-    held = StructType([StructField(f.name, BinaryType() if j == at else f.dataType) for j, f in enumerate(docs.schema.fields)] + [StructField("_fj_block", LongType())])
-
-    def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        block, chars = TaskContext.get().partitionId() << 33, 0
-        for b in batches:
-            blocks = []
-            for n in (len(t or "") for t in b.column(at).to_pylist()):
-                if chars and chars + n > BLOCK:
-                    block, chars = block + 1, 0
-                chars += n
-                blocks.append(block)
-            body = [packed(c) if j == at else c for j, c in enumerate(b.columns)]
-            yield pa.RecordBatch.from_arrays([*body, pa.array(blocks, pa.int64())], names=held.names)
-
-    blocks = cut(docs.mapInArrow(deal, held), "toxic-blocks")
-
-    def ask(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        block, of = None, set()
-
-        def flush():
-            rows = sorted(of)
-            of.clear()
-            for i in range(0, len(rows), 50_000):
-                kinds, names = zip(*rows[i : i + 50_000], strict=True)
-                yield pa.RecordBatch.from_arrays([pa.array([block] * len(kinds), pa.int64()), pa.array(kinds, pa.string()), pa.array(names, pa.string())], names=["_fj_block", "kind", "unit"])
-
-        for b in batches:
-            for z, k in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
-                if k != block:
-                    yield from flush()
-                    block = k
-                words = units(zlib.decompress(z).decode()) if z else []
-                of.update((PAIR, f"{u} {w}") for u, w in zip(["", *words[:-1]], words, strict=bool(words)))
-                of.update((WORD, w) for w in {"", *words})
-                of.update((FRONT, w[:LEAD]) for w in set(words))
-        yield from flush()
-
-    asked = blocks.select(F.col(f"`{text}`"), "_fj_block").mapInArrow(ask, "_fj_block long, kind string, unit string")
-    answers = asked.join(model.known(which).hint("merge"), ["kind", "unit"])
-    unseen = model.unseen(which)
-    out = StructType([*docs.schema.fields, StructField("_fj_value", give("type"))])
-
-    def meet(left: pa.Table, right: pa.Table) -> pa.Table:
-        got = [right.column(c).to_pylist() for c in ("kind", "unit", "o", "t", "no", "nt", "lo", "lt")]
-        known = dict(zip(zip(*got[:2], strict=True), zip(*got[2:], strict=True), strict=True))
-        memo: dict[tuple[str, str], tuple[float, float]] = {}
-        texts = [None if z is None else zlib.decompress(z).decode() for z in left.column(at).to_pylist()]
-        values = [give([e for r in word_ratios(units(t or ""), known, unseen, memo) for e in evidence(r)]) for t in texts]
-        body = [pa.array(texts, pa.string()) if j == at else left.column(j) for j in range(len(cols))]
-        return pa.Table.from_arrays([*body, pa.array(values, pa.list_(pa.float64()) if values and isinstance(values[0], list) else pa.float64())], names=out.names)
-
-    return blocks.groupBy("_fj_block").cogroup(answers.groupBy("_fj_block")).applyInArrow(meet, out)
+            for half, toxic, text in zip(*(b.column(j).to_pylist() for j in range(3)), strict=True):
+                words = units(text)
+                if not words:
+                    continue
+                w = np.array([hashed(x) for x in words], dtype=np.uint64)
+                f = np.array([hashed(x[:LEAD]) for x in words], dtype=np.uint64)
+                u = np.concatenate([[START], w[:-1]])
+                p, first, n = np.unique(pair_hash(u, w), return_index=True, return_counts=True)
+                cols = [x.view(np.int64) for x in (p, u[first], w[first], f[first])]
+                cols += [n if j == 2 * half + toxic else np.zeros_like(n) for j in range(4)]
+                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["p", "u", "w", "f", "o0", "t0", "o1", "t1"])
+
+    counted = rows.mapInArrow(work, PAIRS)
+    sums = [F.sum(c).alias(c) for c in ("o0", "t0", "o1", "t1")]
+    return counted.groupBy("p").agg(*[F.first(c).alias(c) for c in ("u", "w", "f")], *sums)
+
+
+class Ratios:
+    """One model's log ratios (toxic against ordinary): sorted hashes and the ratio of each."""
+
+    def __init__(self, words, after, fronts, pairs, unseen: float):
+        self.words, self.after, self.fronts, self.pairs, self.unseen = words, after, fronts, pairs, unseen
+
+    @staticmethod
+    def look(held: tuple[np.ndarray, np.ndarray], keys: np.ndarray, otherwise: np.ndarray | float) -> np.ndarray:
+        names, values = held
+        if not len(names):
+            return np.broadcast_to(np.float32(otherwise), keys.shape) if np.isscalar(otherwise) else otherwise
+        at = np.minimum(np.searchsorted(names, keys), len(names) - 1)
+        return np.where(names[at] == keys, values[at], np.float32(otherwise) if np.isscalar(otherwise) else otherwise)
+
+
+def _held(df: DataFrame, key: str, values: list[str]) -> list[tuple[np.ndarray, np.ndarray]]:
+    """Sorted hashes with each column of ``values``; rows are bounded by the sample."""
+    got = df.select(key, *[F.col(v).cast("float").alias(v) for v in values]).toArrow()
+    names = got.column(0).to_numpy().view(np.uint64)
+    order = np.argsort(names)
+    names = names[order]
+    return [(names, got.column(1 + i).to_numpy()[order]) for i in range(len(values))]
+
+
+def models(pairs: DataFrame) -> dict[int, Ratios | None]:
+    """Log ratios of the three models (None where a class has no word)."""
+    wide = pairs.select("p", "u", "w", "f", *[F.expr(e).alias(f"{c}{m}") for m, x in COUNTED.items() for c, e in zip("ot", x, strict=True)])
+    every = [f"{c}{m}" for m in COUNTED for c in "ot"]
+    some = {m: f"((o{m} + t{m}) > 0)" for m in COUNTED}
+    kinds = wide.agg(*[F.expr(f"count_if({k} > 0)").alias(k) for k in every], *[F.expr(f"count_if({some[m]})").alias(f"s{m}") for m in COUNTED]).first()
+    live = [m for m in COUNTED if kinds[f"o{m}"] and kinds[f"t{m}"]]
+    if not live:
+        return dict.fromkeys(COUNTED)
+    #: Contexts of the smaller class; the factor that brings each class's counts to it.
+    total = {m: float(min(kinds[f"o{m}"], kinds[f"t{m}"])) for m in live}
+    scale = {f"{c}{m}": total[m] / kinds[f"{c}{m}"] for m in live for c in "ot"}
+    sides = [f"{c}{m}" for m in live for c in "ot"]
+
+    def kept(x: str, k: str) -> str:
+        return f"greatest({x} * {scale[k]!r}D - {DISCOUNT}D, 0D)"
+
+    def left(x: str, k: str) -> str:
+        return f"least({x} * {scale[k]!r}D, {DISCOUNT}D)"
+
+    contexts = [F.expr(f"count_if({k} > 0)").alias(f"n_{k}") for k in sides]
+    pooled = [F.expr(f"count_if({some[m]})").alias(f"s_{m}") for m in live]
+    words = cut(wide.groupBy("w").agg(F.first("f").alias("f"), *contexts, *pooled), "toxic-contexts")
+    sums = [F.sum(f"n_{k}").alias(f"n_{k}") for k in sides] + [F.sum(f"s_{m}").alias(f"s_{m}") for m in live]
+    fronts = words.groupBy("f").agg(*sums, *[F.expr(f"count_if(s_{m} > 0)").alias(f"words_{m}") for m in live])
+
+    def mass(of: DataFrame) -> dict[str, float]:
+        """Share of the class's contexts that discounting leaves to the level below."""
+        row = of.agg(*[F.expr(f"sum({left(f'n_{k}', k)})").alias(k) for k in sides]).first()
+        return {k: row[k] / total[int(k[1:])] for k in sides}
+
+    of_word, of_front = mass(words), mass(fronts)
+    letters = fronts.agg(*[F.expr(f"count_if(s_{m} > 0)").alias(str(m)) for m in live]).first()
+
+    def ratio(m: int, what: str) -> Column:
+        return F.expr(f"ln({what}_t{m} / {what}_o{m})").alias(f"r{m}")
+
+    # Leading letters: the class's contexts, then the shared ones (with one more for each kind and for the unknown).
+    shared = {m: f"(s_{m} + 1) / {float(kinds[f's{m}'] + letters[str(m)] + 1)!r}D" for m in live}
+    below = [F.expr(f"{kept(f'n_{k}', k)} / {total[int(k[1:])]!r}D + {of_front[k]!r}D * {shared[int(k[1:])]}").alias(f"b_{k}") for k in sides]
+    fronts = fronts.select("f", *[F.expr(f"s_{m} + words_{m} + 1").alias(f"fs_{m}") for m in live], *[F.expr(shared[m]).alias(f"fp_{m}") for m in live], *below)
+    # Words: the class's contexts, then its leading letters by the word's part of their shared contexts.
+    part = {m: f"(s_{m} + 1) / fs_{m}" for m in live}
+    chain = [F.expr(f"{kept(f'n_{k}', k)} / {total[int(k[1:])]!r}D + {of_word[k]!r}D * b_{k} * {part[int(k[1:])]}").alias(f"c_{k}") for k in sides]
+    words = words.join(fronts, "f").select("w", *chain, *[F.expr(f"fp_{m} * {part[m]}").alias(f"cont_{m}") for m in live])
+    words = cut(words, "toxic-words")
+    # Predecessors: how often they are seen, what their pairs leave, and the shared pairs.
+    seen = [F.expr(f"sum({k}) * {scale[k]!r}D + {STRENGTH}D").alias(f"all_{k}") for k in sides]
+    rest = [F.expr(f"sum({left(k, k)}) + {STRENGTH}D").alias(f"rest_{k}") for k in sides]
+    both = [F.expr(f"sum(o{m} + t{m})").alias(f"pool_{m}") for m in live] + [F.expr(f"count_if({some[m]})").alias(f"kinds_{m}") for m in live]
+    before = cut(wide.groupBy("u").agg(*seen, *rest, *both), "toxic-before")
+    shared_pair = {m: f"(greatest(o{m} + t{m} - {DISCOUNT}D, 0D) + {DISCOUNT}D * greatest(kinds_{m}, 1) * cont_{m}) / greatest(pool_{m}, 1)" for m in live}
+    pair = [F.expr(f"({kept(k, k)} + rest_{k} * {shared_pair[int(k[1:])]}) / all_{k}").alias(f"q_{k}") for k in sides]
+    follow = wide.join(words.select("w", *[f"cont_{m}" for m in live]), "w").join(before, "u").select("p", *pair)
+    names = [f"r{m}" for m in live]
+    held = [
+        _held(words.select("w", *[ratio(m, "c") for m in live]), "w", names),
+        _held(before.select("u", *[F.expr(f"ln(rest_t{m} / all_t{m}) - ln(rest_o{m} / all_o{m})").alias(f"r{m}") for m in live]), "u", names),
+        _held(fronts.select("f", *[F.expr(f"ln({of_word[f't{m}']!r}D * b_t{m} / ({of_word[f'o{m}']!r}D * b_o{m}))").alias(f"r{m}") for m in live]), "f", names),
+        _held(follow.select("p", *[ratio(m, "q") for m in live]), "p", names),
+    ]
+    out: dict[int, Ratios | None] = dict.fromkeys(COUNTED)
+    for i, m in enumerate(live):
+        none = np.log(of_word[f"t{m}"] * of_front[f"t{m}"] / (of_word[f"o{m}"] * of_front[f"o{m}"]))
+        out[m] = Ratios(*[h[i] for h in held], float(none))
+    return out
+
+
+class Reader:
+    """Turns texts into evidence under one model, in chunks of words."""
+
+    def __init__(self, ratios: Ratios):
+        self.ratios = ratios
+
+    def evidence(self, texts: list[str | None]) -> np.ndarray:
+        """One row of ``EVIDENCE`` a text."""
+        parts, words, sizes = [], [], []
+        for t in texts:
+            own = t.lower().split() if t else []
+            words += own
+            sizes.append(len(own))
+            if len(words) >= CHUNK:
+                parts.append(self._score(words, sizes))
+                words, sizes = [], []
+        parts.append(self._score(words, sizes))
+        return np.concatenate(parts)
+
+    def _score(self, words: list[str], sizes: list[int]) -> np.ndarray:
+        out = np.zeros((len(sizes), len(EVIDENCE)))
+        if not words:
+            return out
+        r, (at, kinds) = self.ratios, pd.factorize(np.array(words, dtype=object))
+        bare = [x.strip(STRIP) for x in kinds]
+        names = np.array([hashed(x) if x else 0 for x in bare], dtype=np.uint64)
+        fronts = np.array([hashed(x[:LEAD]) for x in bare], dtype=np.uint64)
+        of_word = r.look(r.words, names, r.look(r.fronts, fronts, r.unseen))
+        of_after = r.look(r.after, names, 0.0)
+        doc = np.repeat(np.arange(len(sizes)), sizes)
+        real = names[at] != 0
+        at, doc = at[real], doc[real]
+        if not len(at):
+            return out
+        w = names[at]
+        first = np.concatenate([[True], doc[1:] != doc[:-1]])
+        u, after = np.concatenate([[START], w[:-1]]), np.concatenate([[np.float32(0)], of_after[at[:-1]]])
+        u[first], after[first] = START, r.look(r.after, np.array([START]), 0.0)[0]
+        word = of_word[at].astype(float)
+        pair = r.look(r.pairs, pair_hash(u, w), after).astype(float)
+
+        def total(x: np.ndarray | None) -> np.ndarray:
+            return np.bincount(doc, weights=x, minlength=len(sizes))
+
+        n = np.maximum(total(None), 1)
+        mixed = [total(np.log1p(RATE * np.expm1(np.clip(x, -20, 20)))) for x in (word, pair)]
+        return np.stack([total(word) / n, mixed[0] / n, mixed[0] / np.sqrt(n), total(pair) / n, mixed[1] / n], axis=1)
 
 
 class Curve:
-    """Logistic regression on standardised evidence (Newton steps with a small ridge)."""
+    """Weighted logistic regression on standardised evidence (Newton steps with a small ridge)."""
 
-    def __init__(self, x: np.ndarray, y: np.ndarray):
+    def __init__(self, x: np.ndarray, y: np.ndarray, weight: np.ndarray):
         self.mean, self.scale = x.mean(0), x.std(0) + 1e-9
         z = self._design(x)
         w = np.zeros(z.shape[1])
-        for _ in range(60):
+        for _ in range(100):
             p = 1 / (1 + np.exp(-np.clip(z @ w, -35, 35)))
-            step = np.linalg.solve(z.T @ (z * (p * (1 - p))[:, None]) + 1e-2 * np.eye(len(w)), z.T @ (y - p) - 1e-2 * w)
-            w = w + step
+            step = np.linalg.solve(z.T @ (z * (weight * p * (1 - p))[:, None]) + 1e-2 * np.eye(len(w)), z.T @ (weight * (y - p)) - 1e-2 * w)
+            w = w + step * min(1.0, 4.0 / max(np.abs(step).max(), 1e-12))
             if np.abs(step).max() < 1e-8:
                 break
         self.w = w
 
     def _design(self, x: np.ndarray) -> np.ndarray:
-        z = np.clip((x - self.mean) / self.scale, -8, 8)
+        z = np.clip((x - self.mean) / self.scale, -12, 12)
         return np.concatenate([np.ones((len(z), 1)), z], axis=1)
 
-    def score(self, evidence: list[float]) -> float:
-        return float(1 / (1 + math.exp(-max(-35.0, min(35.0, float((self._design(np.array([evidence])) @ self.w)[0]))))))
+    def score(self, x: np.ndarray) -> np.ndarray:
+        return 1 / (1 + np.exp(-np.clip(self._design(x) @ self.w, -35, 35)))
 
 
-def half_of(doc_id: int) -> int:
-    return zlib.crc32(f"h{doc_id}".encode()) & 1
+class Judge:
+    """Everything that scoring needs: the model of all the sample and the curve."""
 
+    def __init__(self, ratios: Ratios | None, curve: Curve | None):
+        self.ratios, self.curve = ratios, curve
 
-class Judge:
-    """Everything that scoring needs: the tables of the models and the curve."""
 
-    def __init__(self, model: Model | None, curve: Curve | None):
-        self.model, self.curve = model, curve
+_READER: list = [None, None]
 
 
-def train(docs: DataFrame, labels: DataFrame, use: Column | None = None, text: str = "text", id_col: str = "doc_id", label: str = "toxic") -> Judge:
-    """Fit on the labelled documents for whose row ``use`` holds (default: all of them)."""
-    ship(docs.sparkSession)
-    marks = labels.where(F.col(id_col).isNotNull() & F.col(label).isNotNull()).groupBy(F.col(id_col).cast("long").alias("_fj_id")).agg(F.max((F.col(label) > 0).cast("int")).alias("_fj_toxic"))
-    own = (docs if use is None else docs.where(use)).select(F.col(id_col).cast("long").alias("_fj_id"), F.col(text).cast("string").alias("_fj_text"))
+def _reader(held, name: str, m: int) -> Reader:
+    """One reader of the broadcast model ``name`` for all batches of a Python worker."""
+    if _READER[0] != (name, m):
+        _READER[:] = (name, m), Reader(held.value[m])
+    return _READER[1]
 
-    def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            yield pa.RecordBatch.from_arrays([b.column(0), packed(b.column(1))], names=["_fj_id", "_fj_z"])
-
-    # Packed before they move; the training texts are written once and every later pass reads that table.
-    own = own.where("_fj_id IS NOT NULL AND _fj_text IS NOT NULL").mapInArrow(pack, "_fj_id long, _fj_z binary")
-    rows = cut(own.join(marks.hint("merge"), "_fj_id").select("_fj_id", "_fj_z", "_fj_toxic"), "toxic-train")
-    pairs = cut(pair_counts(rows), "toxic-pairs")
-    seen = pairs.agg(F.sum(F.col("o0") + F.col("o1")), F.sum(F.col("t0") + F.col("t1"))).first()
-    if not seen[0] or not seen[1]:
+
+def sample(docs: DataFrame, labels: DataFrame, text: str, id_col: str, label: str, rows: int, size: int) -> tuple[DataFrame, dict[int, int]]:
+    """(half, toxic, text) of the sample, and how many labelled rows each class has in all."""
+    marks = labels.where(F.col(id_col).isNotNull() & F.col(label).isNotNull())
+    marks = marks.groupBy(F.col(id_col).cast("long").alias("_fj_id")).agg(F.max((F.col(label) > 0).cast("int")).alias("_fj_toxic"))
+    own = docs.select(F.col(id_col).cast("long").alias("_fj_id"), F.col(text).cast("string").alias("_fj_text")).where("_fj_id IS NOT NULL AND _fj_text IS NOT NULL")
+    # Narrow rows decide; the texts of the chosen few are read after.
+    narrow = own.select("_fj_id", F.xxhash64("_fj_text").alias("_fj_hash"), F.octet_length("_fj_text").alias("_fj_size")).distinct()
+    known = cut(narrow.join(marks, "_fj_id"), "toxic-labelled")
+    shares = {r["_fj_toxic"]: r["n"] for r in known.groupBy("_fj_toxic").agg(F.count("*").alias("n")).collect()}
+    chosen = []
+    for y in (0, 1):
+        left = size
+        for r in known.where(F.col("_fj_toxic") == y).orderBy(F.xxhash64("_fj_id"), "_fj_id", "_fj_hash").limit(rows).collect():
+            if left < r["_fj_size"] and left < size:
+                break
+            left -= r["_fj_size"]
+            chosen.append((r["_fj_id"], r["_fj_hash"], half_of(r["_fj_id"]), y))
+    few = docs.sparkSession.createDataFrame(chosen, "_fj_id long, _fj_hash long, half int, toxic int")
+    hashes = own.withColumn("_fj_hash", F.xxhash64("_fj_text"))
+    found = hashes.join(F.broadcast(few), ["_fj_id", "_fj_hash"]).dropDuplicates(["_fj_id", "_fj_hash"])  # at most 2 x rows small rows
+    return found.select("half", "toxic", F.col("_fj_text").alias("text")), shares
+
+
+def train(docs: DataFrame, labels: DataFrame, use: Column | None = None, text: str = "text", id_col: str = "doc_id", label: str = "toxic", rows: int = ROWS, size: int = SIZE) -> Judge:
+    """Fit on a sample (see the module's bounds) of the labelled documents for whose row ``use`` holds (default: all of them)."""
+    spark = docs.sparkSession
+    ship(spark)
+    chosen, shares = sample(docs if use is None else docs.where(use), labels, text, id_col, label, rows, size)
+    if not shares.get(0) or not shares.get(1):
+        return Judge(None, None)
+    chosen = cut(chosen, "toxic-sample")
+    ratios = models(cut(pair_counts(chosen), "toxic-pairs"))
+    if ratios[BOTH] is None:
         return Judge(None, None)
-    model = interpolated(pairs)
+    held = spark.sparkContext.broadcast({m: r for m, r in ratios.items() if m != BOTH and r is not None})
+    name = uuid.uuid4().hex
 
-    def unpack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            texts = pa.array([zlib.decompress(z).decode() for z in b.column(1).to_pylist()], pa.string())
-            yield pa.RecordBatch.from_arrays([b.column(2), texts, pa.array([half_of(i) for i in b.column(0).to_pylist()], pa.int32())], names=["y", "t", "h"])
-
-    few = rows.select("_fj_id").orderBy(F.xxhash64("_fj_id"), "_fj_id").limit(FIT).distinct()
-    fit = cut(rows.join(F.broadcast(few), "_fj_id", "left_semi").select("_fj_id", "_fj_z", "_fj_toxic").mapInArrow(unpack, "y int, t string, h int"), "toxic-fit")
-    found = [r for h in (0, 1) for r in with_evidence(fit.where(F.col("h") == h), model, h, "t", as_list).select("y", "_fj_value").collect()]
-    y = np.array([r["y"] for r in found], dtype=float)
+            half = b.column(0).to_numpy()
+            for m in held.value:
+                own = b.filter(pa.array(half == m))
+                found = _reader(held, name, m).evidence(own.column(2).to_pylist())
+                yield pa.RecordBatch.from_arrays([own.column(1), *[pa.array(c) for c in found.T]], names=["toxic", *EVIDENCE])
+
+    got = chosen.mapInArrow(look, "toxic int, " + ", ".join(f"{e} double" for e in EVIDENCE)).toArrow()  # one row a sampled text
+    held.destroy()
+    y = got.column("toxic").to_numpy().astype(float)
     if not 0 < y.sum() < len(y):
-        return Judge(model, None)
-    return Judge(model, Curve(np.array([r["_fj_value"] for r in found]), y))
-
-
-def as_list(e):
-    return ArrayType(DoubleType()) if e == "type" else e
+        return Judge(ratios[BOTH], None)
+    share = shares[1] / (shares[0] + shares[1])
+    weight = np.where(y == 1, share / y.mean(), (1 - share) / (1 - y.mean()))
+    return Judge(ratios[BOTH], Curve(np.stack([got.column(e).to_numpy() for e in EVIDENCE], axis=1), y, weight))
 
 
 def score_column(docs: DataFrame, judge: Judge, text: str = "text") -> DataFrame:
     """``docs`` and ``_fj_score``."""
-    ship(docs.sparkSession)
+    spark = docs.sparkSession
+    ship(spark)
     curve = judge.curve
     if curve is None:
         return docs.withColumn("_fj_score", F.lit(0.0))
+    held = spark.sparkContext.broadcast({BOTH: judge.ratios})
+    name = uuid.uuid4().hex
 
-    def score(e):
-        return DoubleType() if e == "type" else curve.score(e)
+    @F.arrow_udf("double")
+    def score(texts: pa.Array) -> pa.Array:
+        return pa.array(curve.score(_reader(held, name, BOTH).evidence(texts.to_pylist())))
 
-    return with_evidence(docs, judge.model, BOTH, text, score).withColumnRenamed("_fj_value", "_fj_score")
+    return docs.withColumn("_fj_score", score(F.col(f"`{text}`").cast("string")))
 
 
 def held_out(id_col: str = "doc_id") -> Column:
@@ -329,6 +365,5 @@ def held_out(id_col: str = "doc_id") -> Column:
 
 def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = table(spark, sf_dir, "documents").select("doc_id", "text"), table(spark, sf_dir, "labels")
-    judge = train(docs, labels, ~held_out())
-    scored = score_column(docs, judge)
+    scored = score_column(docs, train(docs, labels, ~held_out()))
     return scored.select("doc_id", held_out().alias("held_out"), F.col("_fj_score").alias("score"), (F.col("_fj_score") >= CUT).cast("int").alias("predicted"))

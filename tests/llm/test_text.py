@@ -221,54 +221,137 @@ def test_toxicity_of_a_pair_of_ordinary_words(spark):
     assert tally[True, True] >= 0.95 * (tally[True, True] + tally[True, False]) and not tally[False, True]
 
 
-def _counted(spark, texts):
-    """Models of (text, toxic) rows."""
+class PlainModels:
+    """Class-conditional Kneser-Ney by plain dictionaries over (text, toxic) rows."""
+
+    def __init__(self, rows):
+        self.pairs = [Counter(), Counter()]
+        for t, y in rows:
+            w = toxicity.units(t)
+            self.pairs[y].update(zip(["", *w[:-1]], w, strict=bool(w)))
+        self.pool = self.pairs[0] + self.pairs[1]
+        d = toxicity.DISCOUNT
+        total = min(map(len, self.pairs))
+        self.scale = [total / len(p) for p in self.pairs]
+        self.words = [Counter(w for _, w in p) for p in self.pairs]
+        self.fronts = [Counter(w[:6] for _, w in p) for p in self.pairs]
+        self.shared, self.shared_front = Counter(w for _, w in self.pool), Counter(w[:6] for _, w in self.pool)
+        self.kept = lambda n, y: max(n * self.scale[y] - d, 0.0)
+        self.mass = lambda of, y: sum(min(n * self.scale[y], d) for n in of[y].values()) / total
+        self.total = total
+
+    def front(self, f, y):
+        shared = (self.shared_front[f] + 1) / (len(self.pool) + len(self.shared_front) + 1)
+        return self.kept(self.fronts[y][f], y) / self.total + self.mass(self.fronts, y) * shared
+
+    def part(self, w):
+        same = [x for x in self.shared if x[:6] == w[:6]]
+        return (self.shared[w] + 1) / (self.shared_front[w[:6]] + len(same) + 1)
+
+    def word(self, w, y):
+        return self.kept(self.words[y][w], y) / self.total + self.mass(self.words, y) * self.front(w[:6], y) * self.part(w)
+
+    def continuation(self, w):
+        return (self.shared_front[w[:6]] + 1) / (len(self.pool) + len(self.shared_front) + 1) * self.part(w)
+
+    def pair(self, u, w, y):
+        n = sum(k for (a, _), k in self.pairs[y].items() if a == u) * self.scale[y]
+        rest = sum(min(k * self.scale[y], toxicity.DISCOUNT) for (a, _), k in self.pairs[y].items() if a == u) + toxicity.STRENGTH
+        after = {b: k for (a, b), k in self.pool.items() if a == u}
+        shared = self.continuation(w)
+        if after:
+            shared = (max(after.get(w, 0) - toxicity.DISCOUNT, 0) + toxicity.DISCOUNT * len(after) * shared) / sum(after.values())
+        return (self.kept(self.pairs[y][u, w], y) + rest * shared) / (n + toxicity.STRENGTH)
+
+
+def _texts():
+    random.seed(9)
+    texts = [(" ".join(random.choice(["a", "bb", "idiotic", "idiots", f"rare{i}{random.randrange(99)}", "the", "of."]) for _ in range(30)), i % 3 == 0) for i in range(24)]
+    return [(t, int(y)) for t, y in texts] + [("the zorgle the", 1), ("", 0), ("... a", 0)]
+
+
+def _models(spark, texts):
     toxicity.ship(spark)
-    rows = [(i, bytearray(zlib.compress(t.encode())), y) for i, (t, y) in enumerate(texts)]
-    return toxicity.interpolated(toxicity.pair_counts(spark.createDataFrame(rows, "_fj_id long, _fj_z binary, _fj_toxic int")))
+    rows = [(i % 2, y, t) for i, (t, y) in enumerate(texts)]
+    return toxicity.models(toxicity.pair_counts(spark.createDataFrame(rows, "half int, toxic int, text string")))
+
+
+@pytest.mark.parametrize("m", [0, 1, 2])
+def test_toxicity_ratios_are_those_of_plain_models(spark, m):
+    texts = _texts()
+    plain = PlainModels([r for i, r in enumerate(texts) if m == toxicity.BOTH or i % 2 != m])
+    got = _models(spark, texts)[m]
+
+    def ratio(held, word, other=np.nan):
+        return float(got.look(held, np.array([toxicity.hashed(word)], dtype=np.uint64), other)[0])
+
+    for w in plain.shared:
+        assert ratio(got.words, w) == pytest.approx(np.log(plain.word(w, 1) / plain.word(w, 0)), abs=1e-4)
+    for u, w in plain.pool:
+        name = np.array([toxicity.hashed(u)], dtype=np.uint64) if u else np.array([toxicity.START])
+        key = toxicity.pair_hash(name, np.array([toxicity.hashed(w)], dtype=np.uint64))
+        assert float(got.look(got.pairs, key, np.nan)[0]) == pytest.approx(np.log(plain.pair(u, w, 1) / plain.pair(u, w, 0)), abs=1e-4)
+    # What was never seen: a word of known letters, one of unknown letters, a pair.
+    assert "idioticest" not in plain.shared
+    assert ratio(got.fronts, "idioti") == pytest.approx(np.log(plain.word("idioticest", 1) / plain.word("idioticest", 0)), abs=1e-4)
+    assert got.unseen == pytest.approx(np.log(plain.word("qqq", 1) / plain.word("qqq", 0)), abs=1e-6)
+    assert ratio(got.after, "the") == pytest.approx(np.log(plain.pair("the", "qqq", 1) / plain.pair("the", "qqq", 0)), abs=1e-4)
+    if m == toxicity.BOTH:
+        assert len(got.pairs[0]) == len(plain.pool) and len(got.words[0]) == len(plain.shared)  # every unit, however rare
+
+
+def test_toxicity_probabilities_sum_to_one():
+    plain = PlainModels(_texts())
+    unseen = [plain.kept(0, 0)]
+    assert unseen == [0.0]
+    for y in (0, 1):
+        fronts = sum(plain.front(f, y) for f in plain.shared_front) + plain.front("######", y)
+        assert fronts == pytest.approx(1)
+        shared = sum(plain.continuation(w) for w in plain.shared)
+        assert 0.5 < shared < 1
+
+
+def test_toxicity_evidence_of_texts(spark):
+    texts = _texts()
+    got = _models(spark, texts)[toxicity.BOTH]
+    plain = PlainModels(texts)
+    asked = ["the idiots of the zorgle", None, "", " ... ", "x " * 5_000, "THE, zorgle! qqq the the"]
+    for chunk in (2, toxicity.CHUNK):
+        old, toxicity.CHUNK = toxicity.CHUNK, chunk
+        rows = toxicity.Reader(got).evidence(asked)
+        toxicity.CHUNK = old
+        for t, row in zip(asked, rows, strict=True):
+            w = toxicity.units(t or "")
+            if not w:
+                assert not row.any()
+                continue
+            word = np.array([np.log(plain.word(x, 1) / plain.word(x, 0)) for x in w[:50]])
+            pair = np.array([np.log(plain.pair(u, x, 1) / plain.pair(u, x, 0)) for u, x in zip(["", *w[:49]], w[:50], strict=False)])
+            if len(w) > 50:
+                assert row[0] == pytest.approx(word[0], abs=1e-4)
+                continue
+            mixed = [np.log(1 + toxicity.RATE * (np.exp(x) - 1)) for x in (word, pair)]
+            want = [word.mean(), mixed[0].mean(), mixed[0].sum() / np.sqrt(len(w)), pair.mean(), mixed[1].mean()]
+            assert row == pytest.approx(want, abs=1e-3)
+
+
+def test_toxicity_sample_is_bounded(spark):
+    docs, labels = _phrases(spark)
+    docs = docs.unionByName(docs.limit(100))  # repeated rows count once
+    rows, shares = toxicity.sample(docs, labels, "text", "doc_id", "toxic", 50, 1 << 30)
+    assert Counter(r["toxic"] for r in rows.collect()) == {0: 50, 1: 50} and shares == {0: 450, 1: 150}
+    size = len(docs.first()["text"])
+    rows, _ = toxicity.sample(docs, labels, "text", "doc_id", "toxic", 50, 10 * size)
+    assert all(5 <= n <= 20 for n in Counter(r["toxic"] for r in rows.collect()).values())
 
 
-def test_toxicity_tables_hold_every_unit(spark):
-    random.seed(9)
-    texts = [(" ".join(f"{random.choice('abc')}{random.randrange(10_000)}word{i % 3}" for _ in range(60)), i % 2) for i in range(40)]
-    words = [t.split() for t, _ in texts]
-    want = {("w", w) for t in words for w in ["", *t]} | {("f", w[:6]) for t in words for w in t}
-    want |= {("p", f"{u} {w}") for t in words for u, w in zip(["", *t[:-1]], t, strict=True)}
-    for m in (0, 1, 2):
-        got = [(r["kind"], r["unit"]) for r in _counted(spark, texts).known(m).select("kind", "unit").collect()]
-        assert len(got) == len(want) and set(got) == want
-
-
-def test_toxicity_of_a_word_in_one_training_text(spark):
-    texts = [("a b c d", 0)] * 30 + [("a b c d", 1)] * 5 + [("a zorgle b", 1)]
-    known = {(r["kind"], r["unit"]): r for r in _counted(spark, texts).known(2).collect()}
-    assert (known["p", "a zorgle"]["o"], known["p", "a zorgle"]["t"]) == (0, 1)
-    # All counts stay in the totals: 23 toxic words, 5 kinds; 120 ordinary words, 4 kinds.
-    front = [0.75 * 4 / 120 * 1 / 6, 0.25 / 23 + 0.75 * 5 / 23 * 1 / 6]
-    share = [0.75 * 4 / 120 * front[0], 0.25 / 23 + 0.75 * 5 / 23 * front[1]]
-    got = known["w", "zorgle"]
-    assert abs(got["o"] - share[0]) < 1e-12 and abs(got["t"] - share[1]) < 1e-12 and got["t"] > 10 * got["o"]
-
-
-def test_toxicity_continuation_counts_are_exact(spark):
-    texts = [(f"p{i} sharedone", i % 2) for i in range(300)] + [(f"p{i} sharedtwo", i % 2) for i in range(100)] + [("q sharedtwo", i % 2) for i in range(200)]
-    known = {(r["kind"], r["unit"]): r for r in _counted(spark, texts).known(2).collect()}
-    one, two = known["w", "sharedone"], known["w", "sharedtwo"]
-    # Equal counts: 150 of each class, so the shares differ by 300 against 101 distinct predecessors alone.
-    n = 600
-    follows, inside = {"shared": 301}, 401
-    every = 301 + 301  # (predecessor, leading letters): shared after 301 words, each of 301 words at a start
-    front = (300 - 0.75) / n + 0.75 * _kinds(texts, 6) / n * follows["shared"] / every
-    for got, contexts in ((one, 300), (two, 101)):
-        want = (150 - 0.75) / n + 0.75 * _kinds(texts, 99) / n * front * contexts / inside
-        assert abs(got["o"] - want) < 1e-12 and abs(got["t"] - want) < 1e-12
-    # A pair is taken out of its predecessor's count.
-    q = known["w", "q"]
-    assert (known["p", "q sharedtwo"]["o"], q["no"], q["nt"], q["lo"]) == (100, 100, 100, 0.75 / 100)
-
-
-def _kinds(texts, lead):
-    return len({w[:lead] for t, y in texts if not y for w in t.split()})
+def test_toxicity_passes_clashing_columns_and_long_texts(spark):
+    docs, labels = _phrases(spark)
+    judge = toxicity.train(docs, labels)
+    odd = spark.createDataFrame([(1, None, "a", 1.0), (1, "red fox " * 200_000, "b", 2.0), (None, "", "c", None)], "doc_id long, text string, label string, score double")
+    got = toxicity.score_column(odd, judge).collect()
+    assert [(r["label"], r["score"]) for r in got] == [("a", 1.0), ("b", 2.0), ("c", None)]
+    assert got[0]["_fj_score"] == got[2]["_fj_score"] < 0.7 < got[1]["_fj_score"]
 
 
 def test_toxicity_without_labels(spark):
