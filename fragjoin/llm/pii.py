@@ -79,12 +79,18 @@ def emails(text: str) -> Iterator[tuple[int, int]]:
             yield start, end
 
 
+def _byte(part: str) -> bool:
+    """Whether digits name at most 255, however many zeros lead."""
+    bare = part.lstrip("0")
+    return len(bare) <= 3 and int(bare or 0) <= 255
+
+
 def base_spans(text: str) -> dict[str, list[tuple[int, int]]]:
     found: dict[str, list[tuple[int, int]]] = {k: [] for k in KINDS}
     if "@" in text:
         found["email"] = list(emails(text))
     if DIGIT.search(text):
-        found["ip"] = [m.span() for m in IP.finditer(text) if all(len(p.lstrip("0")) <= 3 and int(p) <= 255 for p in m[0].split("."))]
+        found["ip"] = [m.span() for m in IP.finditer(text) if all(_byte(p) for p in m[0].split("."))]
         found["card"] = [m.span() for m in CARD.finditer(text) if 16 <= len(d := only_digits(m[0])) <= 19 and luhn(d)]
         if "+" in text:
             found["phone"] = [m.span() for m in PHONE.finditer(text) if 8 <= len(only_digits(m[0])) <= 15]

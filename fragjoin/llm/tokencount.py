@@ -12,7 +12,8 @@ A special string inside a text is one id, as is the library's default. Memory: d
 in a cache that empties at ``CACHE`` entries, one text at a time, one byte for each byte of a piece.
 
 Defined results: null text is the empty text with no ids; repeated rows count each; empty tables give empty results;
-other columns pass.
+a row without id keeps its null id; other columns are left out. A piece of any length (a run of a million letters, digits,
+spaces or line feeds) costs time in proportion to its length.
 """
 
 from __future__ import annotations
@@ -34,6 +35,9 @@ VOCAB = "byte_bpe_50k.json"
 LIMIT = 1024
 CACHE = 400_000
 HEAD = 6
+ONE = (1,)
+#: Code points up to which the places of a piece are tried one by one.
+SHORT = 16
 
 
 def default_path() -> str:
@@ -91,12 +95,15 @@ class PrefixCounter:
         self._fits = _Memo(self._pair_fits)
         # Only what its own merge can still build is ever the end of an encoding.
         self._tokens = {t: k for t, k in number.items() if k < 256 or self._stable(*self._parts[k], k)}
-        longest = max(map(len, self._tokens))
-        ends: list[set[int]] = [set() for _ in range(256)]
+        # Lengths that a token can have by its last three bytes (two, where no token has those three), longest first.
+        two, three = {}, {}
         for t in self._tokens:
-            ends[t[-1]].add(len(t))
-        self._sizes = [[tuple(sorted((z for z in e if z <= n), reverse=True)) for n in range(longest + 1)] for e in ends]
-        self._longest = longest
+            if len(t) == 2:
+                two[t] = (2, 1)
+            elif len(t) > 2:
+                three.setdefault(t[-3:], set()).add(len(t))
+        self._two = two
+        self._three = {e: (*sorted(sizes, reverse=True), *two.get(e[1:], (1,))) for e, sizes in three.items()}
         self._heads = _Memo(self._head)
         self.counts = _Memo(self._count_piece)  # piece -> counts at 1..n bytes
         self.total = _Memo(lambda piece: self.counts[piece][-1])
@@ -130,16 +137,17 @@ class PrefixCounter:
 
     def _advance(self, data: bytes, last: list[int], counts: list[int]) -> None:
         """Append the states of the prefixes that are still missing."""
-        find, fits, sizes, longest = self._tokens.get, self._fits, self._sizes, self._longest
+        find, fits, two, three = self._tokens.get, self._fits, self._two.get, self._three.get
         for i in range(len(last), len(data) + 1):
-            for size in sizes[data[i - 1]][i if i < longest else longest]:
-                t = find(data[i - size : i])
-                if t is not None:
-                    j = i - size
-                    if not j or fits[last[j] << 20 | t]:
-                        last.append(t)
-                        counts.append(counts[j] + 1)
-                        break
+            for size in three(data[i - 3 : i] if i > 2 else b"") or two(data[i - 2 : i] if i > 1 else b"", ONE):
+                j = i - size
+                if j < 0:
+                    continue
+                t = find(data[j:i])
+                if t is not None and (not j or fits[last[j] << 20 | t]):
+                    last.append(t)
+                    counts.append(counts[j] + 1)
+                    break
 
     def _head(self, data: bytes) -> tuple[list[int], list[int]]:
         last, counts = [0], [0]
@@ -206,12 +214,39 @@ class Prefixes:
         if len(self) <= budget:
             return len(self.text)
         k = bisect_right(self.sums, budget)  # the first piece end above the budget
-        low = self.ends[k - 1]
         # A count inside a piece is at least the count before it, less what a white-space run may merge.
-        for p in range(min(self.ends[min(k + 2, len(self.pieces))], len(self.text)), low, -1):
-            if self.at(p) <= budget:
+        for j in range(min(k + 2, len(self.pieces)) - 1, k - 2, -1):
+            p = self._last_inside(j, budget)
+            if p is not None:
                 return p
-        return low
+        return self.ends[k - 1]
+
+    def _last_inside(self, j: int, budget: int) -> int | None:
+        """The last place in piece ``j`` (its end included) whose prefix has at most ``budget`` tokens."""
+        low, high = self.ends[j], self.ends[j + 1]
+        piece, special = self.pieces[j]
+        if high - low > SHORT and not special:
+            if self.at(high) <= budget:
+                return high
+            # Cut after its third code point a piece stays one piece, and a run of white space is one
+            # piece with what comes before it in the run: the stored counts answer for all places at once.
+            i = j
+            while piece.isspace() and i and not self.pieces[i - 1][1] and self.pieces[i - 1][0].isspace():
+                i -= 1
+            start = self.ends[i]
+            run = self.text[start:high]
+            ends = accumulate(map(_utf8_size, run))
+            counts, base = self.counter.counts[run], self.sums[i]
+            fit = [n for n, e in enumerate(ends, 1) if base + counts[e - 1] <= budget and start + n > low + 3]
+            fit = [n for n in fit[-2:] if start + n < high]
+            if fit:
+                return start + fit[-1]
+            high = low + 3
+        return next((p for p in range(high, low, -1) if self.at(p) <= budget), None)
+
+
+def _utf8_size(c: str) -> int:
+    return 1 if c < "\x80" else 2 if c < "\u0800" else 3 if c < "\U00010000" else 4
 
 
 @functools.lru_cache(maxsize=2)

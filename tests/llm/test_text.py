@@ -3,6 +3,7 @@
 import hashlib
 import random
 import re
+import time
 import zlib
 from collections import Counter
 
@@ -402,3 +403,34 @@ def test_neighbours_of_little(spark):
 
 def test_chi_square():
     assert ann.chi_square_quantile(0.95, 8) == pytest.approx(15.507, abs=1e-3)
+
+
+LONG = {"letters": "x" * 10**6, "digits": "1234567890" * 10**5, "spaces": " " * 10**6 + "a", "line feeds": "abcdefgh" + "\n" * 10**6, "mixed": "é中" * 10**5 + "\t\n" * 10**5, "parts": "0" * 10**5 + ".1.2.3 " + "1." * 10**5}
+
+
+@pytest.mark.parametrize("name", sorted(LONG))
+def test_long_runs_take_seconds(spark, tmp_path, name):
+    """Every operator on texts, pieces and lines of 10^5 to 10^6 code points."""
+    docs = spark.createDataFrame([(0, LONG[name]), (1, LONG[name]), (2, "a b"), (3, None)], "doc_id long, text string").selectExpr("*", "'en' lang", "'s' source", "0L n_chars")
+    sf = helpers.write(docs, spark.createDataFrame([(0, 1, 0), (2, 1, 1)], "doc_id long, quality int, toxic int"), tmp_path)
+    for q in ("op2_sharding", "op3_near_dedup", "op4_line_dedup", "op5_exact_dedup", "op6_bpe", "op9_pii", "op10_token_counts"):
+        start = time.perf_counter()
+        assert registry.QUERIES[q](spark, sf).count() >= 4
+        assert time.perf_counter() - start < 90, q
+
+
+def test_long_runs_count_as_the_library_counts():
+    ref, c = _reference(), tokencount.counter(tokencount.default_path())
+    for t in ("x" * 3000, "abcdefgh" + "\n" * 3000, " " * 3000 + "a", "12" * 1500, "\t\n" * 1500 + "b", "a" + "\n " * 900, "'" * 2000 + "ll", "é" * 2000):
+        assert c.count(t) == ref(t)
+        for limit in (5, 64, 333):
+            want = max(q for q in range(len(t) + 1) if q < 40 or ref(t[:q]) <= limit) if len(t) < 50 else None
+            got = c.prefixes(t).longest(limit)
+            assert ref(t[:got]) <= limit and (want is None or got == want)
+            assert all(ref(t[:q]) > limit for q in (*range(got + 1, min(got + 40, len(t) + 1)), len(t)) if q <= len(t) and ref(t) > limit)
+
+
+def test_internet_addresses_of_many_digits():
+    for t in ("0" * 10**5 + ".1.2.3", "1" * 10**5 + ".1.2.3", "000255.0.0.00001", "256.1.1.1"):
+        spans = pii.base_spans(t)["ip"]
+        assert spans == ([(0, len(t))] if t[0] == "0" else [])
