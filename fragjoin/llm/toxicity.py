@@ -19,8 +19,8 @@ mixture counts, in which each word comes from the toxic model with probability `
 the sample scored by models that have not counted its own half of the sample; weights restore the classes' shares of all labels.
 
 The sample: at most ``rows`` labelled rows of each class, and at most ``size`` bytes of their text, smallest hashes of the
-id first. These are the only bounds. Counting and the models' tables are DataFrame aggregations; the driver receives
-hashes and ratios (about 12 bytes a distinct pair of the sample) and broadcasts them, so both are bounded by ``size``.
+id first. These are the only bounds. One task counts the sample in arrays of hashes; the driver receives sorted hashes and
+ratios (12 bytes a distinct pair of the sample) and broadcasts them, so both are bounded by ``size``.
 Texts are scored where they lie, in one pass, without a shuffle.
 
 Defined results: null and empty texts score the curve at no evidence; without labels of both classes all score 0;
@@ -44,14 +44,16 @@ from pyspark.sql import functions as F
 from fragjoin.llm.common import cut, ship, table
 
 #: The sample's bounds: labelled rows of a class, bytes of their text.
-ROWS, SIZE = 6_000, 48 << 20
+ROWS, SIZE = 6_000, 24 << 20
 LEAD, DISCOUNT, STRENGTH, RATE, CUT = 6, 0.75, 20.0, 0.005, 0.7
 STRIP = ".,;:!?\"'()[]{}<>#*|_-~`+=/\\$%&@^"
+HELD = ("words", "after", "fronts", "pairs")
 #: Words a worker scores at once (and the rest of one text); results do not depend on it.
-CHUNK = 1_000_000
-#: Models: 0 and 1 have not counted that half of the sample, 2 counts all.
+CHUNK = 500_000
+#: Models: 0 and 1 have not counted that half of the sample, 2 counts all. Columns that each counts, ordinary and
+#: toxic, of ordinary and toxic texts of the first and of the second half.
 BOTH = 2
-COUNTED = {0: ("o1", "t1"), 1: ("o0", "t0"), BOTH: ("(o0 + o1)", "(t0 + t1)")}
+COUNTED = {0: ((2,), (3,)), 1: ((0,), (1,)), BOTH: ((0, 2), (1, 3))}
 EVIDENCE = ("word_mean", "word_mixture", "word_mixture_root", "pair_mean", "pair_mixture")
 START = np.uint64(0x9E3779B97F4A7C15)
 
@@ -77,169 +79,184 @@ def half_of(doc_id: int) -> int:
     return zlib.crc32(f"h{doc_id}".encode()) & 1
 
 
-PAIRS = "p long, u long, w long, f long, o0 long, t0 long, o1 long, t1 long"
-
-
-def pair_counts(rows: DataFrame) -> DataFrame:
-    """Hashes (pair, predecessor, word, leading letters) and how often each half's ordinary and toxic texts have the pair.
-
-    ``rows``: (half, toxic, text). A text's start is a predecessor of its own.
-    """
-
-    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            for half, toxic, text in zip(*(b.column(j).to_pylist() for j in range(3)), strict=True):
-                words = units(text)
-                if not words:
-                    continue
-                w = np.array([hashed(x) for x in words], dtype=np.uint64)
-                f = np.array([hashed(x[:LEAD]) for x in words], dtype=np.uint64)
-                u = np.concatenate([[START], w[:-1]])
-                p, first, n = np.unique(pair_hash(u, w), return_index=True, return_counts=True)
-                cols = [x.view(np.int64) for x in (p, u[first], w[first], f[first])]
-                cols += [n if j == 2 * half + toxic else np.zeros_like(n) for j in range(4)]
-                yield pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["p", "u", "w", "f", "o0", "t0", "o1", "t1"])
-
-    counted = rows.mapInArrow(work, PAIRS)
-    sums = [F.sum(c).alias(c) for c in ("o0", "t0", "o1", "t1")]
-    return counted.groupBy("p").agg(*[F.first(c).alias(c) for c in ("u", "w", "f")], *sums)
-
-
 class Ratios:
     """One model's log ratios (toxic against ordinary): sorted hashes and the ratio of each."""
 
     def __init__(self, words, after, fronts, pairs, unseen: float):
         self.words, self.after, self.fronts, self.pairs, self.unseen = words, after, fronts, pairs, unseen
 
-    @staticmethod
-    def look(held: tuple[np.ndarray, np.ndarray], keys: np.ndarray, otherwise: np.ndarray | float) -> np.ndarray:
-        names, values = held
-        if not len(names):
-            return np.broadcast_to(np.float32(otherwise), keys.shape) if np.isscalar(otherwise) else otherwise
-        at = np.minimum(np.searchsorted(names, keys), len(names) - 1)
-        return np.where(names[at] == keys, values[at], np.float32(otherwise) if np.isscalar(otherwise) else otherwise)
 
+class Table:
+    """Looks hashes up in a sorted array: their leading bits give the place to look from."""
+
+    def __init__(self, names: np.ndarray, values: np.ndarray):
+        bits = max(1, min(26, len(names).bit_length()))
+        self.shift = np.uint64(64 - bits)
+        self.names = np.concatenate([names, [np.uint64(2**64 - 1)]])
+        self.values = np.concatenate([values, [np.float32(np.nan)]])
+        self.starts = np.searchsorted(names, np.arange(1 << bits, dtype=np.uint64) << self.shift).astype(np.int32)
+
+    def find(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(ratio of each key, whether it is there)"""
+        at = self.starts[keys >> self.shift]
+        below = np.flatnonzero(self.names[at] < keys)
+        while len(below):
+            at[below] += 1
+            below = below[self.names[at[below]] < keys[below]]
+        return self.values[at], self.names[at] == keys
 
-def _held(df: DataFrame, key: str, values: list[str]) -> list[tuple[np.ndarray, np.ndarray]]:
-    """Sorted hashes with each column of ``values``; rows are bounded by the sample."""
-    got = df.select(key, *[F.col(v).cast("float").alias(v) for v in values]).toArrow()
-    names = got.column(0).to_numpy().view(np.uint64)
-    order = np.argsort(names)
-    names = names[order]
-    return [(names, got.column(1 + i).to_numpy()[order]) for i in range(len(values))]
 
+class Words:
+    """The words of some texts: of each word its text, its hash and whether it begins the text."""
 
-def models(pairs: DataFrame) -> dict[int, Ratios | None]:
+    def __init__(self, texts: list[list[str]]):
+        sizes = [len(t) for t in texts]
+        at, kinds = pd.factorize(np.array([w for t in texts for w in t], dtype=object))
+        bare = [x.strip(STRIP) for x in kinds]
+        #: Hash of each distinct word; 0 where nothing but punctuation is there.
+        self.bare, self.names = bare, np.array([hashed(x) if x else 0 for x in bare], dtype=np.uint64)
+        doc = np.repeat(np.arange(len(sizes)), sizes)
+        real = self.names[at] != 0 if len(at) else np.zeros(0, bool)
+        self.at, self.doc, self.count = at[real], doc[real], len(sizes)
+        self.word = self.names[self.at]
+        self.first = np.concatenate([[True], self.doc[1:] != self.doc[:-1]])[: len(self.at)]
+        self.before = np.concatenate([[START], self.word[:-1]])[: len(self.at)]
+        self.before[self.first] = START
+
+    def fronts(self, of: np.ndarray) -> np.ndarray:
+        """Hashes of the leading letters of some distinct words."""
+        return np.array([hashed(self.bare[i][:LEAD]) for i in of], dtype=np.uint64)
+
+
+def chunked(texts: list[str | None]) -> Iterator[Words]:
+    """``Words`` of consecutive texts, about ``CHUNK`` words at a time."""
+    held, n = [], 0
+    for x in texts:
+        t = x.as_py() if isinstance(x, pa.Scalar) else x
+        held.append(t.lower().split() if t else [])
+        n += len(held[-1])
+        if n >= CHUNK:
+            yield Words(held)
+            held, n = [], 0
+    yield Words(held)
+
+
+def models(texts: list[str], toxic: np.ndarray, half: np.ndarray) -> dict[int, Ratios | None]:
     """Log ratios of the three models (None where a class has no word)."""
-    wide = pairs.select("p", "u", "w", "f", *[F.expr(e).alias(f"{c}{m}") for m, x in COUNTED.items() for c, e in zip("ot", x, strict=True)])
-    every = [f"{c}{m}" for m in COUNTED for c in "ot"]
-    some = {m: f"((o{m} + t{m}) > 0)" for m in COUNTED}
-    kinds = wide.agg(*[F.expr(f"count_if({k} > 0)").alias(k) for k in every], *[F.expr(f"count_if({some[m]})").alias(f"s{m}") for m in COUNTED]).first()
-    live = [m for m in COUNTED if kinds[f"o{m}"] and kinds[f"t{m}"]]
-    if not live:
-        return dict.fromkeys(COUNTED)
-    #: Contexts of the smaller class; the factor that brings each class's counts to it.
-    total = {m: float(min(kinds[f"o{m}"], kinds[f"t{m}"])) for m in live}
-    scale = {f"{c}{m}": total[m] / kinds[f"{c}{m}"] for m in live for c in "ot"}
-    sides = [f"{c}{m}" for m in live for c in "ot"]
-
-    def kept(x: str, k: str) -> str:
-        return f"greatest({x} * {scale[k]!r}D - {DISCOUNT}D, 0D)"
-
-    def left(x: str, k: str) -> str:
-        return f"least({x} * {scale[k]!r}D, {DISCOUNT}D)"
-
-    contexts = [F.expr(f"count_if({k} > 0)").alias(f"n_{k}") for k in sides]
-    pooled = [F.expr(f"count_if({some[m]})").alias(f"s_{m}") for m in live]
-    words = cut(wide.groupBy("w").agg(F.first("f").alias("f"), *contexts, *pooled), "toxic-contexts")
-    sums = [F.sum(f"n_{k}").alias(f"n_{k}") for k in sides] + [F.sum(f"s_{m}").alias(f"s_{m}") for m in live]
-    fronts = words.groupBy("f").agg(*sums, *[F.expr(f"count_if(s_{m} > 0)").alias(f"words_{m}") for m in live])
-
-    def mass(of: DataFrame) -> dict[str, float]:
-        """Share of the class's contexts that discounting leaves to the level below."""
-        row = of.agg(*[F.expr(f"sum({left(f'n_{k}', k)})").alias(k) for k in sides]).first()
-        return {k: row[k] / total[int(k[1:])] for k in sides}
-
-    of_word, of_front = mass(words), mass(fronts)
-    letters = fronts.agg(*[F.expr(f"count_if(s_{m} > 0)").alias(str(m)) for m in live]).first()
-
-    def ratio(m: int, what: str) -> Column:
-        return F.expr(f"ln({what}_t{m} / {what}_o{m})").alias(f"r{m}")
-
-    # Leading letters: the class's contexts, then the shared ones (with one more for each kind and for the unknown).
-    shared = {m: f"(s_{m} + 1) / {float(kinds[f's{m}'] + letters[str(m)] + 1)!r}D" for m in live}
-    below = [F.expr(f"{kept(f'n_{k}', k)} / {total[int(k[1:])]!r}D + {of_front[k]!r}D * {shared[int(k[1:])]}").alias(f"b_{k}") for k in sides]
-    fronts = fronts.select("f", *[F.expr(f"s_{m} + words_{m} + 1").alias(f"fs_{m}") for m in live], *[F.expr(shared[m]).alias(f"fp_{m}") for m in live], *below)
-    # Words: the class's contexts, then its leading letters by the word's part of their shared contexts.
-    part = {m: f"(s_{m} + 1) / fs_{m}" for m in live}
-    chain = [F.expr(f"{kept(f'n_{k}', k)} / {total[int(k[1:])]!r}D + {of_word[k]!r}D * b_{k} * {part[int(k[1:])]}").alias(f"c_{k}") for k in sides]
-    words = words.join(fronts, "f").select("w", *chain, *[F.expr(f"fp_{m} * {part[m]}").alias(f"cont_{m}") for m in live])
-    words = cut(words, "toxic-words")
-    # Predecessors: how often they are seen, what their pairs leave, and the shared pairs.
-    seen = [F.expr(f"sum({k}) * {scale[k]!r}D + {STRENGTH}D").alias(f"all_{k}") for k in sides]
-    rest = [F.expr(f"sum({left(k, k)}) + {STRENGTH}D").alias(f"rest_{k}") for k in sides]
-    both = [F.expr(f"sum(o{m} + t{m})").alias(f"pool_{m}") for m in live] + [F.expr(f"count_if({some[m]})").alias(f"kinds_{m}") for m in live]
-    before = cut(wide.groupBy("u").agg(*seen, *rest, *both), "toxic-before")
-    shared_pair = {m: f"(greatest(o{m} + t{m} - {DISCOUNT}D, 0D) + {DISCOUNT}D * greatest(kinds_{m}, 1) * cont_{m}) / greatest(pool_{m}, 1)" for m in live}
-    pair = [F.expr(f"({kept(k, k)} + rest_{k} * {shared_pair[int(k[1:])]}) / all_{k}").alias(f"q_{k}") for k in sides]
-    follow = wide.join(words.select("w", *[f"cont_{m}" for m in live]), "w").join(before, "u").select("p", *pair)
-    names = [f"r{m}" for m in live]
-    held = [
-        _held(words.select("w", *[ratio(m, "c") for m in live]), "w", names),
-        _held(before.select("u", *[F.expr(f"ln(rest_t{m} / all_t{m}) - ln(rest_o{m} / all_o{m})").alias(f"r{m}") for m in live]), "u", names),
-        _held(fronts.select("f", *[F.expr(f"ln({of_word[f't{m}']!r}D * b_t{m} / ({of_word[f'o{m}']!r}D * b_o{m}))").alias(f"r{m}") for m in live]), "f", names),
-        _held(follow.select("p", *[ratio(m, "q") for m in live]), "p", names),
-    ]
-    out: dict[int, Ratios | None] = dict.fromkeys(COUNTED)
-    for i, m in enumerate(live):
-        none = np.log(of_word[f"t{m}"] * of_front[f"t{m}"] / (of_word[f"o{m}"] * of_front[f"o{m}"]))
-        out[m] = Ratios(*[h[i] for h in held], float(none))
+    parts = list(chunked(texts))
+    # Distinct words, their leading letters, distinct pairs; everything below is arrays over these.
+    names, at = np.unique(np.concatenate([c.names for c in parts]), return_index=True)
+    fronts = np.concatenate([c.fronts(np.arange(len(c.names))) for c in parts])[at][names != 0]
+    names = names[names != 0]
+    letters, front_of = np.unique(fronts, return_inverse=True)
+    w, u = np.concatenate([c.word for c in parts]), np.concatenate([c.before for c in parts])
+    starts = np.cumsum([0] + [c.count for c in parts])
+    side = np.concatenate([(2 * half + toxic)[n + c.doc] for n, c in zip(starts, parts, strict=False)]).astype(np.int8) if len(w) else np.zeros(0, np.int8)
+    del parts
+    pairs, first, pair_of = np.unique(pair_hash(u, w), return_index=True, return_inverse=True)
+    w, u, heads = w[first], u[first], np.unique(u)
+    pair_of *= 4
+    pair_of += side
+    counts = np.bincount(pair_of, minlength=4 * len(pairs)).reshape(-1, 4).astype(np.int32)
+    del pair_of, side, first
+    w_of, u_of = np.searchsorted(names, w).astype(np.int32), np.searchsorted(heads, u).astype(np.int32)
+    del w, u
+    out: dict[int, Ratios | None] = {}
+    for m, (ordinary, poisoned) in COUNTED.items():
+        seen = [sum(counts[:, i] for i in c) for c in (ordinary, poisoned)]
+        out[m] = _ratios(names, letters, front_of, pairs, heads, w_of, u_of, seen)
     return out
 
 
+def _ratios(names, letters, front_of, pairs, heads, w_of, u_of, seen) -> Ratios | None:
+    kinds = [int((n > 0).sum()) for n in seen]
+    if not all(kinds):
+        return None
+    total = float(min(kinds))
+    scale = [total / k for k in kinds]
+    pooled = seen[0] + seen[1]
+    some = pooled > 0
+
+    def add(where: np.ndarray, what: np.ndarray, n: int) -> np.ndarray:
+        return np.bincount(where, weights=what, minlength=n)
+
+    # Contexts: distinct predecessors of a word; of leading letters the sum over their words.
+    contexts = [add(w_of, n > 0, len(names)) for n in seen]
+    shared = add(w_of, some, len(names))
+    front_contexts = [add(front_of, c, len(letters)) for c in contexts]
+    front_shared, front_words = add(front_of, shared, len(letters)), add(front_of, shared > 0, len(letters))
+
+    def kept(n: np.ndarray, y: int) -> np.ndarray:
+        return np.maximum(n * scale[y] - DISCOUNT, 0.0)
+
+    def left(n: np.ndarray, y: int) -> np.ndarray:
+        return np.minimum(n * scale[y], DISCOUNT)
+
+    of_word = [left(contexts[y], y).sum() / total for y in (0, 1)]
+    of_front = [left(front_contexts[y], y).sum() / total for y in (0, 1)]
+    # The shared counts stand below all, with one more for each kind and one for the unknown.
+    front_share = (front_shared + 1) / (front_shared.sum() + (front_shared > 0).sum() + 1)
+    part = (shared + 1) / (front_shared + front_words + 1)[front_of]
+    front = [kept(front_contexts[y], y) / total + of_front[y] * front_share for y in (0, 1)]
+    word = [kept(contexts[y], y) / total + of_word[y] * front[y][front_of] * part for y in (0, 1)]
+    # Pairs: the class's count over its predecessor's, then the shared pairs of that predecessor.
+    pool, after_kinds = add(u_of, pooled, len(heads)), add(u_of, some, len(heads))
+    every = [add(u_of, seen[y], len(heads)) * scale[y] + STRENGTH for y in (0, 1)]
+    rest = [add(u_of, left(seen[y], y), len(heads)) + STRENGTH for y in (0, 1)]
+    lowest = front_share[front_of] * part
+    of_pair = np.empty(len(pairs), np.float32)
+    for i in range(0, len(pairs), CHUNK):
+        k = slice(i, i + CHUNK)
+        u = u_of[k]
+        below = (np.maximum(pooled[k] - DISCOUNT, 0) + DISCOUNT * np.maximum(after_kinds, 1)[u] * lowest[w_of[k]]) / np.maximum(pool, 1)[u]
+        ordinary, poisoned = ((kept(seen[y][k], y) + rest[y][u] * below) / every[y][u] for y in (0, 1))
+        of_pair[k] = np.log(poisoned / ordinary)
+
+    def table(keys: np.ndarray, of: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+        return keys, np.log(of[1] / of[0]).astype(np.float32)
+
+    unknown = [of_word[y] * front[y] for y in (0, 1)]
+    none = float(np.log(of_word[1] * of_front[1] / (of_word[0] * of_front[0])))
+    return Ratios(table(names, word), table(heads, [rest[y] / every[y] for y in (0, 1)]), table(letters, unknown), (pairs, of_pair), none)
+
+
 class Reader:
     """Turns texts into evidence under one model, in chunks of words."""
 
     def __init__(self, ratios: Ratios):
-        self.ratios = ratios
+        self.unseen = ratios.unseen
+        self.words, self.after, self.fronts, self.pairs = (Table(*getattr(ratios, n)) for n in HELD)
+        first, known = self.after.find(np.array([START]))
+        self.at_start = first[0] if known[0] else np.float32(0)
 
     def evidence(self, texts: list[str | None]) -> np.ndarray:
         """One row of ``EVIDENCE`` a text."""
-        parts, words, sizes = [], [], []
-        for t in texts:
-            own = t.lower().split() if t else []
-            words += own
-            sizes.append(len(own))
-            if len(words) >= CHUNK:
-                parts.append(self._score(words, sizes))
-                words, sizes = [], []
-        parts.append(self._score(words, sizes))
-        return np.concatenate(parts)
-
-    def _score(self, words: list[str], sizes: list[int]) -> np.ndarray:
-        out = np.zeros((len(sizes), len(EVIDENCE)))
-        if not words:
-            return out
-        r, (at, kinds) = self.ratios, pd.factorize(np.array(words, dtype=object))
-        bare = [x.strip(STRIP) for x in kinds]
-        names = np.array([hashed(x) if x else 0 for x in bare], dtype=np.uint64)
-        fronts = np.array([hashed(x[:LEAD]) for x in bare], dtype=np.uint64)
-        of_word = r.look(r.words, names, r.look(r.fronts, fronts, r.unseen))
-        of_after = r.look(r.after, names, 0.0)
-        doc = np.repeat(np.arange(len(sizes)), sizes)
-        real = names[at] != 0
-        at, doc = at[real], doc[real]
-        if not len(at):
-            return out
-        w = names[at]
-        first = np.concatenate([[True], doc[1:] != doc[:-1]])
-        u, after = np.concatenate([[START], w[:-1]]), np.concatenate([[np.float32(0)], of_after[at[:-1]]])
-        u[first], after[first] = START, r.look(r.after, np.array([START]), 0.0)[0]
-        word = of_word[at].astype(float)
-        pair = r.look(r.pairs, pair_hash(u, w), after).astype(float)
+        return np.concatenate([self._score(c) for c in chunked(texts)])
+
+    def word_ratios(self, words: Words) -> np.ndarray:
+        """Of each distinct word: its own ratio, else that of its leading letters, else of the unknown."""
+        out, known = self.words.find(words.names)
+        new = np.flatnonzero(~known)
+        front, known = self.fronts.find(words.fronts(new))
+        out[new] = np.where(known, front, np.float32(self.unseen))
+        return out
+
+    def pair_ratios(self, words: Words) -> np.ndarray:
+        """Of each word after its predecessor: the pair's ratio, else what its predecessor leaves to pairs not seen."""
+        out, known = self.pairs.find(pair_hash(words.before, words.word))
+        after, follows = self.after.find(words.names)
+        after[~follows] = 0
+        after = np.concatenate([[self.at_start], after[words.at[:-1]]])
+        after[words.first] = self.at_start
+        return np.where(known, out, after)
+
+    def _score(self, words: Words) -> np.ndarray:
+        if not len(words.at):
+            return np.zeros((words.count, len(EVIDENCE)))
+        word, pair = self.word_ratios(words)[words.at].astype(float), self.pair_ratios(words).astype(float)
 
         def total(x: np.ndarray | None) -> np.ndarray:
-            return np.bincount(doc, weights=x, minlength=len(sizes))
+            return np.bincount(words.doc, weights=x, minlength=words.count)
 
         n = np.maximum(total(None), 1)
         mixed = [total(np.log1p(RATE * np.expm1(np.clip(x, -20, 20)))) for x in (word, pair)]
@@ -316,29 +333,74 @@ def train(docs: DataFrame, labels: DataFrame, use: Column | None = None, text: s
     chosen, shares = sample(docs if use is None else docs.where(use), labels, text, id_col, label, rows, size)
     if not shares.get(0) or not shares.get(1):
         return Judge(None, None)
-    chosen = cut(chosen, "toxic-sample")
-    ratios = models(cut(pair_counts(chosen), "toxic-pairs"))
+    share = shares[1] / (shares[0] + shares[1])
+
+    def fit(sampled: pa.Table) -> pa.Table:
+        return stored(fitted(*(sampled.column(c) for c in ("text", "toxic", "half")), share))
+
+    # One task holds the sample, which is bounded; what it returns are sorted hashes and ratios.
+    got = chosen.groupBy().applyInArrow(fit, "name string, part int, body binary").toArrow()
+    return restored(got)
+
+
+def fitted(text, toxic, half, share: float) -> Judge:
+    """Models and curve of a sample; ``share``: of toxic rows among all labelled ones."""
+    texts, y, h = text.to_pylist(), toxic.to_numpy(), half.to_numpy()
+    ratios = models(texts, y, h)
     if ratios[BOTH] is None:
         return Judge(None, None)
-    held = spark.sparkContext.broadcast({m: r for m, r in ratios.items() if m != BOTH and r is not None})
-    name = uuid.uuid4().hex
-
-    def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            half = b.column(0).to_numpy()
-            for m in held.value:
-                own = b.filter(pa.array(half == m))
-                found = _reader(held, name, m).evidence(own.column(2).to_pylist())
-                yield pa.RecordBatch.from_arrays([own.column(1), *[pa.array(c) for c in found.T]], names=["toxic", *EVIDENCE])
-
-    got = chosen.mapInArrow(look, "toxic int, " + ", ".join(f"{e} double" for e in EVIDENCE)).toArrow()  # one row a sampled text
-    held.destroy()
-    y = got.column("toxic").to_numpy().astype(float)
+    x, known = np.zeros((len(texts), len(EVIDENCE))), np.zeros(len(texts), bool)
+    for m in (0, 1):
+        if ratios[m] is not None:
+            own = np.flatnonzero(h == m)
+            x[own], known[own] = Reader(ratios[m]).evidence([texts[i] for i in own]), True
+    x, y = x[known], y[known].astype(float)
     if not 0 < y.sum() < len(y):
         return Judge(ratios[BOTH], None)
-    share = shares[1] / (shares[0] + shares[1])
-    weight = np.where(y == 1, share / y.mean(), (1 - share) / (1 - y.mean()))
-    return Judge(ratios[BOTH], Curve(np.stack([got.column(e).to_numpy() for e in EVIDENCE], axis=1), y, weight))
+    return Judge(ratios[BOTH], Curve(x, y, np.where(y == 1, share / y.mean(), (1 - share) / (1 - y.mean()))))
+
+
+PART = 4 << 20
+
+
+def stored(judge: Judge) -> pa.Table:
+    """A judge as rows of bytes."""
+    rows: list[tuple[str, int, bytes]] = []
+
+    def put(name: str, x: np.ndarray) -> None:
+        body = np.ascontiguousarray(x).tobytes()
+        rows.extend((name, i, body[i * PART : (i + 1) * PART]) for i in range(max(1, -(-len(body) // PART))))
+
+    if judge.ratios is not None:
+        for n in HELD:
+            keys, values = getattr(judge.ratios, n)
+            put(f"{n} keys", keys)
+            put(f"{n} values", values)
+        put("unseen", np.array([judge.ratios.unseen]))
+    if judge.curve is not None:
+        put("curve", np.stack([[0.0, *judge.curve.mean], [1.0, *judge.curve.scale], judge.curve.w]))
+    names, parts, bodies = zip(*rows, strict=True) if rows else ((), (), ())
+    return pa.table({"name": pa.array(names, pa.string()), "part": pa.array(parts, pa.int32()), "body": pa.array(bodies, pa.binary())})
+
+
+def restored(rows: pa.Table) -> Judge:
+    found: dict[str, list[tuple[int, bytes]]] = {}
+    for name, part, body in zip(*(rows.column(i).to_pylist() for i in range(3)), strict=True):
+        found.setdefault(name, []).append((part, body))
+
+    def get(name: str, kind) -> np.ndarray:
+        return np.frombuffer(b"".join(b for _, b in sorted(found.pop(name))), dtype=kind)
+
+    if "unseen" not in found:
+        return Judge(None, None)
+    held = [(get(f"{n} keys", np.uint64), get(f"{n} values", np.float32)) for n in HELD]
+    ratios = Ratios(*held, float(get("unseen", float)[0]))
+    if "curve" not in found:
+        return Judge(ratios, None)
+    curve = Curve.__new__(Curve)
+    mean, scale, curve.w = get("curve", float).reshape(3, -1)
+    curve.mean, curve.scale = mean[1:], scale[1:]
+    return Judge(ratios, curve)
 
 
 def score_column(docs: DataFrame, judge: Judge, text: str = "text") -> DataFrame:
@@ -353,7 +415,7 @@ def score_column(docs: DataFrame, judge: Judge, text: str = "text") -> DataFrame
 
     @F.arrow_udf("double")
     def score(texts: pa.Array) -> pa.Array:
-        return pa.array(curve.score(_reader(held, name, BOTH).evidence(texts.to_pylist())))
+        return pa.array(curve.score(_reader(held, name, BOTH).evidence(texts)))
 
     return docs.withColumn("_fj_score", score(F.col(f"`{text}`").cast("string")))
 

@@ -271,27 +271,28 @@ def _texts():
     return [(t, int(y)) for t, y in texts] + [("the zorgle the", 1), ("", 0), ("... a", 0)]
 
 
-def _models(spark, texts):
-    toxicity.ship(spark)
-    rows = [(i % 2, y, t) for i, (t, y) in enumerate(texts)]
-    return toxicity.models(toxicity.pair_counts(spark.createDataFrame(rows, "half int, toxic int, text string")))
+def _models(texts):
+    return toxicity.models([t for t, _ in texts], np.array([y for _, y in texts]), np.arange(len(texts)) % 2)
 
 
 @pytest.mark.parametrize("m", [0, 1, 2])
-def test_toxicity_ratios_are_those_of_plain_models(spark, m):
+def test_toxicity_ratios_are_those_of_plain_models(m):
     texts = _texts()
     plain = PlainModels([r for i, r in enumerate(texts) if m == toxicity.BOTH or i % 2 != m])
-    got = _models(spark, texts)[m]
+    got = _models(texts)[m]
 
-    def ratio(held, word, other=np.nan):
-        return float(got.look(held, np.array([toxicity.hashed(word)], dtype=np.uint64), other)[0])
+    def ratio(held, word):
+        value, known = toxicity.Table(*held).find(np.array([toxicity.hashed(word)], dtype=np.uint64))
+        assert known[0]
+        return float(value[0])
 
     for w in plain.shared:
         assert ratio(got.words, w) == pytest.approx(np.log(plain.word(w, 1) / plain.word(w, 0)), abs=1e-4)
+    pairs = toxicity.Table(*got.pairs)
     for u, w in plain.pool:
         name = np.array([toxicity.hashed(u)], dtype=np.uint64) if u else np.array([toxicity.START])
         key = toxicity.pair_hash(name, np.array([toxicity.hashed(w)], dtype=np.uint64))
-        assert float(got.look(got.pairs, key, np.nan)[0]) == pytest.approx(np.log(plain.pair(u, w, 1) / plain.pair(u, w, 0)), abs=1e-4)
+        assert float(pairs.find(key)[0][0]) == pytest.approx(np.log(plain.pair(u, w, 1) / plain.pair(u, w, 0)), abs=1e-4)
     # What was never seen: a word of known letters, one of unknown letters, a pair.
     assert "idioticest" not in plain.shared
     assert ratio(got.fronts, "idioti") == pytest.approx(np.log(plain.word("idioticest", 1) / plain.word("idioticest", 0)), abs=1e-4)
@@ -301,6 +302,19 @@ def test_toxicity_ratios_are_those_of_plain_models(spark, m):
         assert len(got.pairs[0]) == len(plain.pool) and len(got.words[0]) == len(plain.shared)  # every unit, however rare
 
 
+def test_toxicity_table_finds_what_it_holds():
+    g = np.random.default_rng(4)
+    for n in (0, 1, 2, 1000):
+        names = np.unique(g.integers(1, 2**64 - 1, n, dtype=np.uint64))
+        names[: n // 2] = np.unique(names[: n // 2] >> np.uint64(20))[: n // 2]  # crowded buckets
+        names = np.unique(names)
+        table = toxicity.Table(names, np.arange(len(names), dtype=np.float32))
+        value, known = table.find(names)
+        assert known.all() and (value == np.arange(len(names))).all()
+        other = np.setdiff1d(names + np.uint64(1), names)
+        assert not table.find(other)[1].any()
+
+
 def test_toxicity_probabilities_sum_to_one():
     plain = PlainModels(_texts())
     unseen = [plain.kept(0, 0)]
@@ -312,9 +326,9 @@ def test_toxicity_probabilities_sum_to_one():
         assert 0.5 < shared < 1
 
 
-def test_toxicity_evidence_of_texts(spark):
+def test_toxicity_evidence_of_texts():
     texts = _texts()
-    got = _models(spark, texts)[toxicity.BOTH]
+    got = _models(texts)[toxicity.BOTH]
     plain = PlainModels(texts)
     asked = ["the idiots of the zorgle", None, "", " ... ", "x " * 5_000, "THE, zorgle! qqq the the"]
     for chunk in (2, toxicity.CHUNK):
