@@ -44,12 +44,12 @@ from pyspark.sql import functions as F
 from fragjoin.llm.common import cut, ship, table
 
 #: The sample's bounds: labelled rows of a class, bytes of their text.
-ROWS, SIZE = 6_000, 24 << 20
+ROWS, SIZE = 4_000, 16 << 20
 LEAD, DISCOUNT, STRENGTH, RATE, CUT = 6, 0.75, 20.0, 0.005, 0.7
 STRIP = ".,;:!?\"'()[]{}<>#*|_-~`+=/\\$%&@^"
 HELD = ("words", "after", "fronts", "pairs")
 #: Words a worker scores at once (and the rest of one text); results do not depend on it.
-CHUNK = 500_000
+CHUNK = 250_000
 #: Models: 0 and 1 have not counted that half of the sample, 2 counts all. Columns that each counts, ordinary and
 #: toxic, of ordinary and toxic texts of the first and of the second half.
 BOTH = 2
@@ -143,27 +143,31 @@ def chunked(texts: list[str | None]) -> Iterator[Words]:
 
 def models(texts: list[str], toxic: np.ndarray, half: np.ndarray) -> dict[int, Ratios | None]:
     """Log ratios of the three models (None where a class has no word)."""
-    parts = list(chunked(texts))
     # Distinct words, their leading letters, distinct pairs; everything below is arrays over these.
-    names, at = np.unique(np.concatenate([c.names for c in parts]), return_index=True)
-    fronts = np.concatenate([c.fronts(np.arange(len(c.names))) for c in parts])[at][names != 0]
-    names = names[names != 0]
-    letters, front_of = np.unique(fronts, return_inverse=True)
-    w, u = np.concatenate([c.word for c in parts]), np.concatenate([c.before for c in parts])
-    starts = np.cumsum([0] + [c.count for c in parts])
-    side = np.concatenate([(2 * half + toxic)[n + c.doc] for n, c in zip(starts, parts, strict=False)]).astype(np.int8) if len(w) else np.zeros(0, np.int8)
-    del parts
-    pairs, first, pair_of = np.unique(pair_hash(u, w), return_index=True, return_inverse=True)
-    w, u, heads = w[first], u[first], np.unique(u)
-    pair_of *= 4
-    pair_of += side
-    counts = np.bincount(pair_of, minlength=4 * len(pairs)).reshape(-1, 4).astype(np.int32)
-    del pair_of, side, first
+    found: dict[str, list[np.ndarray]] = {k: [] for k in ("names", "fronts", "w", "u", "side")}
+    side_of, n = (2 * half + toxic).astype(np.int8), 0
+    for c in chunked(texts):
+        own = np.flatnonzero(c.names)
+        for k, x in (("names", c.names[own]), ("fronts", c.fronts(own)), ("w", c.word), ("u", c.before), ("side", side_of[n + c.doc])):
+            found[k].append(x)
+        n += c.count
+    names, at = np.unique(np.concatenate(found["names"]), return_index=True)
+    letters, front_of = np.unique(np.concatenate(found["fronts"])[at], return_inverse=True)
+    w, u, side = (np.concatenate(found.pop(k)) for k in ("w", "u", "side"))
+    del found
+    heads, key = np.unique(u), pair_hash(u, w)
+    order = np.argsort(key)
+    key, side = key[order], side[order]
+    start = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]])[: len(key)])
+    pairs, order = key[start], order[start]
+    counts = [np.add.reduceat(side == s, start, dtype=np.int32) if len(start) else np.zeros(0, np.int32) for s in range(4)]
+    del key, side, start
+    w, u = w[order], u[order]
     w_of, u_of = np.searchsorted(names, w).astype(np.int32), np.searchsorted(heads, u).astype(np.int32)
     del w, u
     out: dict[int, Ratios | None] = {}
     for m, (ordinary, poisoned) in COUNTED.items():
-        seen = [sum(counts[:, i] for i in c) for c in (ordinary, poisoned)]
+        seen = [sum(counts[i] for i in c) for c in (ordinary, poisoned)]
         out[m] = _ratios(names, letters, front_of, pairs, heads, w_of, u_of, seen)
     return out
 

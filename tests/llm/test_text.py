@@ -408,6 +408,32 @@ def test_neighbours_against_brute_force(spark):
     assert [i for _, i, _ in sorted(got[0])] == [1000, 1001, 1002, 1003, 1004]
 
 
+def test_tree_walks_leaves_in_growing_distance():
+    g = np.random.default_rng(5)
+    points = np.concatenate([g.normal(size=(700, 4)), np.zeros((50, 4))])
+    tree, cover = ann.Tree(points, 20), ann.Tree(points, 20, cover=True)
+    assert sorted(np.concatenate(tree.members)) == list(range(750))
+    for q in g.normal(size=(20, 4)):
+        walked = list(tree.walk(q))
+        assert [d for d, _ in walked] == sorted(d for d, _ in walked) and len(walked) == len(tree.members)
+        for d, leaf in walked:
+            assert d <= ((points[tree.members[leaf]] - q) ** 2).sum(1).min() + 1e-12
+        assert next(cover.walk(q)) == (0.0, cover.leaves(q[None])[0])
+    assert all(i in cover.members[leaf] for i, leaf in enumerate(cover.leaves(points)))
+
+
+def test_neighbours_over_parts_and_blocks(spark, monkeypatch):
+    """Cells dealt over parts and searched in blocks of queries give the same answer."""
+    rows, _ = _vectors()
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int")
+    want = sorted(map(tuple, ann.nearest(df, F.pmod("vec_id", F.lit(50)) == 0).collect()))
+    monkeypatch.setattr(ann, "CELL", 60)
+    monkeypatch.setattr(ann, "SAMPLE", 64)
+    monkeypatch.setattr(ann, "BLOCK", 3)
+    got = sorted(map(tuple, ann.nearest(df, F.pmod("vec_id", F.lit(50)) == 0).collect()))
+    assert len(got) == len(want) and len(set(got) & set(want)) >= 0.95 * len(want)
+
+
 def test_neighbours_of_little(spark):
     few = spark.createDataFrame([(0, [1.0, 0.0]), (50, [1.0, 1.0]), (7, [0.0, 2.0])], "vec_id long, embedding array<float>")
     got = ann.nearest(few, F.col("vec_id") % 50 == 0).orderBy("query_id", "rank").collect()
