@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from fragjoin.plans.block import Agg, Block
 from fragjoin.plans.engine import run
 from fragjoin.plans.execute import BROADCAST_BYTES
 from fragjoin.sources.catalog import load, sizes
@@ -72,7 +73,7 @@ def register() -> None:
 
     q("scan_lineitem", lambda s, d: _t(s, d, "lineitem").select("l_orderkey", "l_partkey").agg(F.sum("l_partkey").alias("s"), F.count("*").alias("n")), "SELECT CAST(sum(l_partkey) AS BIGINT) AS s, count(*) AS n FROM lineitem")
     q("sort_max", lambda s, d: _t(s, d, "lineitem").agg(F.max(13 - 7 * F.col("l_partkey")).alias("m")), "SELECT max(13 - 7 * l_partkey) AS m FROM lineitem")
-    q("filter_shipdate", lambda s, d: _t(s, d, "lineitem").where("l_shipdate BETWEEN timestamp_ntz'1994-01-01 00:00:00' AND timestamp_ntz'1994-12-31 00:00:00' AND l_returnflag IN ('A', 'R') AND l_linestatus LIKE 'O%' AND l_tax IS NOT NULL").groupBy("l_returnflag").agg(F.count("*").alias("n")), "SELECT l_returnflag, count(*) AS n FROM lineitem WHERE l_shipdate BETWEEN TIMESTAMP '1994-01-01' AND TIMESTAMP '1994-12-31' AND l_returnflag IN ('A', 'R') AND l_linestatus LIKE 'O%' AND l_tax IS NOT NULL GROUP BY 1")
+    q("filter_shipdate", lambda s, d: _t(s, d, "lineitem").where("l_shipdate BETWEEN timestamp_ntz'1996-01-01 00:00:00' AND timestamp_ntz'1996-12-31 00:00:00' AND l_returnflag IN ('A', 'R') AND l_linestatus LIKE 'O%' AND l_tax IS NOT NULL").groupBy("l_returnflag").agg(F.count("*").alias("n")), "SELECT l_returnflag, count(*) AS n FROM lineitem WHERE l_shipdate BETWEEN TIMESTAMP '1996-01-01' AND TIMESTAMP '1996-12-31' AND l_returnflag IN ('A', 'R') AND l_linestatus LIKE 'O%' AND l_tax IS NOT NULL GROUP BY 1")
     q("project_rev", lambda s, d: _t(s, d, "lineitem").select("l_orderkey", "l_linenumber", (money("l_extendedprice") * (1 - money("l_discount"))).cast("double").alias("rev")), "SELECT l_orderkey, l_linenumber, CAST(CAST(l_extendedprice AS DECIMAL(18,2)) * (1 - CAST(l_discount AS DECIMAL(18,2))) AS DOUBLE) AS rev FROM lineitem")
     for name, hint in (("join_hash", "shuffle_hash"), ("join_merge", "merge")):
         q(name, lambda s, d, h=hint: _lo(s, d, h), _LO_SQL)
@@ -96,7 +97,11 @@ def register() -> None:
     q("topk_per_nation", lambda s, d: _t(s, d, "customer").withColumn("r", F.row_number().over(Window.partitionBy("c_nationkey").orderBy(F.desc("c_acctbal"), "c_custkey"))).where("r <= 3").select("c_nationkey", "r", "c_custkey"), "SELECT c_nationkey, r::INT AS r, c_custkey FROM (SELECT *, row_number() OVER (PARTITION BY c_nationkey ORDER BY c_acctbal DESC, c_custkey) AS r FROM customer) x WHERE r <= 3")
     q("sort_offset", lambda s, d: _t(s, d, "orders").select("o_orderkey").orderBy(F.desc("o_orderkey")).offset(5).limit(7), "SELECT o_orderkey FROM orders ORDER BY 1 DESC LIMIT 7 OFFSET 5")
     for name, fn, sql in (("set_union_all", "unionAll", "UNION ALL"), ("set_intersect", "intersect", "INTERSECT"), ("set_intersect_all", "intersectAll", "INTERSECT ALL"), ("set_except", "subtract", "EXCEPT"), ("set_except_all", "exceptAll", "EXCEPT ALL")):
-        q(name, lambda s, d, f=fn: getattr(_t(s, d, "customer").select(F.col("c_nationkey").alias("k")), f)(_t(s, d, "supplier").where("s_suppkey % 3 = 0").select(F.col("s_nationkey").alias("k"))), f"SELECT c_nationkey AS k FROM customer {sql} SELECT s_nationkey FROM supplier WHERE s_suppkey % 3 = 0")
+        q(
+            name,
+            lambda s, d, f=fn: getattr(_t(s, d, "part").select(F.col("p_size").alias("k")), f)(_t(s, d, "customer").select(F.col("c_nationkey").alias("k"))),
+            f"SELECT p_size AS k FROM part {sql} SELECT c_nationkey FROM customer",
+        )
     q("set_union", lambda s, d: _t(s, d, "customer").select(F.col("c_nationkey").alias("k")).union(_t(s, d, "supplier").select("s_nationkey")).distinct(), "SELECT c_nationkey AS k FROM customer UNION SELECT s_nationkey FROM supplier")
     q("fn_string", lambda s, d: _t(s, d, "customer").select("c_custkey", F.upper("c_mktsegment").alias("u"), F.substring("c_name", 1, 4).alias("h"), F.split_part("c_name", F.lit("#"), F.lit(2)).alias("num"), F.regexp_replace("c_name", "[0-9]+", "N").alias("x"), F.length("c_name").alias("n")), "SELECT c_custkey, upper(c_mktsegment) AS u, substr(c_name, 1, 4) AS h, split_part(c_name, '#', 2) AS num, regexp_replace(c_name, '[0-9]+', 'N', 'g') AS x, length(c_name)::INT AS n FROM customer")
     q("fn_date", lambda s, d: _t(s, d, "orders").select("o_orderkey", F.year("o_orderdate").alias("y"), F.date_format(F.date_trunc("month", F.col("o_orderdate").cast("timestamp")), "yyyy-MM-dd").alias("mon"), F.datediff(F.lit("2000-01-01").cast("date"), F.col("o_orderdate").cast("date")).alias("days")), "SELECT o_orderkey, year(o_orderdate)::INT AS y, strftime(date_trunc('month', o_orderdate), '%Y-%m-%d') AS mon, date_diff('day', o_orderdate::DATE, DATE '2000-01-01')::INT AS days FROM orders")
@@ -105,9 +110,33 @@ def register() -> None:
     q("fn_array", lambda s, d: _t(s, d, "nation").select("n_nationkey", F.aggregate(F.transform(F.sequence(F.lit(0), F.col("n_nationkey")), lambda x: x * 2), F.lit(0), lambda a, x: a + x).alias("s")), "SELECT n_nationkey, list_sum(list_transform(range(0, n_nationkey + 1), lambda x: x * 2))::INT AS s FROM nation")
     q("sub_scalar", lambda s, d: _t(s, d, "customer").crossJoin(F.broadcast(_t(s, d, "customer").agg(F.avg("c_acctbal").alias("mean")))).where("c_acctbal > mean").groupBy("c_mktsegment").agg(F.count("*").alias("n")), "SELECT c_mktsegment, count(*) AS n FROM customer WHERE c_acctbal > (SELECT avg(c_acctbal) FROM customer) GROUP BY 1")
     q("sub_exists", lambda s, d: _t(s, d, "customer").join(_t(s, d, "orders").where("o_totalprice > 100000"), F.col("c_custkey") == F.col("o_custkey"), "left_semi").groupBy("c_mktsegment").agg(F.count("*").alias("n")), "SELECT c_mktsegment, count(*) AS n FROM customer c WHERE EXISTS (SELECT 1 FROM orders o WHERE o.o_custkey = c.c_custkey AND o_totalprice > 100000) GROUP BY 1")
+    q("sub_in", lambda s, d: _viewed(s, d, "SELECT c_mktsegment, count(*) AS n FROM v_customer WHERE c_nationkey IN (SELECT s_nationkey FROM v_supplier WHERE s_acctbal > 5000) GROUP BY 1"), "SELECT c_mktsegment, count(*) AS n FROM customer WHERE c_nationkey IN (SELECT s_nationkey FROM supplier WHERE s_acctbal > 5000) GROUP BY 1")
+    q("sub_lateral", lambda s, d: _viewed(s, d, "SELECT n_name, x.n, x.top FROM v_nation, LATERAL (SELECT count(*) AS n, max(s_suppkey) AS top FROM v_supplier WHERE s_nationkey = n_nationkey) x"), "SELECT n_name, x.n, x.top FROM nation, LATERAL (SELECT count(*) AS n, max(s_suppkey) AS top FROM supplier WHERE s_nationkey = n_nationkey) x")
+    q("agg_approx_distinct", lambda s, d: _approx(s, d), "SELECT l_returnflag, TRUE AS within FROM lineitem GROUP BY 1")
+    q("agg_two_arguments", _two_arguments, "SELECT o_orderpriority, round(corr(l_quantity, l_extendedprice), 6) AS r, round(covar_samp(l_quantity, l_extendedprice), 3) AS cs, round(covar_pop(l_quantity, l_extendedprice), 3) AS cp, round(regr_slope(l_quantity, l_extendedprice), 9) AS b FROM lineitem JOIN orders ON l_orderkey = o_orderkey GROUP BY 1")
     q("stream_sessions_batch", lambda s, d: _sessions(s, d), "SELECT user_id, count(*) AS sessions, CAST(sum(n) AS BIGINT) AS n FROM (SELECT user_id, k, count(*) AS n FROM (SELECT user_id, sum(brk) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS k FROM (SELECT user_id, ts, event_id, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 1 DAY THEN 0 ELSE 1 END AS brk FROM events) a) b GROUP BY 1, 2) c GROUP BY 1")
 
 
+def _viewed(s, d, sql: str):
+    for t in ("customer", "supplier", "nation"):
+        _t(s, d, t).createOrReplaceTempView(f"v_{t}")
+    return s.sql(sql)
+
+
+def _approx(s, d):
+    """Distinct suppliers by sketches that merge over units, within six standard errors of the exact number."""
+    block = Block(("lineitem", "orders"), W1.joins, ("l_returnflag",), (Agg("approx_distinct", "about", "l_suppkey"), Agg("count_distinct", "exact", "l_suppkey")))
+    got = run(s, d, block, "pairgrid", 4)
+    return got.select("l_returnflag", (F.abs(F.col("about") - F.col("exact")) <= F.greatest(F.lit(1.0), 6 * 1.04 / 64 * F.col("exact"))).alias("within"))
+
+
+def _two_arguments(s, d):
+    """Aggregates of two arguments by mergeable sums over units."""
+    kinds = (("corr", "r", 6), ("covar_samp", "cs", 3), ("covar_pop", "cp", 3), ("regr_slope", "b", 9))
+    block = Block(W1.tables, W1.joins, W1.group_by, tuple(Agg(k, a, "l_quantity", "l_extendedprice") for k, a, _ in kinds))
+    return run(s, d, block, "pairgrid", 4).select("o_orderpriority", *[F.round(a, n).alias(a) for _, a, n in kinds])
+
+
 def _sessions(s, d):
     e = _t(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
     return e.groupBy(F.session_window("ts", "1 day"), "user_id").agg(F.count("*").alias("n")).groupBy("user_id").agg(F.count("*").alias("sessions"), F.sum("n").alias("n"))

@@ -2,13 +2,17 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from fragjoin.plans.scratch import cut
 from fragjoin.sources.catalog import FILE, ROW
 
 RID, SEG = "_fj_rid", "_fj_seg"
+#: Files whose offsets (a path and a number each) are broadcast.
+BROADCAST_FILES = 100_000
+#: Quantiles a segment from which hot keys and weighted boundaries are read.
+FINE = 8
 
 
 def file_rids(df: DataFrame) -> DataFrame:
@@ -16,11 +20,16 @@ def file_rids(df: DataFrame) -> DataFrame:
 
     ``df`` comes from ``catalog.load(..., with_rid=True)``. One row a file is broadcast; nothing is shuffled.
     """
+    listed = len(df.inputFiles())
+    if listed == 1:
+        return df.withColumnRenamed(ROW, RID).drop(FILE)
     # One row a file, ordered by name; a file's rows are its largest index plus one.
     files = df.groupBy(FILE).agg((F.max(ROW) + 1).alias("_fj_rows"))
     before = F.sum("_fj_rows").over(Window.orderBy(FILE).rowsBetween(Window.unboundedPreceding, -1))
     starts = files.select(FILE, F.coalesce(before, F.lit(0)).alias("_fj_start"))
-    return df.join(F.broadcast(starts), FILE).withColumn(RID, F.col("_fj_start") + F.col(ROW)).drop(FILE, ROW, "_fj_start")
+    # The listing is known to the driver; beyond the bound the few columns are merged.
+    starts = F.broadcast(starts) if listed <= BROADCAST_FILES else starts.hint("merge")
+    return df.join(starts, FILE).withColumn(RID, F.col("_fj_start") + F.col(ROW)).drop(FILE, ROW, "_fj_start")
 
 
 def ordered_rids(df: DataFrame, order_by: list[str], parts: int | None = None) -> DataFrame:
@@ -48,13 +57,20 @@ def by_bytes(df: DataFrame, p: int, width, total: int) -> DataFrame:
     ``width``: bytes of a row. Ranges of ids are summed first, so that running offsets of rows
     come from their own range only.
     """
-    spans = df.withColumn("_fj_w", F.expr(width).cast("long") if isinstance(width, str) else width.cast("long")).withColumn("_fj_r", F.shiftright(RID, 12))
-    sums = spans.groupBy("_fj_r").agg(F.sum("_fj_w").alias("_fj_b"))
-    before = F.sum("_fj_b").over(Window.orderBy("_fj_r").rowsBetween(Window.unboundedPreceding, -1))
-    starts = sums.select("_fj_r", F.coalesce(before, F.lit(0)).alias("_fj_start"))
-    inner = F.sum("_fj_w").over(Window.partitionBy("_fj_r").orderBy(RID).rowsBetween(Window.unboundedPreceding, -1))
-    placed = spans.join(starts, "_fj_r").withColumn("_fj_off", F.col("_fj_start") + F.coalesce(inner, F.lit(0)))
-    return placed.withColumn(SEG, F.expr(f"CAST((_fj_off * {p}L) div {max(total, 1)}L AS INT)")).drop("_fj_w", "_fj_r", "_fj_start", "_fj_off")
+    size = (F.expr(width) if isinstance(width, str) else width).cast("long")
+    spans = df.withColumns({"_fj_w": size, "_fj_r": F.shiftright(RID, 12), "_fj_rr": F.shiftright(RID, 24)})
+    # Offsets of wide ranges, of ranges inside a wide one, of rows inside a range: 2^12 entries or fewer follow each
+    # other, and only the wide ranges (one in 2^24 rows) pass through one task.
+    sums = spans.groupBy("_fj_rr", "_fj_r").agg(F.sum("_fj_w").alias("_fj_b"))
+
+    def before(what: str, by: Window, at: str) -> Column:
+        return F.coalesce(F.sum(what).over(by.orderBy(at).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+
+    wide = sums.groupBy("_fj_rr").agg(F.sum("_fj_b").alias("_fj_bb"))
+    wide = wide.select("_fj_rr", before("_fj_bb", Window, "_fj_rr").alias("_fj_far"))
+    starts = sums.join(wide, "_fj_rr").select("_fj_r", (F.col("_fj_far") + before("_fj_b", Window.partitionBy("_fj_rr"), "_fj_r")).alias("_fj_start"))
+    placed = spans.join(starts, "_fj_r").withColumn("_fj_off", F.col("_fj_start") + before("_fj_w", Window.partitionBy("_fj_r"), RID))
+    return placed.withColumn(SEG, F.expr(f"CAST((_fj_off * {p}L) div {max(total, 1)}L AS INT)")).drop("_fj_w", "_fj_r", "_fj_rr", "_fj_start", "_fj_off")
 
 
 def by_predicate(df: DataFrame, column: str, low, high) -> DataFrame:
@@ -68,15 +84,31 @@ def by_predicate(df: DataFrame, column: str, low, high) -> DataFrame:
 
 
 def range_bounds(df: DataFrame, column: str, parts: int, weight: str | None = None, weights: list[float] | None = None) -> list:
-    """Inner boundaries of key ranges with equal weight (or in proportion to ``weights``), by approximate quantiles."""
+    """Inner boundaries of key ranges with equal weight (or in proportion to ``weights``), by approximate quantiles.
+
+    With a row ``weight``, the weights of many narrow ranges (a fixed number a part) are summed and cut on the driver.
+    """
     shares = weights or [1.0] * parts
     at = [sum(shares[: i + 1]) / sum(shares) for i in range(parts - 1)]
     if not at:
         return []
     if weight is None:
-        found = df.agg(F.percentile_approx(column, F.array(*[F.lit(a) for a in at]), F.lit(20_000))).first()[0]
-    else:
-        found = df.agg(F.percentile(F.col(column), F.array(*[F.lit(a) for a in at]), F.expr(weight))).first()[0]
+        return _quantiles(df, column, at)
+    fine = sorted(set(_quantiles(df, column, [i / (FINE * parts) for i in range(1, FINE * parts)])))
+    if not fine:
+        return []
+    place = F.size(F.filter(F.array(*[F.lit(b) for b in fine]), lambda b: b <= F.col(column)))
+    sums = {r[0]: float(r[1] or 0) for r in df.where(F.col(column).isNotNull()).groupBy(place).agg(F.sum(F.expr(weight))).collect()}
+    run, total, out = 0.0, sum(sums.values()), []
+    for i, b in enumerate(fine):
+        run += sums.get(i, 0.0)
+        while len(out) < len(at) and run >= at[len(out)] * total:
+            out.append(b)
+    return out + [fine[-1]] * (len(at) - len(out))
+
+
+def _quantiles(df: DataFrame, column: str, at: list[float]) -> list:
+    found = df.agg(F.percentile_approx(column, F.array(*[F.lit(a) for a in at]), F.lit(max(2_000, 20 * len(at))))).first()[0]
     return list(found or [])
 
 
@@ -89,11 +121,33 @@ def by_bounds(df: DataFrame, column: str, bounds: list) -> DataFrame:
 
 
 def co_partition(big: DataFrame, second: DataFrame, on: tuple[str, str], parts: int, how: str = "range", weights: list[float] | None = None) -> tuple[DataFrame, DataFrame]:
-    """The same segment for equal keys of both tables: equal-weight ranges of the larger table's keys, or hashes."""
-    if how == "hash":
+    """The same segment for equal keys of both tables: equal-weight ranges of the larger table's keys, or hashes.
+
+    A key that fills several fine quantiles is hot: the larger table's rows of it are dealt over all segments, and the
+    second table's rows of it go to each, so every pair of rows still meets once. Keys without an order that
+    quantiles know (strings) are hashed.
+    """
+    numeric = big.schema[on[0]].dataType.typeName() not in ("string", "binary", "boolean", "array", "struct", "map")
+    if how == "hash" or not numeric:
         return tuple(df.withColumn(SEG, F.pmod(F.xxhash64(c), F.lit(parts)).cast("int")) for df, c in zip((big, second), on, strict=True))
-    bounds = range_bounds(big, on[0], parts, weights=weights)
-    return by_bounds(big, on[0], bounds), by_bounds(second, on[1], bounds)
+    shares = weights or [1.0] * parts
+    ends = [sum(shares[: i + 1]) / sum(shares) for i in range(parts - 1)]
+    fine = [i / (FINE * parts) for i in range(1, FINE * parts)] if parts > 1 else []
+    found = _quantiles(big, on[0], ends + fine) if parts > 1 else []
+    bounds, steps = found[: len(ends)], found[len(ends) :]
+    heavy = sorted({a for a, b, c in zip(steps, steps[1:], steps[2:], strict=False) if a == b == c})
+    big, second = by_bounds(big, on[0], bounds), by_bounds(second, on[1], bounds)
+    if heavy:
+        big = big.withColumn(SEG, F.when(F.col(on[0]).isin(heavy), salt_of(big, parts)).otherwise(F.col(SEG)))
+        every = F.sequence(F.lit(0), F.lit(parts - 1))
+        second = second.withColumn(SEG, F.explode(F.when(F.col(on[1]).isin(heavy), every).otherwise(F.array(SEG))))
+    return big, second
+
+
+def salt_of(df: DataFrame, salts: int) -> Column:
+    """A number below ``salts`` that a recomputed task deals again: from the row's place in its file, else from its values."""
+    by = [FILE, ROW] if FILE in df.columns else [c for c in df.columns if c != SEG]
+    return F.pmod(F.xxhash64(*[F.col(f"`{c}`") for c in by]), F.lit(salts)).cast("int")
 
 
 def salted(big: DataFrame, second: DataFrame, on: tuple[str, str], salts: int, share: float = 0.01) -> tuple[DataFrame, DataFrame, list]:
@@ -103,6 +157,6 @@ def salted(big: DataFrame, second: DataFrame, on: tuple[str, str], salts: int, s
     """
     total = big.count()
     heavy = [r[0] for r in big.groupBy(on[0]).count().where(F.col("count") > share * total).collect()]
-    salt = F.when(F.col(on[0]).isin(heavy), F.pmod(F.monotonically_increasing_id(), F.lit(salts))).otherwise(F.lit(0)) if heavy else F.lit(0)
+    salt = F.when(F.col(on[0]).isin(heavy), salt_of(big, salts)).otherwise(F.lit(0)) if heavy else F.lit(0)
     copies = F.when(F.col(on[1]).isin(heavy), F.sequence(F.lit(0), F.lit(salts - 1))).otherwise(F.array(F.lit(0))) if heavy else F.array(F.lit(0))
     return big.withColumn("_fj_salt", salt.cast("int")), second.withColumn("_fj_salt", F.explode(copies)), heavy

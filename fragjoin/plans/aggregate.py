@@ -12,10 +12,6 @@ from pyspark.sql import functions as F
 
 from fragjoin.plans.block import Agg
 
-#: Kinds that only the host can compute over joined rows.
-HOLISTIC = {"median", "percentile", "mode", "first", "last", "collect_list"}
-
-
 class NotDecomposable(ValueError):
     pass
 
@@ -64,15 +60,20 @@ def rule(a: Agg) -> tuple[dict[str, Column], dict[str, Column], Column]:
     if a.kind == "approx_distinct":
         return {p: F.hll_sketch_agg(x.cast("string"), F.lit(12))}, {p: F.hll_union_agg(p)}, F.hll_sketch_estimate(p)
     if a.kind == "count_distinct":
-        return {p: F.collect_set(x)}, {p: F.array_distinct(F.flatten(F.collect_list(p)))}, F.size(p).cast("long")
+        # The value is part of the partial's key (see ``partial``), so no task holds a group's domain.
+        return {}, {p: F.count_distinct(col(_value(a)))}, col(p)
     raise NotDecomposable(a.kind)
 
 
+def _value(a: Agg) -> str:
+    return f"_d_{a.alias}"
+
+
 def partial(df: DataFrame, keys, aggs, unit: str | None = None) -> DataFrame:
-    """Partial columns for each group, and for each unit if its column is given."""
-    by = [*([unit] if unit else []), *keys]
+    """Partial columns for each group (and unit, if its column is given); values to be counted once are keys of their own."""
+    by = [*([unit] if unit else []), *keys, *[F.expr(a.expr).alias(_value(a)) for a in aggs if a.kind == "count_distinct"]]
     made = {k: v for a in aggs for k, v in rule(a)[0].items()}
-    return df.groupBy(*by).agg(*[v.alias(k) for k, v in made.items()])
+    return df.groupBy(*by).agg(*[v.alias(k) for k, v in made.items()]) if made else df.select(*by).distinct()
 
 
 def final(df: DataFrame, keys, aggs) -> DataFrame:

@@ -2,15 +2,10 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 from fragjoin.plans import aggregate, execute
 from fragjoin.plans.block import Block
-from fragjoin.plans.scratch import new_path
-from fragjoin.sources.catalog import FILE, ROW
 
 
 def exchange(block: Block, inputs: dict[str, DataFrame]) -> DataFrame:
@@ -32,29 +27,9 @@ def prepare_fullpart(block: Block, inputs: dict[str, DataFrame], m: int, pair: t
 
     This cost is the baseline's own and is not counted in its timings.
     """
-    on = next((a, b) if j.left == pair[0] else (b, a) for j in block.joins if {j.left, j.right} == set(pair) for a, b in j.on)
-    spark = next(iter(inputs.values())).sparkSession
-    out = dict(inputs)
-    for t, c in zip(pair, on, strict=True):
-        name = f"fragjoin_{t}_{uuid.uuid4().hex[:12]}"
-        execute.narrowed(block, t, inputs[t]).drop(FILE, ROW).write.bucketBy(m, c).sortBy(c).option("path", new_path(spark, name)).saveAsTable(name)
-        out[t] = spark.table(name)
-    return out
+    return execute.prepare_pair(block, inputs, pair, m)
 
 
 def fullpart(block: Block, inputs: dict[str, DataFrame], pair: tuple[str, str]) -> DataFrame:
     """The block over prepared tables: the pair joins bucket by bucket, the other tables reach every worker whole."""
-    from functools import reduce
-
-    order = [pair[0], pair[1], *[t for t, _ in block.order() if t not in pair]]
-    own = Block(tuple(order), block.joins, block.group_by, block.aggs, {t: f for t, f in block.filters.items() if t not in pair}, block.project)
-    out = None
-    for t, joins in own.order():
-        df = execute.narrowed(own, t, inputs[t]).drop(FILE, ROW)
-        if out is None:
-            out = df
-            continue
-        on, where = execute.condition(joins, t, False)
-        tests = [F.col(a) == F.col(b) for a, b in on] + [F.expr(w) for w in where]
-        out = out.join(df.hint("merge") if t in pair else df, reduce(lambda x, y: x & y, tests))
-    return aggregate.direct(out, block.group_by, block.aggs)
+    return aggregate.direct(execute.join_prepared(block, inputs, pair), block.group_by, block.aggs)

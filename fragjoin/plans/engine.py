@@ -29,11 +29,16 @@ def run(spark: SparkSession, sf_dir: str, block: Block, method: str = "auto", m:
     if method == "single":
         return baselines.single(block, inputs)
     rows = more.pop("rows", None) or catalog.rows(spark, sf_dir, block.tables)
-    sizes = {t: n * catalog.WIDTHS.get(t, 64) for t, n in rows.items()}
+    other = catalog.measured({t: execute.narrowed(block, t, inputs[t]).drop(catalog.FILE, catalog.ROW) for t in rows if t not in catalog.WIDTHS})
+    sizes = {t: n * catalog.WIDTHS[t] if t in catalog.WIDTHS else other[t] for t, n in rows.items()}
     if method == "fullpart":
         pair = allocate.pick_pair(block, sizes)
         return baselines.fullpart(block, baselines.prepare_fullpart(block, inputs, m, pair), pair)
+    ready = more.pop("ready", None)
     layout = more.pop("layout", None) or choose(block, sizes, m, method, **more)
+    if mode == "prepared":
+        pair, q = layout.dims[0]
+        return execute.prepared(block, ready or execute.prepare_pair(block, inputs, pair, q), layout, rows)
     if mode == "union":
         return execute.union(block, inputs, layout, rows)
     return execute.tagged(block, inputs, layout, rows, hint)

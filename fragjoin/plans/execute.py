@@ -10,6 +10,7 @@ Filters and column choice come before tagging, since tagged bytes are multiplied
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass
 from functools import reduce
 from math import prod
@@ -19,8 +20,10 @@ from pyspark.sql import functions as F
 
 from fragjoin.operators import segment
 from fragjoin.plans import aggregate
-from fragjoin.plans.block import Block
+from fragjoin.plans.block import Block, Join
+from fragjoin.plans.scratch import new_path
 from fragjoin.plans.workunits import UNIT, units_of
+from fragjoin.sources import catalog
 from fragjoin.sources.catalog import FILE, ROW
 
 #: A table is sent whole to every executor only below this size (rows x row width); above it is placed by unit.
@@ -92,25 +95,34 @@ def join_all(block: Block, parts: dict[str, DataFrame], placed: set[str], hint:
     return out
 
 
+def within_bound(block: Block, whole: dict[str, DataFrame], rows: dict[str, int]) -> set[str]:
+    """Tables of which the block's rows and columns may be broadcast. Fixed widths where known, else measured over all rows."""
+    known = {t: rows[t] * catalog.WIDTHS[t] for t in whole if t in catalog.WIDTHS}
+    other = catalog.measured({t: narrowed(block, t, df).drop(FILE, ROW) for t, df in whole.items() if t not in known})
+    return {t for t, n in (known | other).items() if n <= BROADCAST_BYTES}
+
+
 def tag(block: Block, inputs: dict[str, DataFrame], layout: Layout, rows: dict[str, int], order_by: dict[str, list[str]] | None = None) -> tuple[dict[str, DataFrame], set[str]]:
     """Each table with its unit column where it is cut. A whole table beyond the broadcast bound is copied to all units."""
-    from fragjoin.sources.catalog import WIDTHS
-
     parts: dict[str, DataFrame] = {}
     placed: set[str] = set()
     order_by = order_by or {}
+    whole = {t for tables, q in layout.dims for t in tables if q == 1 and len(layout.dims) > 1 and layout.m > 1}
+    small = within_bound(block, {t: inputs[t] for t in whole if t in inputs}, rows)
     for at, (tables, q) in enumerate(layout.dims):
+        if not all(t in inputs for t in tables):
+            continue  # placed by the caller
         own = {t: inputs[t] for t in tables}
-        if q == 1 and len(layout.dims) > 1 and all(rows[t] * WIDTHS.get(t, 64) <= BROADCAST_BYTES for t in tables) and layout.m > 1:
+        if all(t in small for t in tables):
             for t in tables:
                 parts[t] = narrowed(block, t, own[t]).drop(FILE, ROW)
             continue
         if len(tables) == 2:
             a, b = tables
             on = next((x, y) if j.left == a else (y, x) for j in block.joins if {j.left, j.right} == {a, b} for x, y in j.on)
-            cut2 = segment.co_partition(narrowed(block, a, own[a]).drop(FILE, ROW), narrowed(block, b, own[b]).drop(FILE, ROW), on, q, layout.pair_how, list(layout.weights) if layout.weights else None)
+            cut2 = segment.co_partition(narrowed(block, a, own[a]), narrowed(block, b, own[b]), on, q, layout.pair_how, list(layout.weights) if layout.weights else None)
             for t, df in zip(tables, cut2, strict=True):
-                parts[t] = df
+                parts[t] = df.drop(FILE, ROW)
         else:
             t = tables[0]
             if q == 1:
@@ -129,7 +141,7 @@ def tag(block: Block, inputs: dict[str, DataFrame], layout: Layout, rows: dict[s
 def finish(block: Block, joined: DataFrame, unit: str | None = UNIT) -> DataFrame:
     if not block.aggs:
         return joined.select(*(block.project or block.group_by or [c for c in joined.columns if not c.startswith("_fj_")]))
-    unit = unit if unit in joined.columns else None
+    unit = unit if unit and unit in joined.columns else None
     return aggregate.final(aggregate.partial(joined, block.group_by, block.aggs, unit), block.group_by, block.aggs)
 
 
@@ -149,8 +161,8 @@ def unit_frames(block: Block, inputs, layout: Layout, rows) -> list[DataFrame]:
         if len(tables) == 2:
             a, b = tables
             on = next((x, y) if j.left == a else (y, x) for j in block.joins if {j.left, j.right} == {a, b} for x, y in j.on)
-            both = segment.co_partition(narrowed(block, a, inputs[a]).drop(FILE, ROW), narrowed(block, b, inputs[b]).drop(FILE, ROW), on, q, layout.pair_how)
-            cuts |= {t: (at, df) for t, df in zip(tables, both, strict=True)}
+            both = segment.co_partition(narrowed(block, a, inputs[a]), narrowed(block, b, inputs[b]), on, q, layout.pair_how)
+            cuts |= {t: (at, df.drop(FILE, ROW)) for t, df in zip(tables, both, strict=True)}
         elif q == 1:
             t = tables[0]
             cuts[t] = (at, narrowed(block, t, inputs[t]).drop(FILE, ROW).withColumn(segment.SEG, F.lit(0)))
@@ -173,6 +185,64 @@ def union(block: Block, inputs, layout: Layout, rows) -> DataFrame:
     return aggregate.final(reduce(DataFrame.unionByName, frames), block.group_by, block.aggs)
 
 
+def prepare_pair(block: Block, inputs: dict[str, DataFrame], pair: tuple[str, str], parts: int) -> dict[str, DataFrame]:
+    """The pair written once as buckets sorted on its join column, filtered and narrowed; the other tables as they are.
+
+    Partitioning is paid beforehand: blocks over the prepared tables join bucket by bucket with no exchange.
+    """
+    on = next((a, b) if j.left == pair[0] else (b, a) for j in block.joins if {j.left, j.right} == set(pair) for a, b in j.on)
+    spark = next(iter(inputs.values())).sparkSession
+    out = dict(inputs)
+    for t, c in zip(pair, on, strict=True):
+        name = f"fragjoin_{t}_{uuid.uuid4().hex[:12]}"
+        ready = narrowed(block, t, inputs[t]).drop(FILE, ROW)
+        # One task a bucket writes it, so a bucket is one sorted file.
+        ready.repartition(parts, c).write.bucketBy(parts, c).sortBy(c).option("path", new_path(spark, name)).saveAsTable(name)
+        out[t] = spark.table(name)
+    return out
+
+
+def join_prepared(block: Block, inputs: dict[str, DataFrame], pair: tuple[str, str]) -> DataFrame:
+    """Joined rows over prepared tables: the pair bucket by bucket, the others by what suits their size."""
+    order = [pair[0], pair[1], *[t for t, _ in block.order() if t not in pair]]
+    own = Block(tuple(order), block.joins, block.group_by, block.aggs, {t: f for t, f in block.filters.items() if t not in pair}, block.project)
+    out = None
+    for t, joins in own.order():
+        df = narrowed(own, t, inputs[t]).drop(FILE, ROW)
+        if out is None:
+            out = df
+            continue
+        on, where = condition(joins, t, False)
+        tests = [F.col(a) == F.col(b) for a, b in on] + [F.expr(w) for w in where]
+        df = df.hint("merge") if t in pair else df
+        out = out.join(df, reduce(lambda x, y: x & y, tests)) if tests else out.crossJoin(df)
+    return out
+
+
+def prepared(block: Block, inputs: dict[str, DataFrame], layout: Layout, rows: dict[str, int]) -> DataFrame:
+    """The pair form over tables from ``prepare_pair``: a unit is a bucket and one segment of each other cut table.
+
+    Where no other table is cut this is the plan of perfect partitioning. Else the pair's joined rows go to the units of
+    their bucket, where they meet the other tables' segments.
+    """
+    (pair, q), *rest = layout.dims
+    if all(n == 1 for _, n in rest):
+        return aggregate.direct(join_prepared(block, inputs, pair), block.group_by, block.aggs)
+    inner = tuple(j for j in block.joins if {j.left, j.right} == set(pair))
+    key = next(a if j.left == pair[0] else b for j in inner for a, b in j.on)
+    joined = join_prepared(Block(tuple(pair), inner, tuple(block.names())), inputs, pair)
+    unit = units_of(F.pmod(F.hash(key), F.lit(q)), 0, layout.p)
+    joined = joined.withColumn(UNIT, F.explode(unit)).repartitionById(layout.m, UNIT)
+    # From here the joined pair is one table of the block, placed like any other.
+    name = "+".join(pair)
+    tables = (name, *[t for ts, _ in rest for t in ts])
+    joins = tuple(Join(*[name if t in pair else t for t in (j.left, j.right)], j.on, j.where) for j in block.joins if j not in inner)
+    filters = {t: f for t, f in block.filters.items() if t not in pair}
+    own = Block(tables, joins, block.group_by, block.aggs, filters, block.project)
+    parts, placed = tag(own, {t: inputs[t] for t in tables[1:]}, Layout(((("",), q), *rest)), rows)
+    return finish(own, join_all(own, parts | {name: joined}, placed | {name}, "shuffle_hash"))
+
+
 def plain(block: Block, inputs: dict[str, DataFrame], hint: str | None = None) -> DataFrame:
     """The block as one ordinary query: the exact answer, and with ``hint`` the exchange baseline."""
     out = None

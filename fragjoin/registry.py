@@ -3,13 +3,16 @@
 from __future__ import annotations
 
 from fragjoin import models, workloads
-from fragjoin.operators import relational
+from fragjoin.operators import relational, userdefined
+from fragjoin.sources import formats
 
 
 def _fill() -> None:
     if "alloc_symmetric" not in workloads.QUERIES:
         models.register()
         relational.register()
+        userdefined.register()
+        formats.register()
 
 
 def queries() -> dict:

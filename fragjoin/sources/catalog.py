@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from functools import reduce
+
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Average bytes of a row as text; sizes of tables are rows x width in all cost formulas.
@@ -40,5 +42,30 @@ def rows(spark: SparkSession, sf_dir: str, names) -> dict[str, int]:
     return {r["name"]: r["rows"] for r in every.collect()}
 
 
+def row_bytes(df: DataFrame) -> Column:
+    """Bytes of a row: strings and binaries as they are, nested values as text, eight bytes for any other."""
+    parts = [F.lit(0)]
+    for f in df.schema.fields:
+        c, kind = F.col(f"`{f.name}`"), f.dataType.typeName()
+        if kind in ("string", "binary"):
+            parts.append(F.coalesce(F.octet_length(c), F.lit(0)))
+        elif kind in ("array", "map", "struct"):
+            parts.append(F.coalesce(F.octet_length(F.to_json(F.struct(c))), F.lit(0)))
+        else:
+            parts.append(F.lit(8))
+    return reduce(lambda a, b: a + b, parts)
+
+
+def measured(frames: dict[str, DataFrame]) -> dict[str, int]:
+    """Bytes of each frame, measured over all its rows: one small job for all."""
+    if not frames:
+        return {}
+    each = [df.agg(F.coalesce(F.sum(row_bytes(df).cast("long")), F.lit(0)).alias("bytes")).select(F.lit(t).alias("name"), "bytes") for t, df in frames.items()]
+    return {r["name"]: r["bytes"] for r in reduce(DataFrame.unionAll, each).collect()}
+
+
 def sizes(spark: SparkSession, sf_dir: str, names) -> dict[str, int]:
-    return {n: r * WIDTHS.get(n, 64) for n, r in rows(spark, sf_dir, names).items()}
+    """Bytes of each table: rows x fixed width, or measured where no width is fixed."""
+    counted = rows(spark, sf_dir, names)
+    other = measured({n: load(spark, sf_dir, n) for n in names if n not in WIDTHS})
+    return {n: counted[n] * WIDTHS[n] if n in WIDTHS else other[n] for n in names}

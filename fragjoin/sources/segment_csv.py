@@ -14,6 +14,8 @@ from collections.abc import Iterator
 
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
+from fragjoin.plans.scratch import ship
+
 
 class ByteRange(InputPartition):
     def __init__(self, path: str, lo: int, hi: int):
@@ -92,6 +94,7 @@ class SegmentReader(DataSourceReader):
 
 
 def register(spark) -> None:
+    ship(spark)
     spark.dataSource.register(SegmentCsv)
 
 

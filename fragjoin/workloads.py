@@ -7,7 +7,7 @@ from functools import partial
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from fragjoin.plans import engine
+from fragjoin.plans import engine, execute
 from fragjoin.plans.block import Agg, Block, Join
 
 REV = "cast(l_extendedprice as decimal(18,2)) * (1 - cast(l_discount as decimal(18,2)))"
@@ -85,6 +85,10 @@ _W3 = _sql("n_name", _SIX.format("c_nationkey = n_nationkey"))
 for _m in ("ridgrid", "pairgrid", "fullpart", "exchange", "single", "default"):
     for _name, _b, _q in (("w1", W1, _W1), ("w2", W2, _W2), ("w3", W3, _W3)):
         add(f"{_name}_{_m}", partial(_block, _b, method=_m), _q)
+for _name, _b, _q in (("w1", W1, _W1), ("w2", W2, _W2), ("w3", W3, _W3)):
+    add(f"{_name}_pairgrid_prepared", partial(_block, _b, method="pairgrid", mode="prepared"), _q)
+_CUT = execute.Layout(((("lineitem", "orders"), 3), (("supplier",), 2)))
+add("w2_pairgrid_prepared_cut", partial(_block, W2, method="pairgrid", mode="prepared", layout=_CUT), _W2)
 add("w1_pairgrid_hash", partial(_block, W1, method="pairgrid", how="hash"), _W1)
 add("w1_union", partial(_block, W1, method="ridgrid", mode="union", m=4), _W1)
 add("w2_union_pairgrid", partial(_block, W2, method="pairgrid", mode="union", m=4), _W2)
