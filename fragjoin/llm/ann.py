@@ -5,11 +5,15 @@ pair divided by its squared true distance follows chi-square with ``DIMS`` degre
 next projected neighbour is farther than ``sqrt(quantile) * d_k`` (``d_k``: the k-th best true
 distance so far), a point not yet seen is among the k nearest with probability at most ``MISS``.
 
-A kd-tree cuts the projected space: its top, fitted on at most ``SAMPLE`` vectors, deals all
-vectors to cells (one task each); its lower levels, built in the cell over all its rows, give
-neighbours in growing projected distance. A query first searches its own cell, then,
-with the distance found, each other cell whose box the stopping test cannot rule out.
-Query blocks of at most ``BLOCK`` queries keep a task's memory bounded.
+A kd-tree cuts the projected space. Its top, fitted on the projections of at most ``SAMPLE`` vectors, deals all
+vectors to cells; its lower levels, built in the cell over all its rows, go on from there. A walk hands out
+leaves in growing projected distance from the query (a heap of nodes), at the top as in the cell, and ends where the
+stopping test holds. A query first searches its own cell, then, with the distance found, each other cell that the walk of
+the top reaches before the test ends it.
+
+Memory of a task is bounded at every size: a cell of more than ``CELL`` rows is dealt over parts of which a
+query visits each, and a cell that more than ``BLOCK`` queries visit is searched in blocks of queries. Only the rows of such
+a cell are copied, once a block.
 
 Equal vectors are one candidate that carries its k+1 smallest ids: any answer needs no more.
 
@@ -20,6 +24,8 @@ the smaller id; an empty table gives an empty result; repeated rows of one id an
 
 from __future__ import annotations
 
+import heapq
+import itertools
 import math
 from collections.abc import Iterator
 
@@ -30,7 +36,7 @@ from pyspark.sql import functions as F
 
 from fragjoin.llm.common import cut, ship, table
 
-DIMS, MISS, SAMPLE, CELL, BLOCK, LEAF, SEED = 8, 0.01, 20_000, 4_000, 50_000, 64, 20_240
+DIMS, MISS, SAMPLE, CELL, BLOCK, LEAF, SEED = 8, 0.01, 200_000, 4_000, 20_000, 256, 20_240
 
 
 def chi_square_quantile(p: float, dims: int) -> float:
@@ -50,66 +56,46 @@ def directions(size: int) -> np.ndarray:
     return np.random.Generator(np.random.PCG64(SEED)).standard_normal((size, DIMS))
 
 
-class Boxes:
-    """A kd-tree as its leaves' boxes: median cuts of the widest side until ``leaves`` or ``size`` is reached."""
+class Tree:
+    """A kd-tree: median cuts of the widest side down to ``size`` points a leaf.
+
+    ``cover``: boxes are the regions of the cuts and cover the whole space, else they are tight around the points.
+    """
 
-    def __init__(self, points: np.ndarray, size: int):
+    def __init__(self, points: np.ndarray, size: int, cover: bool = False):
+        dims = points.shape[1]
+        self.nodes: list[tuple] = []  # (side, value, left, right) or (leaf,)
         self.members: list[np.ndarray] = []
-        self.cuts: list = []
-        stack = [np.arange(len(points))]
+        low, high = [], []
+        stack = [(np.arange(len(points)), np.full(dims, -np.inf), np.full(dims, np.inf), -1, 0)]
         while stack:
-            at = stack.pop()
-            if len(at) <= size:
-                if len(at):
-                    self.members.append(at)
-                continue
+            at, lo, hi, parent, place = stack.pop()
+            me = len(self.nodes)
+            if parent >= 0:
+                node = list(self.nodes[parent])
+                node[place] = me
+                self.nodes[parent] = tuple(node)
             own = points[at]
-            side = int(np.argmax(own.max(0) - own.min(0)))
-            half = len(at) // 2
-            by = np.argpartition(own[:, side], half)
-            stack += [at[by[:half]], at[by[half:]]]
-        self.low = np.array([points[m].min(0) for m in self.members]).reshape(-1, points.shape[1])
-        self.high = np.array([points[m].max(0) for m in self.members]).reshape(-1, points.shape[1])
-
-    def distances(self, point: np.ndarray) -> np.ndarray:
-        """Squared distance from a point to each box."""
-        gap = np.maximum(np.maximum(self.low - point, point - self.high), 0.0)
-        return np.einsum("ij,ij->i", gap, gap)
-
-
-class Top:
-    """Top of the kd-tree: nested median cuts of a sample; cells cover the whole space."""
-
-    def __init__(self, sample: np.ndarray, cells: int):
-        self.nodes: list[tuple] = []  # (side, value, left, right) or (cell,)
-        self.boxes: list[tuple[np.ndarray, np.ndarray]] = []
-        dims = sample.shape[1]
-        self._grow(sample, cells, np.full(dims, -np.inf), np.full(dims, np.inf))
-        self.low = np.array([b[0] for b in self.boxes])
-        self.high = np.array([b[1] for b in self.boxes])
-
-    def _grow(self, points, cells, low, high) -> int:
-        me = len(self.nodes)
-        self.nodes.append(())
-        spread = points.max(0) - points.min(0) if len(points) else np.zeros(len(low))
-        side = int(np.argmax(spread))
-        if cells < 2 or spread[side] == 0:
-            self.nodes[me] = (len(self.boxes),)
-            self.boxes.append((low, high))
-            return me
-        value = float(np.median(points[:, side]))
-        left = points[:, side] < value
-        if not left.any():
-            value = float(np.min(points[:, side][points[:, side] > value]))
-            left = points[:, side] < value
-        to, frm = high.copy(), low.copy()
-        to[side] = frm[side] = value
-        a = self._grow(points[left], cells // 2, low, to)
-        b = self._grow(points[~left], cells - cells // 2, frm, high)
-        self.nodes[me] = (side, value, a, b)
-        return me
-
-    def cell(self, points: np.ndarray) -> np.ndarray:
+            least, most = (own.min(0), own.max(0)) if len(at) else (np.zeros(dims), np.zeros(dims))
+            low.append(lo if cover else least)
+            high.append(hi if cover else most)
+            side = int(np.argmax(most - least))
+            if len(at) <= size or most[side] == least[side]:
+                self.nodes.append((len(self.members),))
+                self.members.append(at)
+                continue
+            value = float(np.median(own[:, side]))
+            if value == least[side]:
+                value = float(own[:, side][own[:, side] > value].min())
+            left = own[:, side] < value
+            to, frm = hi.copy(), lo.copy()
+            to[side] = frm[side] = value
+            self.nodes.append((side, value, -1, -1))
+            stack += [(at[~left], frm, hi, me, 3), (at[left], lo, to, me, 2)]
+        self.low, self.high = np.array(low), np.array(high)
+
+    def leaves(self, points: np.ndarray) -> np.ndarray:
+        """The leaf whose region holds each point."""
         out = np.zeros(len(points), dtype=np.int64)
         stack = [(0, np.arange(len(points)))]
         while stack:
@@ -122,28 +108,40 @@ class Top:
                 stack += [(node[2], who[left]), (node[3], who[~left])]
         return out
 
-    def reach(self, point: np.ndarray, radius2: float) -> np.ndarray:
-        gap = np.maximum(np.maximum(self.low - point, point - self.high), 0.0)
-        return np.flatnonzero(np.einsum("ij,ij->i", gap, gap) <= radius2)
+    def walk(self, point: np.ndarray) -> Iterator[tuple[float, int]]:
+        """(squared distance of its box, leaf) in growing distance."""
+        heap = [(0.0, 0)]
+        while heap:
+            near, at = heapq.heappop(heap)
+            node = self.nodes[at]
+            if len(node) == 1:
+                yield near, node[0]
+                continue
+            both = list(node[2:])
+            gap = np.maximum(np.maximum(self.low[both] - point, point - self.high[both]), 0.0)
+            for d, child in zip(np.einsum("ij,ij->i", gap, gap).tolist(), both, strict=True):
+                heapq.heappush(heap, (d, child))
+
+    def reach(self, point: np.ndarray, radius2: float) -> list[int]:
+        """Leaves that a walk meets before its distance exceeds the radius."""
+        return [leaf for _, leaf in itertools.takewhile(lambda x: x[0] <= radius2, self.walk(point))]
 
 
 def project(vectors: np.ndarray, axes: np.ndarray) -> np.ndarray:
     return (vectors / np.linalg.norm(vectors, axis=1, keepdims=True)) @ axes
 
 
-def search(cell: Boxes, points, vectors, norms, weight, first, query, norm, place, k: int, bound2: float, factor: float) -> tuple[np.ndarray, np.ndarray]:
+def search(cell: Tree, points, vectors, norms, weight, first, query, norm, place, k: int, bound2: float, factor: float) -> tuple[np.ndarray, np.ndarray]:
     """Rows of the cell and cosines, nearest first: enough rows to hold ``k`` ids.
 
     Leaves come in growing box distance; within them, points in the radius that the test still
     allows are verified on the original vectors.
     """
-    near = cell.distances(place)
-    order = np.argsort(near, kind="stable")
     rows, score = np.empty(0, dtype=np.int64), np.empty(0)
-    at = 0
-    while at < len(order) and near[order[at]] <= factor * bound2:
-        idx = np.concatenate([cell.members[i] for i in order[at : at + 8]])
-        at += 8
+    for near, leaf in cell.walk(place):
+        if near > factor * bound2:
+            break
+        idx = cell.members[leaf]
         gap = points[idx] - place
         idx = idx[np.einsum("ij,ij->i", gap, gap) <= factor * bound2]
         if not len(idx):
@@ -183,23 +181,33 @@ def nearest(rows: DataFrame, queries: Column, k: int = 5, vec: str = "embedding"
     points = cut(points.withColumn("_fj_first", F.element_at("_fj_ids", 1)), "ann-points")
     n = points.count()
     axes = directions(size)
-    sample = points.orderBy(F.xxhash64("_fj_first"), "_fj_first").limit(SAMPLE).select("_fj_vec").toPandas()["_fj_vec"]
-    top = Top(project(np.stack(sample.to_list()), axes), max(1, min(-(-n // CELL), len(sample) // 8)))
+
+    def place(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for b in batches:
+            if len(b):
+                yield pd.DataFrame({"_fj_p": list(project(np.stack(b["_fj_vec"].to_list()), axes))})
+
+    chosen = points.orderBy(F.xxhash64("_fj_first"), "_fj_first").limit(SAMPLE).select("_fj_vec") if n > SAMPLE else points.select("_fj_vec")
+    sample = np.stack(chosen.mapInPandas(place, "_fj_p array<double>").toPandas()["_fj_p"].to_list()) if n else np.zeros((1, DIMS))
+    cells = max(1, min(-(-n // CELL), len(sample) // 8))
+    top = Tree(sample, -(-len(sample) // cells), cover=True)
+    top.members = []
     factor = chi_square_quantile(1 - MISS, DIMS)
     asked = usable.where("_fj_q").groupBy("_fj_key", "_fj_vec").agg(F.min("_fj_id").alias("_fj_query"))
-    n_asked = usable.where("_fj_q").count()
-    blocks = max(1, -(-n_asked // BLOCK))
 
     def deal(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for b in batches:
             if len(b):
-                b["_fj_cell"] = top.cell(project(np.stack(b["_fj_vec"].to_list()), axes))
+                b["_fj_cell"] = top.leaves(project(np.stack(b["_fj_vec"].to_list()), axes))
                 yield b
 
-    to_cells = points.select("_fj_first", "_fj_ids", "_fj_vec").mapInPandas(deal, "_fj_first long, _fj_ids array<long>, _fj_vec array<double>, _fj_cell long")
-    to_cells = cut(to_cells.withColumn("_fj_block", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))), "ann-cells")
+    in_cells = points.select("_fj_first", "_fj_ids", "_fj_vec").mapInPandas(deal, "_fj_first long, _fj_ids array<long>, _fj_vec array<double>, _fj_cell long")
+    in_cells = cut(in_cells, "ann-cells")
+    # One row a cell, and the top has at most SAMPLE / 8 of them.
+    parts = in_cells.groupBy("_fj_cell").agg(F.ceil(F.count("*") / CELL).cast("int").alias("_fj_parts"))
+    in_cells = in_cells.join(F.broadcast(parts), "_fj_cell").withColumn("_fj_part", F.pmod(F.xxhash64("_fj_first"), F.col("_fj_parts")).cast("int")).drop("_fj_parts")
     home = asked.select("_fj_query", "_fj_vec").mapInPandas(deal, "_fj_query long, _fj_vec array<double>, _fj_cell long")
-    home = home.withColumns({"_fj_block": F.pmod(F.xxhash64("_fj_query"), F.lit(blocks)).cast("int"), "_fj_bound": F.lit(4.0).cast("double"), "_fj_home": F.col("_fj_cell")})
+    home = home.withColumns({"_fj_bound": F.lit(4.0).cast("double"), "_fj_home": F.col("_fj_cell")})
     found_schema = "_fj_query long, _fj_vec array<double>, _fj_home long, _fj_ids array<long>, _fj_score double"
 
     def look(_key, own: pd.DataFrame, asks: pd.DataFrame) -> pd.DataFrame:
@@ -211,19 +219,26 @@ def nearest(rows: DataFrame, queries: Column, k: int = 5, vec: str = "embedding"
                 norms = np.sqrt(np.einsum("ij,ij->i", vectors, vectors))
                 places = project(vectors, axes)
                 weight = own["_fj_ids"].map(len).to_numpy()
-                boxes = Boxes(places, LEAF)
+                boxes = Tree(places, LEAF)
             for q, v, h, bound in zip(asks["_fj_query"], asks["_fj_vec"], asks["_fj_home"], asks["_fj_bound"], strict=True):
                 v = np.asarray(v)
                 if len(own):
                     norm = math.sqrt(float(np.einsum("i,i->", v, v)))
                     rows, score = search(boxes, places, vectors, norms, weight, own["_fj_first"].to_numpy(), v, norm, project(v[None], axes)[0], k + 1, bound, factor)
                     out += [(q, v, h, own["_fj_ids"].iat[r], s) for r, s in zip(rows, score, strict=True)]
-                elif h == _key[0]:
+                elif h == _key[0] and _key[1] == 0:
                     out.append((q, v, h, [], -2.0))  # keeps the query for the second round
         return pd.DataFrame(out, columns=["_fj_query", "_fj_vec", "_fj_home", "_fj_ids", "_fj_score"])
 
     def searched(asks: DataFrame) -> DataFrame:
-        return to_cells.groupBy("_fj_cell", "_fj_block").cogroup(asks.groupBy("_fj_cell", "_fj_block")).applyInPandas(look, found_schema)
+        asks = cut(asks, "ann-asks")
+        blocks = asks.groupBy("_fj_cell").agg(F.ceil(F.count("*") / BLOCK).cast("int").alias("_fj_blocks"))
+        asks = asks.join(F.broadcast(blocks), "_fj_cell").join(F.broadcast(parts), "_fj_cell", "left")
+        asks = asks.withColumn("_fj_block", F.pmod(F.xxhash64("_fj_query"), F.col("_fj_blocks")).cast("int"))
+        asks = asks.withColumn("_fj_part", F.explode(F.sequence(F.lit(0), F.coalesce("_fj_parts", F.lit(1)) - 1))).drop("_fj_blocks", "_fj_parts")
+        own = in_cells.join(F.broadcast(blocks), "_fj_cell").withColumn("_fj_block", F.explode(F.sequence(F.lit(0), F.col("_fj_blocks") - 1))).drop("_fj_blocks")
+        by = ["_fj_cell", "_fj_part", "_fj_block"]
+        return own.groupBy(*by).cogroup(asks.groupBy(*by)).applyInPandas(look, found_schema)
 
     first = cut(searched(home), "ann-first")
     tally = Window.partitionBy("_fj_query").orderBy(F.desc("_fj_score")).rowsBetween(Window.unboundedPreceding, -1)
@@ -234,11 +249,10 @@ def nearest(rows: DataFrame, queries: Column, k: int = 5, vec: str = "embedding"
         for b in batches:
             out = []
             for q, v, h, bound in zip(b["_fj_query"], b["_fj_vec"], b["_fj_home"], b["_fj_bound"], strict=True):
-                out += [(q, v, int(c), h, bound) for c in top.reach(project(np.asarray(v)[None], axes)[0], factor * bound) if c != h]
+                out += [(q, v, c, h, bound) for c in top.reach(project(np.asarray(v)[None], axes)[0], factor * bound) if c != h]
             yield pd.DataFrame(out, columns=["_fj_query", "_fj_vec", "_fj_cell", "_fj_home", "_fj_bound"])
 
     others = worst.select("_fj_query", "_fj_vec", "_fj_home", "_fj_bound").mapInPandas(spread, "_fj_query long, _fj_vec array<double>, _fj_cell long, _fj_home long, _fj_bound double")
-    others = others.withColumn("_fj_block", F.pmod(F.xxhash64("_fj_query"), F.lit(blocks)).cast("int"))
     pairs = first.select("_fj_query", "_fj_ids", "_fj_score").unionByName(searched(others).select("_fj_query", "_fj_ids", "_fj_score"))
     by = Window.partitionBy("_fj_query").orderBy(F.desc("_fj_score"), "_fj_id2")
     best = pairs.select("_fj_query", "_fj_score", F.explode("_fj_ids").alias("_fj_id2")).withColumn("_fj_r", F.row_number().over(by)).where(F.col("_fj_r") <= k + 1)
