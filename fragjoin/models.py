@@ -12,7 +12,7 @@ from fragjoin.plans import allocate, costs, execute, nested, pull
 from fragjoin.plans.workunits import UNIT
 from fragjoin.sources import catalog
 from fragjoin.streaming import monitor
-from fragjoin.workloads import W1, W2, add, shown
+from fragjoin.workloads import SQL, W1, W2, W4_W1, W4_W3, add, shown
 
 MS = (1, 2, 4, 5, 8, 10, 16, 64, 100)
 W = catalog.WIDTHS
@@ -162,10 +162,10 @@ def agg_pushdown_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return joined.groupBy(UNIT, "o_orderpriority").agg(F.count("*").alias("k")).groupBy(F.col(UNIT).alias("wu")).agg(F.count("*").alias("n_groups"), F.sum("k").alias("n_rows"))
 
 
-def w1_pull(spark: SparkSession, sf_dir: str, block=W1, m: int = 4) -> DataFrame:
+def w1_pull(spark: SparkSession, sf_dir: str, block=W1, m: int = 4, join_algo: str = "hash") -> DataFrame:
     rows = catalog.rows(spark, sf_dir, block.tables)
     sizes = {t: n * W[t] for t, n in rows.items()}
-    return shown(pull.run(spark, sf_dir, block, execute.ridgrid(block.tables, allocate.symmetric(sizes, m)), rows))
+    return shown(pull.run(spark, sf_dir, block, execute.ridgrid(block.tables, allocate.symmetric(sizes, m)), rows, join_algo))
 
 
 def w1_asym(spark: SparkSession, sf_dir: str, block=W1, rates=(1.0, 1.0, 2.5, 2.5, 2.5, 3.0)) -> DataFrame:
@@ -176,6 +176,72 @@ def w1_asym(spark: SparkSession, sf_dir: str, block=W1, rates=(1.0, 1.0, 2.5, 2.
     return shown(nested.run(block, {t: catalog.load(spark, sf_dir, t, True) for t in block.tables}, alloc, rows))
 
 
+def w2_asym(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Three tables over nested bounds: the smallest is cut first, the largest last and most freely."""
+    rows = catalog.rows(spark, sf_dir, W2.tables)
+    alloc = allocate.asymmetric({t: n * W[t] for t, n in rows.items()}, {"lineitem": 2, "orders": 2, "supplier": 2}, [1.0, 1.0, 2.5, 2.5, 2.5, 3.0, 1.0, 2.0])
+    return shown(nested.run(W2, {t: catalog.load(spark, sf_dir, t, True) for t in W2.tables}, alloc, rows))
+
+
+def w1_pair_asym(spark: SparkSession, sf_dir: str, block=W1, rates=(1.0, 1.0, 2.5, 2.5, 2.5)) -> DataFrame:
+    """The co-partitioned pair in key ranges of unequal weight, for two fast and three slow workers."""
+    rows = catalog.rows(spark, sf_dir, block.tables)
+    pair = ("lineitem", "orders")
+    weights = allocate.asymmetric_pair({t: n * W[t] for t, n in rows.items()}, pair, list(rates))
+    layout = execute.pairgrid(block.tables, pair, dict.fromkeys(pair, len(rates)), weights=tuple(weights))
+    return shown(execute.tagged(block, {t: catalog.load(spark, sf_dir, t, True) for t in block.tables}, layout, rows))
+
+
+def asym_shares(spark: SparkSession, sf_dir: str, rates=(1.0, 1.0, 2.5, 2.5, 2.5)) -> DataFrame:
+    """Each worker's share of the pair: in proportion to its speed."""
+    sizes = _sizes(spark, sf_dir, "lineitem", "orders")
+    shares = allocate.asymmetric_pair(sizes, ("lineitem", "orders"), list(rates))
+    return _table(spark, [(f"w{i}", round(s / sum(shares), 6)) for i, s in enumerate(shares)], "worker string, share double")
+
+
+def agg_pushdown_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bytes that 5 x 2 units return with aggregation pushed down, and without (joined columns of the block)."""
+    parts = _ordered_units(spark, sf_dir, execute.ridgrid(("lineitem", "orders"), {"lineitem": 5, "orders": 2}))
+    joined = execute.join_all(W1, parts, set(parts), "shuffle_hash").select(UNIT, "o_orderpriority", "l_quantity")
+    small = joined.groupBy(UNIT, "o_orderpriority").agg(F.sum("l_quantity").alias("q"))
+    size = lambda df: df.agg(F.sum(catalog.row_bytes(df.drop(UNIT)).cast("long")).alias("n_bytes"))
+    return size(small).select(F.lit("aggregated").alias("returned"), "n_bytes").unionAll(size(joined).select(F.lit("joined"), "n_bytes"))
+
+
+def w4_sweep(spark: SparkSession, sf_dir: str, method: str = "pairgrid") -> DataFrame:
+    """The two-table block under a selection that keeps 2 to 100 % of the large table."""
+    from fragjoin.plans import engine
+    from fragjoin.plans.block import Agg, Block
+
+    out = None
+    for most in SWEEP:
+        block = Block(W1.tables, W1.joins, W1.group_by, (Agg("count_star", "n"),), {"lineitem": f"l_quantity <= {most}"})
+        one = engine.run(spark, sf_dir, block, method, 4).select(F.lit(most).alias("most"), "*")
+        out = one if out is None else out.unionAll(one)
+    return out
+
+
+#: Quantities run from 1 to 50: the selection keeps twice this many per cent.
+SWEEP = (1, 5, 12, 25, 37, 50)
+
+
+def w12_events(spark: SparkSession, sf_dir: str, method: str = "pairgrid") -> DataFrame:
+    """A table against itself: views of a user before its purchases."""
+    from fragjoin.plans import engine
+    from fragjoin.plans.block import Agg, Block, Join
+
+    block = Block(("views", "buys"), (Join("views", "buys", (("v_user", "b_user"),), "v_ts < b_ts"),), ("b_user",), (Agg("count_star", "n"), Agg("min", "first_view", "v_id")))
+    inputs = {}
+    for t, kind in (("views", "view"), ("buys", "purchase")):
+        df = catalog.load(spark, sf_dir, "events", True).where(F.col("event_type") == kind)
+        inputs[t] = df.select(*[F.col(c).alias(f"{t[0]}_{n}") for c, n in (("event_id", "id"), ("user_id", "user"), ("ts", "ts"))], catalog.FILE, catalog.ROW)
+    # Filtered before numbering: ids follow an order of their own.
+    if method == "ridgrid":
+        inputs = {t: segment.ordered_rids(df.drop(catalog.FILE, catalog.ROW), [f"{t[0]}_id"]).withColumn(catalog.FILE, F.lit("one")).withColumnRenamed(segment.RID, catalog.ROW) for t, df in inputs.items()}
+    rows = {t: df.count() for t, df in inputs.items()}
+    return engine.run(spark, sf_dir, block, method, 4, inputs=inputs, rows=rows)
+
+
 def stream_load(spark: SparkSession, sf_dir: str) -> DataFrame:
     got = monitor.drain(monitor.loads(monitor.samples(monitor.source(spark, sf_dir)), "1 day"), "stream-load", ["window", "worker"])
     return got.select(F.date_format(F.col("window.start"), "yyyy-MM-dd").alias("window_start"), "worker", F.round("mean_load", 6).alias("mean_load"), "n")
@@ -211,6 +277,23 @@ def run_units_fault(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shown(aggregate.final(report.frame, W1.group_by, W1.aggs))
 
 
+def run_units_load(spark: SparkSession, sf_dir: str, late: tuple[int, ...] = (0, 2), m: int = 5) -> DataFrame:
+    """Units as separate jobs while some workers hang: their late units are copied to those that have finished, each counts once."""
+    from fragjoin.plans import aggregate
+
+    rows = catalog.rows(spark, sf_dir, W1.tables)
+    inputs = {t: catalog.load(spark, sf_dir, t, True) for t in W1.tables}
+    units = execute.unit_frames(W1, inputs, execute.ridgrid(W1.tables, {"lineitem": m, "orders": 1}), rows)
+
+    def hang(wu, attempt, stop):
+        if wu in late and attempt == 0:
+            stop.wait(600)
+
+    report = runtime.run_units(spark, units, [f"w{i}" for i in range(m)], slack=0.1, max_late=len(late), fault=hang, name="w1-load")
+    assert sorted(wu for wu, _ in report.copies) == sorted(late)
+    return shown(aggregate.final(report.frame, W1.group_by, W1.aggs))
+
+
 def latest_load(spark: SparkSession, sf_dir: str) -> DataFrame:
     return monitor.latest(monitor.samples(catalog.load(spark, sf_dir, "events"))).select("worker", "load", F.date_format("ts", "yyyy-MM-dd HH:mm:ss").alias("ts"))
 
@@ -260,10 +343,25 @@ SELECT (u.a * 2 + u.b)::INT AS wu, (SELECT count(*) FROM l WHERE l.a = u.a) AS n
     add("agg_pushdown_rows", agg_pushdown_rows, f"WITH {_UNIT_SQL} SELECT (a * 2 + b)::INT AS wu, count(DISTINCT o_orderpriority) AS n_groups, count(*)::BIGINT AS n_rows FROM l JOIN o ON l_orderkey = o_orderkey GROUP BY 1")
     add("w1_pull", w1_pull, _W1)
     add("w2_pull", partial(w1_pull, block=W2), _W2)
+    add("w2_pull_merge", partial(w1_pull, block=W2, join_algo="merge"), _W2)
+    add("w4_pull", partial(w1_pull, block=W4_W1), SQL["w4_w1_ridgrid"])
+    add("w4_w3_pull", partial(w1_pull, block=W4_W3), SQL["w4_w3_ridgrid"])
     add("w1_asym", w1_asym, _W1)
+    add("w2_asym", w2_asym, _W2)
+    add("w1_pair_asym", w1_pair_asym, _W1)
+    add("w2_pair_asym", partial(w1_pair_asym, block=W2), _W2)
+    add("asym_shares", asym_shares, "SELECT 'w' || i AS worker, round((CASE WHEN i < 2 THEN 1.0 ELSE 0.4 END)::DOUBLE / 3.2, 6) AS share FROM generate_series(0, 4) g(i)")
+    add("agg_pushdown_bytes", agg_pushdown_bytes, f"""WITH {_UNIT_SQL},
+j AS (SELECT a, b, o_orderpriority, octet_length(encode(o_orderpriority)) + 8 AS w FROM l JOIN o ON l_orderkey = o_orderkey)
+SELECT 'joined' AS returned, sum(w)::BIGINT AS n_bytes FROM j UNION ALL SELECT 'aggregated', sum(w)::BIGINT FROM (SELECT DISTINCT a, b, o_orderpriority, w FROM j) d""")
+    swept = " UNION ALL ".join(f"SELECT {k} AS most, o_orderpriority, count(*) AS n FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE l_quantity <= {k} GROUP BY 2" for k in SWEEP)
+    for m in ("ridgrid", "pairgrid"):
+        add(f"w4_sweep_{m}", partial(w4_sweep, method=m), swept)
+        add(f"w12_events_{m}", partial(w12_events, method=m), "SELECT b.user_id AS b_user, count(*) AS n, min(v.event_id) AS first_view FROM events v JOIN events b ON v.user_id = b.user_id AND v.ts < b.ts WHERE v.event_type = 'view' AND b.event_type = 'purchase' GROUP BY 1")
     day = "SELECT strftime(ts, '%Y-%m-%d') AS window_start, 'w' || (user_id % 10) AS worker, round(avg(value), 6) AS mean_load, count(*) AS n FROM events GROUP BY 1, 2"
     add("stream_load", stream_load, day)
     add("stream_load_batch", stream_load_batch, day)
     add("stream_block", stream_block, "SELECT (user_id % 10 % 3)::INT AS rack, event_type, count(*) AS n, round(avg(value), 6) AS mean_load FROM events GROUP BY 1, 2")
     add("run_units_fault", run_units_fault, _W1)
+    add("run_units_load", run_units_load, _W1)
     add("latest_load", latest_load, "SELECT 'w' || (user_id % 10) AS worker, arg_max(value, (ts, event_id)) AS load, strftime(max(ts), '%Y-%m-%d %H:%M:%S') AS ts FROM events GROUP BY 1")

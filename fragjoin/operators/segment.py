@@ -11,8 +11,8 @@ from fragjoin.sources.catalog import FILE, ROW
 RID, SEG = "_fj_rid", "_fj_seg"
 #: Files whose offsets (a path and a number each) are broadcast.
 BROADCAST_FILES = 100_000
-#: Quantiles a segment from which hot keys and weighted boundaries are read.
-FINE = 8
+#: Quantiles a segment from which hot keys are read, and rows drawn a segment for weighted boundaries.
+FINE, DRAWN = 8, 5_000
 
 
 def file_rids(df: DataFrame) -> DataFrame:
@@ -86,7 +86,8 @@ def by_predicate(df: DataFrame, column: str, low, high) -> DataFrame:
 def range_bounds(df: DataFrame, column: str, parts: int, weight: str | None = None, weights: list[float] | None = None) -> list:
     """Inner boundaries of key ranges with equal weight (or in proportion to ``weights``), by approximate quantiles.
 
-    With a row ``weight``, the weights of many narrow ranges (a fixed number a part) are summed and cut on the driver.
+    With a row ``weight``, quantiles are those of about ``DRAWN`` draws a part, each row drawn in proportion to its weight
+    by a hash of its place or values: boundaries only steer, every row still has its segment.
     """
     shares = weights or [1.0] * parts
     at = [sum(shares[: i + 1]) / sum(shares) for i in range(parts - 1)]
@@ -94,17 +95,13 @@ def range_bounds(df: DataFrame, column: str, parts: int, weight: str | None = No
         return []
     if weight is None:
         return _quantiles(df, column, at)
-    fine = sorted(set(_quantiles(df, column, [i / (FINE * parts) for i in range(1, FINE * parts)])))
-    if not fine:
-        return []
-    place = F.size(F.filter(F.array(*[F.lit(b) for b in fine]), lambda b: b <= F.col(column)))
-    sums = {r[0]: float(r[1] or 0) for r in df.where(F.col(column).isNotNull()).groupBy(place).agg(F.sum(F.expr(weight))).collect()}
-    run, total, out = 0.0, sum(sums.values()), []
-    for i, b in enumerate(fine):
-        run += sums.get(i, 0.0)
-        while len(out) < len(at) and run >= at[len(out)] * total:
-            out.append(b)
-    return out + [fine[-1]] * (len(at) - len(out))
+    sized = df.where(F.col(column).isNotNull()).withColumn("_fj_w", F.greatest(F.expr(weight).cast("double"), F.lit(0.0)))
+    total = sized.agg(F.sum("_fj_w")).first()[0]
+    if not total:
+        return _quantiles(df, column, at)
+    times, luck = F.col("_fj_w") * (DRAWN * parts / total), salt_of(df, 1 << 20) / float(1 << 20)
+    drawn = sized.withColumn("_fj_n", (times + luck).cast("int")).where("_fj_n > 0")
+    return _quantiles(drawn.select(column, F.explode(F.sequence(F.lit(1), F.col("_fj_n")))), column, at)
 
 
 def _quantiles(df: DataFrame, column: str, at: list[float]) -> list:
