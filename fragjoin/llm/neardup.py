@@ -12,15 +12,15 @@
    that agrees most is verified on the full sets of 64-bit shingle hashes: one pair a document and round.
 4. Links merge into components. Buckets that still hold several components are joined with
    themselves across components only, so a link that no leader saw is found; no pair is made inside a component and
-   no bucket is capped. These documents get ``DEEP`` further batches of 128 minima first, so that the same test goes on until
+   no bucket is capped; one of more than ``SPLIT`` documents is dealt over blocks, and pairs of blocks meet in tasks of their own. These documents get ``DEEP`` further batches of 128 minima first, so that the same test goes on until
    the posterior is narrow and few pairs below the threshold are left to verify.
 5. Components by alternating large-star and small-star steps on written edge tables.
 
 There are as many bands as make a pair at the threshold share none with probability ``BAND_MISS`` at most
 (22 at 0.85, 35 at 0.8).
 
-Defined results: null and empty texts have an empty set and link with nothing; rows of one id are one document;
-rows with a null id get the size of their own text's set and link with nothing (component null, kept); empty tables give empty results; other columns are ignored.
+Defined results: null and empty texts have an empty set and link with nothing; rows of one id with unlike texts each
+return the size of their own set, and the id is one node of the links; rows with a null id get the size of their own text's set and link with nothing (component null, kept); empty tables give empty results; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -44,6 +44,8 @@ BATCHES, LANES = 4, 32
 CHUNK = 250_000
 STAR_ROUNDS = 2
 DEEP = 8
+#: Documents of an open bucket that one task compares with each other.
+SPLIT = 2_000
 LANE_LOW = 0x5555555555555555
 
 
@@ -322,11 +324,10 @@ def near_duplicates(docs: DataFrame, text: str = "text", id_col: str = "doc_id",
     members = cut(banded.join(shared, "_fj_key", "left_semi"), "near-members")
     texts = packed_texts(named, members.select(F.col("_fj_rep").alias("_fj_id")).distinct(), text, id_col)
     roots = reps.select(F.col("_fj_rep").alias("_fj_node"), F.col("_fj_rep").alias("_fj_root"))
-    links: DataFrame | None = None
     for turn in range(STAR_ROUNDS + 1):
         # Only buckets that still hold two components can add a link.
         placed = members.join(roots, F.col("_fj_rep") == F.col("_fj_node")).select("_fj_key", "_fj_rep", "_fj_root")
-        open_ = placed.groupBy("_fj_key").agg(F.min("_fj_root").alias("_fj_lo"), F.max("_fj_root").alias("_fj_hi"), F.min(F.struct(F.xxhash64("_fj_rep", "_fj_key", F.lit(turn)), F.col("_fj_rep"), F.col("_fj_root"))).alias("_fj_first"))
+        open_ = placed.groupBy("_fj_key").agg(F.min("_fj_root").alias("_fj_lo"), F.max("_fj_root").alias("_fj_hi"), F.min(F.struct(F.xxhash64("_fj_rep", "_fj_key", F.lit(turn)), F.col("_fj_rep"), F.col("_fj_root"))).alias("_fj_first"), F.count("*").alias("_fj_size"))
         open_ = open_.where("_fj_lo < _fj_hi")
         if turn < STAR_ROUNDS:
             lead = open_.select("_fj_key", F.col("_fj_first._fj_rep").alias("_fj_l"), F.col("_fj_first._fj_root").alias("_fj_lr"))
@@ -336,20 +337,27 @@ def near_duplicates(docs: DataFrame, text: str = "text", id_col: str = "doc_id",
             best = kept.select("_fj_m", F.struct(_wrong("x", "y").alias("w"), F.col("_fj_l").alias("l")).alias("c")).groupBy("_fj_m").agg(F.min("c").alias("c"))
             pairs = best.select(F.least("_fj_m", "c.l").alias("_fj_a"), F.greatest("_fj_m", "c.l").alias("_fj_b"))
         else:
-            rows = placed.join(open_.select("_fj_key"), "_fj_key", "left_semi").join(sketch_and_bands, "_fj_rep")
+            # A bucket of many documents is dealt over blocks; pairs of blocks are compared in tasks of their own.
+            dealt = open_.select("_fj_key", F.ceil(F.col("_fj_size") / SPLIT).cast("int").alias("_fj_blocks"))
+            rows = placed.join(dealt, "_fj_key").join(sketch_and_bands, "_fj_rep")
+            own = F.pmod(F.xxhash64("_fj_rep"), F.col("_fj_blocks")).cast("int")
+            rows = rows.withColumns({"_fj_own": own, "_fj_other": F.explode(F.sequence(F.lit(0), F.col("_fj_blocks") - 1))})
+            rows = rows.withColumns({"_fj_g1": F.least("_fj_own", "_fj_other"), "_fj_g2": F.greatest("_fj_own", "_fj_other")}).drop("_fj_other", "_fj_blocks")
             deep = deep_sketches(texts, open_.join(members, "_fj_key").select(F.col("_fj_rep").alias("_fj_id")).distinct(), width)
             words = [F.col("_fj_x")[i].alias(f"_fj_x{i}") for i in range(DEEP * 128 // LANES)]
             rows = cut(rows.join(deep.select("_fj_rep", *words), "_fj_rep"), "near-open")
             a, b = rows.alias("a"), rows.alias("b")
-            across = (F.col("a._fj_key") == F.col("b._fj_key")) & (F.col("a._fj_root") < F.col("b._fj_root"))
+            same = [F.col(f"a.{c}") == F.col(f"b.{c}") for c in ("_fj_key", "_fj_g1", "_fj_g2")]
+            blocks = (F.least("a._fj_own", "b._fj_own") == F.col("a._fj_g1")) & (F.greatest("a._fj_own", "b._fj_own") == F.col("a._fj_g2"))
+            across = same[0] & same[1] & same[2] & blocks & (F.col("a._fj_root") < F.col("b._fj_root"))
             # Of the buckets that two documents share the first one names the pair.
             shared_keys = F.filter(F.zip_with("a._fj_bands", "b._fj_bands", lambda x, y: F.when(x == y, x)), lambda x: x.isNotNull())
             once = F.element_at(shared_keys, 1) == F.col("a._fj_key")
             pairs = a.join(b, across & _may_link("a", "b", threshold, deep=True) & once).select(F.least("a._fj_rep", "b._fj_rep").alias("_fj_a"), F.greatest("a._fj_rep", "b._fj_rep").alias("_fj_b"))
         pairs = cut(pairs.distinct(), "near-pairs")
         found = cut(verify(pairs, texts, width, threshold), "near-links")
-        links = found if links is None else links.union(found)
-        linked = components(links)
+        # What was linked before comes back as one edge a document, to its root.
+        linked = components(found.union(roots.where("_fj_node <> _fj_root").select(F.col("_fj_node").alias("_fj_a"), F.col("_fj_root").alias("_fj_b"))))
         roots = cut(reps.select("_fj_rep").distinct().join(linked, F.col("_fj_rep") == F.col("_fj_node"), "left").select(F.col("_fj_rep").alias("_fj_node"), F.coalesce("_fj_root", "_fj_rep").alias("_fj_root")), "near-roots")
     by_print = reps.select(*print_of, "_fj_rep").join(roots, F.col("_fj_rep") == F.col("_fj_node")).select(*print_of, "_fj_root")
     placed = signed.select("_fj_id", *print_of).join(by_print, print_of, "left")
