@@ -5,17 +5,17 @@ Internal columns start with ``_fj_`` so that they never meet a caller's column.
 
 from __future__ import annotations
 
-import io
-import os
-import tempfile
 import uuid
-import zipfile
-from pathlib import Path
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-DEFAULT_SCRATCH = "/tmp/checkpoints"
+from fragjoin.plans.scratch import folder, ship
+
+__all__ = ["LOWER", "SPACES", "UPPER", "WORD", "ascii_lower", "cut", "hot_keys", "scratch", "ship", "shuffle_width", "table", "whole"]
+
+#: Keys that are split beyond the range partitions of the others.
+MOST_HOT = 4_000
 
 #: The six ASCII characters that separate words (fixed values of the contracts).
 SPACES = " \t\n\x0b\f\r"
@@ -25,9 +25,8 @@ WORD = r"[^\x20\x09-\x0D]+"
 
 
 def scratch(spark: SparkSession) -> str:
-    """The folder that driver and executors share; our own only where none is named."""
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    return (named or DEFAULT_SCRATCH).rstrip("/")
+    """The folder that driver and executors share; our own only where none is named, and then on a local master only."""
+    return folder(spark)
 
 
 def cut(df: DataFrame, name: str) -> DataFrame:
@@ -65,30 +64,15 @@ def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
-def ship(spark: SparkSession) -> None:
-    """Give executors this package, once a context: they need not share the driver's folders."""
-    sc = spark.sparkContext
-    if getattr(sc, "_fragjoin_shipped", False):
-        return
-    root = Path(__file__).resolve().parents[1]
-    held = io.BytesIO()
-    with zipfile.ZipFile(held, "w") as z:
-        for p in sorted(root.rglob("*.py")):
-            z.write(p, f"{root.name}/{p.relative_to(root)}")
-    at = os.path.join(tempfile.mkdtemp(), "fragjoin_pkg.zip")
-    Path(at).write_bytes(held.getvalue())
-    sc.addPyFile(at)
-    sc._fragjoin_shipped = True
-
-
-def hot_keys(rows: DataFrame, key: str, id_col: str, one_in: int = 16, share: float = 0.002, least: int = 8) -> list:
-    """Keys that seem to hold over ``share`` of all rows, from a hash sample of one row in ``one_in``.
+def hot_keys(rows: DataFrame, key: str, id_col: str, one_in: int = 16, least: int = 8) -> list:
+    """Keys that seem to hold more than a task's part of all rows, from a hash sample of one row in ``one_in``.
 
-    At most ``1/share`` keys come back, whatever the input's size. Callers use them only to
-    spread work: results are the same whichever keys are named.
+    A task's part follows the number of shuffle partitions, so the rows of a key left whole stay bounded as inputs and
+    clusters grow; at most ``MOST_HOT`` keys come back, each above the mean of those looked at. Callers use them only to spread work: results are the same
+    whichever keys are named.
     """
+    most = min(max(500, shuffle_width(rows.sparkSession)), MOST_HOT)
     seen = rows.where(F.pmod(F.xxhash64(id_col), F.lit(one_in)) == 0).groupBy(key).agg(F.count("*").alias("_fj_n"))
-    top = seen.orderBy(F.desc("_fj_n")).limit(int(1 / share)).collect()
-    total = sum(r["_fj_n"] for r in top)
-    floor = max(least, share * total)
+    top = seen.orderBy(F.desc("_fj_n")).limit(most).collect()
+    floor = max(least, sum(r["_fj_n"] for r in top) / most)
     return [r[key] for r in top if r["_fj_n"] >= floor]

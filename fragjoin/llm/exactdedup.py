@@ -4,12 +4,12 @@ Rows are range-partitioned by sampled splitters over a bounded key, the first 24
 the normalised text and its digest, sorted externally by the whole content, and compared with
 their neighbours on the full text. Splitters stay small whatever the texts' lengths.
 
-A text that a sample shows to be very frequent is dealt over ``SPREAD`` further sub-ranges; its
-few sub-results (at most ``1/share`` texts x ``SPREAD``) then meet in a broadcast table. The
+A text that a sample shows to be very frequent is dealt over ``SPREAD`` further sub-ranges, compared in full in each; its
+few sub-results (at most as many texts as ``hot_keys`` names x ``SPREAD``) then meet by SHA-256 in a broadcast table. The
 result does not depend on the sample.
 
 Defined results: null text is the empty text; repeated rows are one group and one row of the
-chosen id stays; a null id is below every other id; empty tables give empty results; other columns pass.
+chosen id stays; a row with a null id stays only where no row of its group has an id, whichever end is kept; empty tables give empty results; other columns pass.
 """
 
 from __future__ import annotations

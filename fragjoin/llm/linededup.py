@@ -37,7 +37,7 @@ def dropped_lines(docs: DataFrame, text: str = "text", id_col: str = "doc_id", l
         .select(F.col(id_col).alias("_fj_doc"), F.xxhash64(whole(text)).alias("_fj_row"), F.posexplode(F.split(whole(text), "\n", -1)).alias("_fj_pos", "_fj_line"))
         .withColumn("_fj_key", line_key(F.col("_fj_line")))
         .where(F.length("_fj_key") >= least)
-        .select("_fj_doc", "_fj_row", "_fj_pos", F.unhex(F.md5("_fj_key")).alias("_fj_hash"))
+        .select("_fj_doc", "_fj_row", "_fj_pos", F.unhex(F.sha2("_fj_key", 256)).alias("_fj_hash"))
     )
     # Written once: the splitters' sample and the stream read the narrow table, not the texts again.
     lines = cut(lines, "line-keys")
