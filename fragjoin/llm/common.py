@@ -5,14 +5,18 @@ Internal columns start with ``_fj_`` so that they never meet a caller's column.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
+import gc
 import uuid
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from fragjoin.plans.scratch import folder, ship
 
-__all__ = ["LOWER", "SPACES", "UPPER", "WORD", "ascii_lower", "cut", "hot_keys", "scratch", "ship", "shuffle_width", "table", "whole"]
+__all__ = ["LOWER", "SPACES", "UPPER", "WORD", "ascii_lower", "cut", "hot_keys", "scratch", "ship", "shuffle_width", "table", "tidy", "whole"]
 
 #: Keys that are split beyond the range partitions of the others.
 MOST_HOT = 4_000
@@ -64,6 +68,14 @@ def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 
 
+def tidy() -> None:
+    """At a task's end: give memory that Python workers no longer use back to the system, as workers live on idle."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # a C library without this call keeps what it has
+        ctypes.CDLL(None).malloc_trim(0)
+
+
 def hot_keys(rows: DataFrame, key: str, id_col: str, one_in: int = 16, least: int = 8) -> list:
     """Keys that seem to hold more than a task's part of all rows, from a hash sample of one row in ``one_in``.
 

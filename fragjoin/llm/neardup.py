@@ -36,12 +36,12 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from fragjoin.llm.common import cut, ship, table
+from fragjoin.llm.common import cut, ship, table, tidy
 
 WIDTH, THRESHOLD = 5, 0.85
 ROWS, MISS, BAND_MISS, SEED = 6, 1e-4, 3e-5, 77
 BATCHES, LANES = 4, 32
-CHUNK = 250_000
+CHUNK = 100_000
 STAR_ROUNDS = 2
 DEEP = 8
 #: Documents of an open bucket that one task compares with each other.
@@ -194,6 +194,7 @@ def signatures(docs: DataFrame, text: str, id_col: str, width: int, n_bands: int
                     ids, sets, held = [], [], 0
             if ids:
                 yield flush(ids, sets)
+        tidy()
 
     return docs.select(F.col(id_col).cast("long"), F.col(text).cast("string")).mapInArrow(work, SIGNED)
 

@@ -30,7 +30,6 @@ labels takes the largest; other columns pass.
 
 from __future__ import annotations
 
-import uuid
 import zlib
 from collections.abc import Iterator
 
@@ -41,7 +40,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from fragjoin.llm.common import cut, ship, table
+from fragjoin.llm.common import cut, ship, table, tidy
 
 #: The sample's bounds: labelled rows of a class, bytes of their text.
 ROWS, SIZE = 4_000, 16 << 20
@@ -92,17 +91,19 @@ class Table:
     def __init__(self, names: np.ndarray, values: np.ndarray):
         bits = max(1, min(26, len(names).bit_length()))
         self.shift = np.uint64(64 - bits)
-        self.names = np.concatenate([names, [np.uint64(2**64 - 1)]])
-        self.values = np.concatenate([values, [np.float32(np.nan)]])
+        self.names, self.values = names, values
         self.starts = np.searchsorted(names, np.arange(1 << bits, dtype=np.uint64) << self.shift).astype(np.int32)
 
     def find(self, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(ratio of each key, whether it is there)"""
-        at = self.starts[keys >> self.shift]
-        below = np.flatnonzero(self.names[at] < keys)
+        last = len(self.names) - 1
+        if last < 0:
+            return np.full(len(keys), np.nan, np.float32), np.zeros(len(keys), bool)
+        at = np.minimum(self.starts[keys >> self.shift], last)
+        below = np.flatnonzero((self.names[at] < keys) & (at < last))
         while len(below):
             at[below] += 1
-            below = below[self.names[at[below]] < keys[below]]
+            below = below[(self.names[at[below]] < keys[below]) & (at[below] < last)]
         return self.values[at], self.names[at] == keys
 
 
@@ -297,16 +298,6 @@ class Judge:
         self.ratios, self.curve = ratios, curve
 
 
-_READER: list = [None, None]
-
-
-def _reader(held, name: str, m: int) -> Reader:
-    """One reader of the broadcast model ``name`` for all batches of a Python worker."""
-    if _READER[0] != (name, m):
-        _READER[:] = (name, m), Reader(held.value[m])
-    return _READER[1]
-
-
 def sample(docs: DataFrame, labels: DataFrame, text: str, id_col: str, label: str, rows: int, size: int) -> tuple[DataFrame, dict[int, int]]:
     """(half, toxic, text) of the sample, and how many labelled rows each class has in all."""
     marks = labels.where(F.col(id_col).isNotNull() & F.col(label).isNotNull())
@@ -340,7 +331,9 @@ def train(docs: DataFrame, labels: DataFrame, use: Column | None = None, text: s
     share = shares[1] / (shares[0] + shares[1])
 
     def fit(sampled: pa.Table) -> pa.Table:
-        return stored(fitted(*(sampled.column(c) for c in ("text", "toxic", "half")), share))
+        rows = stored(fitted(*(sampled.column(c) for c in ("text", "toxic", "half")), share))
+        tidy()
+        return rows
 
     # One task holds the sample, which is bounded; what it returns are sorted hashes and ratios.
     got = chosen.groupBy().applyInArrow(fit, "name string, part int, body binary").toArrow()
@@ -414,12 +407,15 @@ def score_column(docs: DataFrame, judge: Judge, text: str = "text") -> DataFrame
     curve = judge.curve
     if curve is None:
         return docs.withColumn("_fj_score", F.lit(0.0))
-    held = spark.sparkContext.broadcast({BOTH: judge.ratios})
-    name = uuid.uuid4().hex
+    held = spark.sparkContext.broadcast(judge.ratios)
 
     @F.arrow_udf("double")
-    def score(texts: pa.Array) -> pa.Array:
-        return pa.array(curve.score(_reader(held, name, BOTH).evidence(texts)))
+    def score(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
+        reader = Reader(held.value)
+        for texts in batches:
+            yield pa.array(curve.score(reader.evidence(texts)))
+        del reader
+        tidy()
 
     return docs.withColumn("_fj_score", score(F.col(f"`{text}`").cast("string")))
 
