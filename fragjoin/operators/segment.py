@@ -152,8 +152,11 @@ def salted(big: DataFrame, second: DataFrame, on: tuple[str, str], salts: int, s
 
     At most 1/share keys qualify, so the list that travels has a fixed bound.
     """
+    names = big.columns
+    if FILE not in names:  # equal rows have no place of their own: written once, they get one
+        big = cut(big, "salted").select("*", F.col("_metadata.file_path").alias(FILE), F.col("_metadata.row_index").alias(ROW))
     total = big.count()
     heavy = [r[0] for r in big.groupBy(on[0]).count().where(F.col("count") > share * total).collect()]
     salt = F.when(F.col(on[0]).isin(heavy), salt_of(big, salts)).otherwise(F.lit(0)) if heavy else F.lit(0)
     copies = F.when(F.col(on[1]).isin(heavy), F.sequence(F.lit(0), F.lit(salts - 1))).otherwise(F.array(F.lit(0))) if heavy else F.array(F.lit(0))
-    return big.withColumn("_fj_salt", salt.cast("int")), second.withColumn("_fj_salt", F.explode(copies)), heavy
+    return big.withColumn("_fj_salt", salt.cast("int")).select(*names, "_fj_salt"), second.withColumn("_fj_salt", F.explode(copies)), heavy

@@ -130,7 +130,11 @@ def tag(block: Block, inputs: dict[str, DataFrame], layout: Layout, rows: dict[s
             else:
                 # Record ids are positions in the whole table: numbered first, filtered after.
                 df = segment.ordered_rids(own[t].drop(FILE, ROW), order_by[t]) if t in order_by else segment.file_rids(own[t])
-                parts[t] = segment.by_rid(narrowed(block, t, df), q, rows[t]).drop(segment.RID)
+                narrow = narrowed(block, t, df)
+                if len(own[t].inputFiles()) < layout.m:
+                    # Fewer files than units: the copies are made by as many tasks as there are units.
+                    narrow = narrow.repartition(layout.m, segment.RID)
+                parts[t] = segment.by_rid(narrow, q, rows[t]).drop(segment.RID)
         for t in tables:
             parts[t] = parts[t].withColumn(UNIT, F.explode(units_of(F.col(segment.SEG), at, layout.p))).drop(segment.SEG)
             parts[t] = parts[t].repartitionById(layout.m, UNIT) if layout.m > 1 else parts[t]

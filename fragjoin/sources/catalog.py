@@ -33,13 +33,25 @@ def load(spark: SparkSession, sf_dir: str, name: str, with_rid: bool = False) ->
     return df.select("*", F.col("_metadata.file_path").alias(FILE), F.col("_metadata.row_index").alias(ROW)) if with_rid else df
 
 
+#: Row counts by path, length and time of change, so that unchanged tables are counted once.
+_COUNTED: dict[tuple, int] = {}
+
+
+def _stamp(spark: SparkSession, path: str) -> tuple:
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    status = p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getFileStatus(p)
+    return path, status.getLen(), status.getModificationTime()
+
+
 def rows(spark: SparkSession, sf_dir: str, names) -> dict[str, int]:
-    """Row counts, from file footers where the format keeps them: one small job for all tables."""
-    every = None
-    for n in names:
-        one = load(spark, sf_dir, n).agg(F.count("*").alias("rows")).select(F.lit(n).alias("name"), "rows")
-        every = one if every is None else every.union(one)
-    return {r["name"]: r["rows"] for r in every.collect()}
+    """Row counts, from file footers where the format keeps them: one small job for all tables not counted yet."""
+    stamps = {n: _stamp(spark, f"{sf_dir}/{n}.parquet") for n in names}
+    new = [n for n in names if stamps[n] not in _COUNTED]
+    if new:
+        each = [load(spark, sf_dir, n).agg(F.count("*").alias("rows")).select(F.lit(n).alias("name"), "rows") for n in new]
+        for r in reduce(DataFrame.union, each).collect():
+            _COUNTED[stamps[r["name"]]] = r["rows"]
+    return {n: _COUNTED[stamps[n]] for n in names}
 
 
 def row_bytes(df: DataFrame) -> Column:
