@@ -292,9 +292,9 @@ class Curve:
 
 
 class Judge:
-    """Everything that scoring needs: the model of all the sample and the curve."""
+    """Everything that scoring needs: the model of all the sample (once trained, its broadcast) and the curve."""
 
-    def __init__(self, ratios: Ratios | None, curve: Curve | None):
+    def __init__(self, ratios, curve: Curve | None):
         self.ratios, self.curve = ratios, curve
 
 
@@ -336,8 +336,14 @@ def train(docs: DataFrame, labels: DataFrame, use: Column | None = None, text: s
         return rows
 
     # One task holds the sample, which is bounded; what it returns are sorted hashes and ratios.
-    got = chosen.groupBy().applyInArrow(fit, "name string, part int, body binary").toArrow()
-    return restored(got)
+    judge = restored(chosen.groupBy().applyInArrow(fit, "name string, part int, body binary").toArrow())
+    if judge.curve is None:
+        return Judge(None, None)
+    # From here only the broadcast has the arrays; the driver gives its copies back.
+    held = Judge(spark.sparkContext.broadcast(judge.ratios), judge.curve)
+    del judge
+    tidy()
+    return held
 
 
 def fitted(text, toxic, half, share: float) -> Judge:
@@ -381,12 +387,12 @@ def stored(judge: Judge) -> pa.Table:
 
 
 def restored(rows: pa.Table) -> Judge:
-    found: dict[str, list[tuple[int, bytes]]] = {}
-    for name, part, body in zip(*(rows.column(i).to_pylist() for i in range(3)), strict=True):
-        found.setdefault(name, []).append((part, body))
+    found: dict[str, list[tuple[int, memoryview]]] = {}
+    for name, part, body in zip(rows.column(0).to_pylist(), rows.column(1).to_pylist(), rows.column(2), strict=True):
+        found.setdefault(name, []).append((part, memoryview(body.as_buffer())))
 
     def get(name: str, kind) -> np.ndarray:
-        return np.frombuffer(b"".join(b for _, b in sorted(found.pop(name))), dtype=kind)
+        return np.frombuffer(b"".join(b for _, b in sorted(found.pop(name), key=lambda x: x[0])), dtype=kind)
 
     if "unseen" not in found:
         return Judge(None, None)
@@ -402,12 +408,10 @@ def restored(rows: pa.Table) -> Judge:
 
 def score_column(docs: DataFrame, judge: Judge, text: str = "text") -> DataFrame:
     """``docs`` and ``_fj_score``."""
-    spark = docs.sparkSession
-    ship(spark)
-    curve = judge.curve
+    ship(docs.sparkSession)
+    held, curve = judge.ratios, judge.curve
     if curve is None:
         return docs.withColumn("_fj_score", F.lit(0.0))
-    held = spark.sparkContext.broadcast(judge.ratios)
 
     @F.arrow_udf("double")
     def score(batches: Iterator[pa.Array]) -> Iterator[pa.Array]:
