@@ -234,6 +234,7 @@ def packed_texts(docs: DataFrame, ids: DataFrame, text: str, id_col: str) -> Dat
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([zlib.compress(t.as_py().encode(), 1) for t in b.column(1)], pa.binary())], names=["_fj_id", "_fj_z"])
+        tidy()
 
     own = docs.where(F.col(text).isNotNull()).select(F.col(id_col).cast("long").alias("_fj_id"), F.col(text).cast("string").alias("_fj_text"))
     # Packed before they move; merged at every size, as the ids grow with the input.
@@ -265,6 +266,8 @@ def verify(pairs: DataFrame, texts: DataFrame, width: int, threshold: float) ->
                 both = len(u) + len(v) - len(np.unique(np.concatenate([u, v])))
                 good.append(100 * both >= top * (len(u) + len(v) - both) and both > 0)
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1)], names=["_fj_a", "_fj_b"]).filter(pa.array(good, pa.bool_()))
+        held.clear()
+        tidy()
 
     one = texts.select(F.col("_fj_id").alias("_fj_a"), F.col("_fj_z").alias("_fj_za"))
     two = texts.select(F.col("_fj_id").alias("_fj_b"), F.col("_fj_z").alias("_fj_zb"))
