@@ -48,7 +48,7 @@ LEAD, DISCOUNT, STRENGTH, RATE, CUT = 6, 0.75, 20.0, 0.005, 0.7
 STRIP = ".,;:!?\"'()[]{}<>#*|_-~`+=/\\$%&@^"
 HELD = ("words", "after", "fronts", "pairs")
 #: Words a worker scores at once (and the rest of one text); results do not depend on it.
-CHUNK = 250_000
+CHUNK = 100_000
 #: Models: 0 and 1 have not counted that half of the sample, 2 counts all. Columns that each counts, ordinary and
 #: toxic, of ordinary and toxic texts of the first and of the second half.
 BOTH = 2

@@ -8,6 +8,7 @@ import zlib
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -76,6 +77,18 @@ def test_near_dedup_counts_shingles_of_rows_without_id(spark, tmp_path):
     assert all(r["component_id"] is None and r["kept"] for r in got if r["doc_id"] is None)
 
 
+def test_near_dedup_workers_keep_no_words(spark):
+    """Workers live on through later stages; what a pass has cached goes with it."""
+
+    def kept(batches):
+        yield from (pa.RecordBatch.from_arrays([pa.array([len(neardup._WORDS)] * b.num_rows, pa.int64())], names=["n"]) for b in batches)
+
+    docs = spark.createDataFrame([(i, " ".join(f"w{i}x{j}" for j in range(50))) for i in range(200)], "doc_id long, text string")
+    assert neardup.signatures(docs, "text", "doc_id", neardup.WIDTH, 4).where("_fj_n = 46").count() == 200
+    for _ in range(3):  # several tasks, so that workers of the pass are met
+        assert {r["n"] for r in spark.range(64, numPartitions=8).mapInArrow(kept, "n long").collect()} == {0}
+
+
 def test_posterior_table():
     few = neardup.min_agreements(0.85)
     assert few == sorted(few) and few[-1] <= 128 * (1 + 3 * 0.85) / 4
@@ -95,6 +108,19 @@ def test_bpe_is_the_library_and_round_trips(spark, sf):
     assert bpe.round_trip(helpers.empty(spark)).count() == 0
 
 
+def test_bpe_hands_rows_on_in_bounded_batches():
+    enc = bpe.encoding(bpe.default_path(bpe.RANKS))
+    texts = [None, "", *(f"some words of text {i} " * 400 for i in range(600)), "x"]
+    whole = pa.RecordBatch.from_arrays([pa.array(range(len(texts))), pa.array(texts)], names=["doc_id", "text"])
+    got = list(bpe.digests(iter([whole, whole.slice(0, 0)]), enc, with_ids=True))
+    most = max(len(enc.encode_ordinary(t or "")) for t in texts)
+    assert len(got) > 4 and all(sum(b.column("n_tokens").to_pylist()) < bpe.CHUNK + most for b in got)
+    rows = [r for b in got for r in b.to_pylist()]
+    assert [r["doc_id"] for r in rows] == list(range(len(texts)))
+    assert all(r["ids"] == enc.encode_ordinary(t or "") and r["n_tokens"] == len(r["ids"]) for r, t in zip(rows, texts, strict=True))
+    assert all(r["decoded_sha256"] == hashlib.sha256((t or "").encode()).hexdigest() for r, t in zip(rows, texts, strict=True))
+
+
 def test_safe_parts_change_no_id():
     enc = bpe.encoding(bpe.default_path(bpe.RANKS))
     random.seed(2)
