@@ -28,6 +28,10 @@ from fragjoin.sources.catalog import FILE, ROW
 
 #: A table is sent whole to every executor only below this size (rows x row width); above it is placed by unit.
 BROADCAST_BYTES = 64 << 20
+#: A unit's hash tables together; what goes beyond is joined by sorting, which spills where a hash table fails.
+HASH_BYTES = 128 << 20
+#: Bytes that a hash table needs for a row besides its values: key, lengths, pointers while it grows.
+HASH_ROW = 128
 
 
 @dataclass(frozen=True)
@@ -69,8 +73,8 @@ def condition(joins, t: str, unit: bool) -> tuple[list, list[str]]:
     return on, [j.where for j in joins if j.where]
 
 
-def join_all(block: Block, parts: dict[str, DataFrame], placed: set[str], hint: str | None) -> DataFrame:
-    """Join in the block's order. Tables in ``placed`` meet on the unit too; the others are broadcast."""
+def join_all(block: Block, parts: dict[str, DataFrame], placed: set[str], hint: str | dict[str, str] | None) -> DataFrame:
+    """Join in the block's order. Tables in ``placed`` meet on the unit too, by ``hint`` (or that of each); the others are broadcast."""
     out, has_unit = None, False
     for t, joins in block.order():
         df = parts[t]
@@ -82,9 +86,11 @@ def join_all(block: Block, parts: dict[str, DataFrame], placed: set[str], hint:
         if t in placed:
             if has_unit:
                 df = df.withColumnRenamed(UNIT, "_fj_wu_r")
-                tests.insert(0, F.col(UNIT) == F.col("_fj_wu_r"))
-            if hint and has_unit and on:
-                df = df.hint(hint)
+                # Last: a sort compares first keys first, and the unit is the same all over a task.
+                tests.append(F.col(UNIT) == F.col("_fj_wu_r"))
+            how = hint.get(t, "merge") if isinstance(hint, dict) else hint
+            if how and has_unit and on:
+                df = df.hint(how)
         else:
             df = F.broadcast(df)
         test = reduce(lambda x, y: x & y, tests) if tests else F.lit(True)
@@ -102,6 +108,30 @@ def within_bound(block: Block, whole: dict[str, DataFrame], rows: dict[str, int]
     return {t for t, n in (known | other).items() if n <= BROADCAST_BYTES}
 
 
+def most_rows(layout: Layout, rows: dict[str, int]) -> dict[str, int]:
+    """The most rows of a table that a unit can hold: segments of record ids are even, key ranges of a pair need not be."""
+    return {t: rows[t] if len(tables) == 2 else -(-rows[t] // q) for tables, q in layout.dims for t in tables if t in rows}
+
+
+def hints(block: Block, inputs: dict[str, DataFrame], most: dict[str, int], hint: str, sizes: dict[str, int] | None = None) -> dict[str, str]:
+    """``hint`` for each table, but ``merge`` for those whose rows of a unit (``most``) go beyond its hash tables, largest first.
+
+    ``sizes``: bytes of whole tables without a fixed width, where the caller has measured them.
+    """
+    built = [t for t, _ in block.order()[1:] if t in most]
+    out = dict.fromkeys(most, hint)
+    if hint != "shuffle_hash":
+        return out
+    other = {t: (sizes or {})[t] for t in built if t not in catalog.WIDTHS and t in (sizes or {})}
+    other |= catalog.measured({t: narrowed(block, t, inputs[t]).drop(FILE, ROW) for t in built if t not in catalog.WIDTHS and t not in other})
+    need = {t: most[t] * (catalog.WIDTHS.get(t, 0) + HASH_ROW) + other.get(t, 0) for t in built}
+    left = HASH_BYTES
+    for t in sorted(built, key=need.get):
+        left -= need[t]
+        out[t] = hint if left >= 0 else "merge"
+    return out
+
+
 def tag(block: Block, inputs: dict[str, DataFrame], layout: Layout, rows: dict[str, int], order_by: dict[str, list[str]] | None = None) -> tuple[dict[str, DataFrame], set[str]]:
     """Each table with its unit column where it is cut. A whole table beyond the broadcast bound is copied to all units."""
     parts: dict[str, DataFrame] = {}
@@ -149,13 +179,19 @@ def finish(block: Block, joined: DataFrame, unit: str | None = UNIT) -> DataFram
     return aggregate.final(aggregate.partial(joined, block.group_by, block.aggs, unit), block.group_by, block.aggs)
 
 
-def tagged(block: Block, inputs: dict[str, DataFrame], layout: Layout, rows: dict[str, int], hint: str = "shuffle_hash", order_by=None) -> DataFrame:
-    return finish(block, join_all(block, *tag(block, inputs, layout, rows, order_by), hint))
+def tagged(block: Block, inputs: dict[str, DataFrame], layout: Layout, rows: dict[str, int], hint: str = "shuffle_hash", order_by=None, sizes=None) -> DataFrame:
+    return finish(block, joined_units(block, inputs, layout, rows, hint, order_by, sizes))
+
+
+def joined_units(block: Block, inputs, layout: Layout, rows, hint: str, order_by=None, sizes=None) -> DataFrame:
+    parts, placed = tag(block, inputs, layout, rows, order_by)
+    most = {t: n for t, n in most_rows(layout, rows).items() if t in placed}
+    return join_all(block, parts, placed, hints(block, inputs, most, hint, sizes))
 
 
 def partials(block: Block, inputs, layout, rows, hint: str = "shuffle_hash", order_by=None) -> DataFrame:
     """What the units return, before the host merges it."""
-    return aggregate.partial(join_all(block, *tag(block, inputs, layout, rows, order_by), hint), block.group_by, block.aggs, UNIT)
+    return aggregate.partial(joined_units(block, inputs, layout, rows, hint, order_by), block.group_by, block.aggs, UNIT)
 
 
 def unit_frames(block: Block, inputs, layout: Layout, rows) -> list[DataFrame]:
@@ -243,8 +279,10 @@ def prepared(block: Block, inputs: dict[str, DataFrame], layout: Layout, rows: d
     joins = tuple(Join(*[name if t in pair else t for t in (j.left, j.right)], j.on, j.where) for j in block.joins if j not in inner)
     filters = {t: f for t, f in block.filters.items() if t not in pair}
     own = Block(tables, joins, block.group_by, block.aggs, filters, block.project)
-    parts, placed = tag(own, {t: inputs[t] for t in tables[1:]}, Layout(((("",), q), *rest)), rows)
-    return finish(own, join_all(own, parts | {name: joined}, placed | {name}, "shuffle_hash"))
+    cut = Layout(((("",), q), *rest))
+    parts, placed = tag(own, {t: inputs[t] for t in tables[1:]}, cut, rows)
+    most = {t: n for t, n in most_rows(cut, rows).items() if t in placed}
+    return finish(own, join_all(own, parts | {name: joined}, placed | {name}, hints(own, inputs, most, "shuffle_hash")))
 
 
 def plain(block: Block, inputs: dict[str, DataFrame], hint: str | None = None) -> DataFrame:
