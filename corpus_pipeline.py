@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from fragjoin.llm import bpe, exactdedup, mixing, neardup, toxicity
-from fragjoin.llm.common import cut, table
+from fragjoin.llm.common import cut, settle, table
 
 #: Near copies at five-word shingles and this similarity.
 NEAR = 0.8
@@ -32,6 +32,7 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of equal texts the row with the smallest id stays."""
+    settle(spark)
     return _same(exactdedup.exact_dedup(docs, keep="min").where("_fj_kept"), docs)
 
 
@@ -49,6 +50,7 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """(doc_id, n_tokens, ids_sha256, decoded_sha256, ids): ids and the digest of the bytes they decode to."""
+    settle(spark)
     return bpe.round_trip(docs, with_ids=True)
 
 

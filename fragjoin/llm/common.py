@@ -11,12 +11,13 @@ import gc
 import uuid
 
 import pyarrow as pa
+from py4j.protocol import Py4JError
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from fragjoin.plans.scratch import folder, ship
 
-__all__ = ["LOWER", "SPACES", "UPPER", "WORD", "ascii_lower", "cut", "hot_keys", "scratch", "ship", "shuffle_width", "table", "tidy", "whole"]
+__all__ = ["LOWER", "SPACES", "UPPER", "WORD", "ascii_lower", "cut", "hot_keys", "scratch", "settle", "ship", "shuffle_width", "table", "tidy", "whole"]
 
 #: Keys that are split beyond the range partitions of the others.
 MOST_HOT = 4_000
@@ -36,10 +37,11 @@ def scratch(spark: SparkSession) -> str:
 def cut(df: DataFrame, name: str) -> DataFrame:
     """Write ``df`` to the shared scratch folder and read it back: lineage ends there.
 
-    Losing an executor afterwards costs a re-read and no recomputation.
+    Losing an executor afterwards costs a re-read and no recomputation. The driver gives back what the plan took.
     """
     path = f"{scratch(df.sparkSession)}/fragjoin-{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
+    settle(df.sparkSession)
     _drop_at_exit(df.sparkSession, path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
@@ -76,6 +78,31 @@ def tidy() -> None:
         ctypes.CDLL(None).malloc_trim(0)
 
 
+def settle(spark: SparkSession) -> None:
+    """Between phases: the driver's processes collect their garbage and give back to the system what they no longer use.
+
+    A phase of many exchanges leaves plans, tasks' figures and freed buffers in the driver's JVM, by its number of partitions. Left alone, its heap
+    stays wide and the C library keeps what each of its threads has freed.
+    """
+    tidy()
+    spark._jvm.System.gc()
+    with contextlib.suppress(Py4JError):  # a JVM without this command keeps what it has
+        trim_jvm(spark)
+
+
+def trim_jvm(spark: SparkSession) -> str:
+    """The driver's JVM gives freed native memory back; what it says of that. By reflection, as the server's own class is not exported."""
+    jvm, array = spark._jvm, spark.sparkContext._gateway.new_array
+    lang, of = jvm.java.lang, jvm.java.lang.Class.forName
+    kinds, values = array(lang.Class, 4), array(lang.Object, 4)
+    for i, name in enumerate(("javax.management.ObjectName", "java.lang.String", "[Ljava.lang.Object;", "[Ljava.lang.String;")):
+        kinds[i] = of(name)
+    invoke = of("javax.management.MBeanServerConnection").getMethod("invoke", kinds)
+    values[0], values[1] = jvm.javax.management.ObjectName("com.sun.management:type=DiagnosticCommand"), "systemTrimNativeHeap"
+    values[2], values[3] = array(lang.Object, 0), array(lang.String, 0)
+    return invoke.invoke(lang.management.ManagementFactory.getPlatformMBeanServer(), values)
+
+
 def hot_keys(rows: DataFrame, key: str, id_col: str, one_in: int = 16, least: int = 8) -> list:
     """Keys that seem to hold more than a task's part of all rows, from a hash sample of one row in ``one_in``.
 

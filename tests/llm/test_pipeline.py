@@ -2,7 +2,10 @@
 
 import random
 
+from py4j.protocol import Py4JError
+
 import corpus_pipeline
+from fragjoin.llm import common
 from tests.llm import helpers
 
 
@@ -46,3 +49,19 @@ def test_pipeline_of_nothing(spark, tmp_path):
     empty = spark.createDataFrame([], "doc_id long, text string, lang string, source string, n_chars long")
     sf = helpers.write(empty, spark.createDataFrame([], "doc_id long, quality int, toxic int"), tmp_path)
     assert corpus_pipeline.run(spark, sf).count() == 0
+
+
+def test_driver_gives_memory_back_between_phases(spark, monkeypatch):
+    def full_collections():
+        return sum(b.getCollectionCount() for b in spark._jvm.java.lang.management.ManagementFactory.getGarbageCollectorMXBeans() if "Young" not in b.getName())
+
+    before = full_collections()
+    assert common.cut(spark.range(10), "test-settle").count() == 10
+    assert full_collections() > before
+    assert "Trim native heap" in common.trim_jvm(spark)
+
+    def absent(_):
+        raise Py4JError("no such command")
+
+    monkeypatch.setattr(common, "trim_jvm", absent)
+    assert common.cut(spark.range(3), "test-settle").count() == 3
